@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from prefsearch.llm import pieces
+from prefsearch.llm import langid, packing, pieces
 
 QUERIES = {
     "op2_sentencepiece": pieces.op2_sentencepiece,
+    "op4_packing": packing.op4_packing,
+    "op9_language_id": langid.op9_language_id,
 }
 ORACLES: dict[str, str] = {}
 
