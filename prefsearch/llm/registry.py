@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
-from prefsearch.llm import langid, packing, pieces
+from prefsearch.llm import chat, fingerprint, langid, packing, pieces, topk, warc
 
 QUERIES = {
+    "op1_warc_revisits": warc.op1_warc_revisits,
     "op2_sentencepiece": pieces.op2_sentencepiece,
     "op4_packing": packing.op4_packing,
+    "op7_chat_formatting": chat.op7_chat_formatting,
+    "op8_fingerprint": fingerprint.op8_fingerprint,
     "op9_language_id": langid.op9_language_id,
+    "op10_topk": topk.op10_topk,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op1_warc_revisits": warc.OP1_SQL}
 
 
 def queries():
