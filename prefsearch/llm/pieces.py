@@ -23,7 +23,7 @@ from prefsearch.llm.common import table, worker_state
 
 SPACE = "▁"
 #: Entries that a worker's word caches hold before they are emptied.
-CACHE_WORDS = 300_000
+CACHE_WORDS = 500_000
 
 
 class PieceCodec:
@@ -49,11 +49,16 @@ class PieceCodec:
         self.run = max(len(p) for p in self.id if set(p) == {SPACE})
         self.newline_is_byte = "\n" not in self.id
         self.pairs: dict[tuple[int, int], bool] = {}
+        self.spines: dict[tuple[str, int], list[tuple[str, float]]] = {}
+        #: Two characters that no piece holds side by side never merge: a word is cut there.
+        self.joined = {a + b for p in self.id for a, b in zip(p, p[1:], strict=False)}
+        self.plain = {i: p.replace(SPACE, " ") for i, p in self.text.items()}
+        self.parts: dict[str, list[int]] = {}
         self.after_space = _Words(lambda w: self._render(self._spaces_and_word(1, w)))
         self.bare = _Words(lambda w: self._render(self.word(w)))
 
     # -- encoding ---------------------------------------------------------------------------
-    def remerge(self, text: str) -> list[str]:
+    def remerge(self, text: str, made: list | None = None) -> list[str]:
         """Merge single characters, best score first and leftmost among equals."""
         parts = list(text)
         while True:
@@ -64,15 +69,48 @@ class PieceCodec:
                     best, at = s, k
             if at < 0:
                 return parts
+            if made is not None:
+                made.append((at, best, parts[at], parts[at + 1]))
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
 
+    def spine(self, piece: str, side: int) -> list[tuple[str, float]]:
+        """The piece's outermost part at each moment of its own merging (side 0: leftmost, -1:
+        rightmost), with the score of the merge that ends that moment."""
+        known = self.spines.get((piece, side))
+        if known is None:
+            made: list[tuple[int, float, str, str]] = []
+            self.remerge(piece, made)
+            known, left = [], len(piece)
+            for at, score, a, b in made:
+                if at == (0 if side == 0 else left - 2):
+                    known.append((a if side == 0 else b, score))
+                left -= 1
+            known.append((piece, float("-inf")))
+            self.spines[piece, side] = known
+        return known
+
     def compatible(self, left: int, right: int) -> bool:
+        """Whether merging both texts anew, side by side, keeps the two apart: no part that
+        borders from the left merges with one from the right before either is merged away."""
         known = self.pairs.get((left, right))
         if known is None:
             if len(self.pairs) > CACHE_WORDS:
                 self.pairs.clear()
-            a, b = self.text[left], self.text[right]
-            known = self.pairs[left, right] = self.remerge(a + b) == [a, b]
+            ending, beginning = self.spine(self.text[left], -1), self.spine(self.text[right], 0)
+            i = j = 0
+            known = True
+            while known:
+                (a, until_a), (b, until_b) = ending[i], beginning[j]
+                across = self.score.get(a + b)
+                if across is not None and across > until_a and across >= until_b:
+                    known = False
+                elif until_a >= until_b:
+                    i += 1
+                else:
+                    j += 1
+                if i == len(ending) or j == len(beginning):
+                    break
+            self.pairs[left, right] = known
         return known
 
     def _known(self, text: str) -> list[int]:
@@ -102,14 +140,16 @@ class PieceCodec:
 
     def word(self, text: str) -> list[int]:
         """Ids of a text without inner runs of spaces."""
-        out, begin = [], 0
-        for k, c in enumerate(text):
-            if c not in self.id:
-                if begin < k:
-                    out += self._known(text[begin:k])
-                out += [self.byte[b] for b in c.encode()]
-                begin = k + 1
-        return out + self._known(text[begin:]) if begin < len(text) else out
+        joined, parts, out, begin = self.joined, self.parts, [], 0
+        cuts = [k for k, ab in enumerate(map(str.__add__, text, text[1:]), 1) if ab not in joined]
+        for k in [*cuts, len(text)]:
+            part = text[begin:k]
+            ids = parts.get(part)
+            if ids is None:
+                ids = parts[part] = self._known(part) if len(part) > 1 or part in self.id else [self.byte[b] for b in part.encode()]
+            out += ids
+            begin = k
+        return out
 
     def _spaces_and_word(self, spaces: int, word: str) -> list[int]:
         """A run of spaces and what follows: the last one belongs to the word if it merges with
@@ -128,7 +168,7 @@ class PieceCodec:
 
     # -- decoding ---------------------------------------------------------------------------
     def pieces_to_text(self, ids: list[int]) -> str:
-        out, raw = [], bytearray()
+        plain, out, raw = self.plain, [], bytearray()
         for i in ids:
             if i in self.byte_of:
                 raw.append(self.byte_of[i])
@@ -136,7 +176,7 @@ class PieceCodec:
             if raw:
                 out.append(raw.decode("utf-8", "replace"))
                 raw.clear()
-            out.append(self.text.get(i, "").replace(SPACE, " "))
+            out.append(plain.get(i, ""))
         if raw:
             out.append(raw.decode("utf-8", "replace"))
         return "".join(out)
@@ -148,7 +188,7 @@ class PieceCodec:
 
     # -- whole texts ------------------------------------------------------------------------
     def _render(self, ids: list[int]) -> tuple[str, str]:
-        return "".join(f"{i} " for i in ids), self.pieces_to_text(ids)
+        return " ".join(map(str, ids)) + " " if ids else "", self.pieces_to_text(ids)
 
     def render(self, text: str | None) -> tuple[str, str]:
         """Decimal ids (joined by one space) and decoded text. Words are encoded once each: no
@@ -159,6 +199,8 @@ class PieceCodec:
         for held in (self.after_space, self.bare):
             if len(held[0]) > CACHE_WORDS:
                 held.clear()
+        if len(self.parts) > CACHE_WORDS:
+            self.parts.clear()
         (sp_ids, sp_text), (bare_ids, bare_text) = self.after_space, self.bare
         newline = f"{self.byte[10]} "
         ids: list[str] = []

@@ -24,6 +24,17 @@ def test_edges(text):
     same(text)
 
 
+def test_boundary_walk_equals_remerging():
+    rnd = random.Random(5)
+    ids = list(CODEC.text)
+    assert {c for p in CODEC.id for c in p} <= CODEC.id.keys()
+    for _ in range(3000):
+        a, b = rnd.choice(ids), rnd.choice(ids)
+        x, y = CODEC.text[a], CODEC.text[b]
+        if set(x + y) != {"▁"} and CODEC.remerge(x) == [x] and CODEC.remerge(y) == [y]:
+            assert CODEC.compatible(a, b) == (CODEC.remerge(x + y) == [x, y]), (x, y)
+
+
 def test_random_strings():
     rnd = random.Random(3)
     for alphabet in ("ab ", "abcdefghij  \n", "the and ing tion  \n.,()", "éèü漢字かな😀́ a\n", "0123456789 -.", "    ▁\n_"):
