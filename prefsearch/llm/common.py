@@ -7,6 +7,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import StructField, StructType, _parse_datatype_string
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -39,6 +40,11 @@ def discard(df: DataFrame) -> None:
         folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
 
 
+def schema_with(df: DataFrame, **columns: str) -> StructType:
+    """The schema of df and further columns (name=type). df.schema itself stays as it is."""
+    return StructType([*df.schema.fields, *(StructField(n, _parse_datatype_string(t)) for n, t in columns.items())])
+
+
 def worker_state(key: str, make):
     """One object per Python worker and key; it lives as long as the worker process does."""
     held = sys.__dict__.setdefault("_prefsearch_worker_state", {})

@@ -17,12 +17,14 @@ out; repeated rows are labelled alike; further columns of the input are ignored.
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import table, worker_state
+from prefsearch.llm.common import schema_with, table, worker_state
 
 TRAIN_DOCS = 3000
 TRAIN_WORDS = 30000
@@ -223,16 +225,17 @@ def train(docs: DataFrame, train_docs: int = TRAIN_DOCS, train_words: int = TRAI
     return model
 
 
-def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
-    """doc_id, held_out, lang_pred, score: one narrow pass."""
+def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
+    """docs with lang_pred and score: one narrow pass."""
+    key, at = f"langid:{uuid.uuid4().hex}", docs.columns.index("text")
+    schema = schema_with(docs, lang_pred="string", score="double")
 
     def work(batches):
-        words = model and worker_state(f"langid:{id_}", lambda: WordTable(model))
+        words = model and worker_state(key, lambda: WordTable(model))
         for batch in batches:
-            texts = batch.column(2)
             labels, scores = [], []
             for a in range(0, batch.num_rows, 256):
-                some = texts.slice(a, 256).to_pylist()
+                some = batch.column(at).slice(a, 256).to_pylist()
                 if words is None:
                     labels += [UNKNOWN] * len(some)
                     scores += [0.0] * len(some)
@@ -241,13 +244,15 @@ def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
                     p = s[:-1] / max(s[-1], 1)
                     labels.append(words.model.labels[int(p.argmax())] if s[-1] else UNKNOWN)
                     scores.append(float(min(p.max(), 1.0)))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(labels, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(labels, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, "lang_pred", "score"])
 
-    import uuid
+    return docs.mapInArrow(work, schema)
 
-    id_ = uuid.uuid4().hex
+
+def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
+    """doc_id, held_out, lang_pred, score."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out().alias("held_out"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(work, "doc_id long, held_out boolean, lang_pred string, score double")
+    return label(rows, model).drop("text")
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
