@@ -13,7 +13,9 @@ each; null doc_id is kept; further columns of the input are ignored; an empty ta
 
 from __future__ import annotations
 
+import re
 import zlib
+from array import array
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -28,6 +30,11 @@ BUCKETS = 256
 CACHE_WORDS = 400_000
 
 
+#: A word of Latin letters and what may follow it: here the tokenizer's own rules cut between
+#: letters and marks, and its lower-casing is the plain one.
+LATIN = re.compile("([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([.,;:!?()|#$%&*\"-]*)")
+
+
 class WordIds:
     """Ids of whole texts as little-endian 32-bit bytes. White space always separates words of
     this tokenizer, so each distinct word is tokenized once."""
@@ -37,17 +44,32 @@ class WordIds:
 
         tokenizer = Tokenizer.from_file(path)
 
+        class Base(dict):
+            def __missing__(self, word):
+                ids = tokenizer.encode(word, add_special_tokens=False).ids if word else ()
+                out = self[word] = array("I", ids).tobytes()
+                return out
+
+        base = Base()
+
         class Held(dict):
             def __missing__(self, word):
-                ids = tokenizer.encode(word, add_special_tokens=False).ids if word else []
-                out = self[word] = b"".join(i.to_bytes(4, "little") for i in ids)
+                whole = LATIN.fullmatch(word)
+                if whole is None:
+                    out = base[word]
+                else:
+                    letters, marks = whole.groups()
+                    out = base[letters.lower()] + base[marks] if marks else base[letters.lower()]
+                self[word] = out
                 return out
 
-        self.held = Held()
+        self.held, self.base = Held(), base
 
     def __call__(self, text: str | None) -> bytes:
         if len(self.held) > CACHE_WORDS:
             self.held.clear()
+        if len(self.base) > 2 * CACHE_WORDS:
+            self.base.clear()
         return b"".join(map(self.held.__getitem__, (text or "").replace("\n", " ").split(" ")))
 
 
