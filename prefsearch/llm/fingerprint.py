@@ -94,11 +94,10 @@ def with_next(docs: DataFrame, columns: list[str]) -> DataFrame:
     ghosts.append(F.when(F.col("doc_id") == F.lit(size.top), F.array(F.struct(F.lit(0).alias("b"), F.lit(2).alias("ghost")))))
     none = F.array().cast("array<struct<b:int,ghost:int>>")
     places = F.concat(F.array(F.struct(b.alias("b"), F.lit(0).alias("ghost"))), *(F.coalesce(g, none) for g in ghosts))
-    dealt = docs.withColumn("_tie", F.xxhash64("text")).withColumn("_place", F.explode(places))
-    order = Window.partitionBy("_place.b").orderBy("_place.ghost", F.desc_nulls_last("doc_id"), "_tie", "text")
-    for c in columns:
-        dealt = dealt.withColumn(f"next_{c}", F.lead(c).over(order))
-    return dealt.where(F.col("_place.ghost") == 0).drop("_tie", "_place")
+    dealt = docs.withColumn("_tie", F.xxhash64("text")).withColumn("_place", F.explode(places)).select(*docs.columns, "_tie", F.col("_place.b").alias("_b"), F.col("_place.ghost").alias("_ghost"))
+    order = Window.partitionBy("_b").orderBy("_ghost", F.desc_nulls_last("doc_id"), "_tie", "text")
+    found = dealt.withColumn("_next", F.lead(F.struct(*columns)).over(order)).where("_ghost = 0")
+    return found.select(*docs.columns, *(F.col(f"_next.{c}").alias(f"next_{c}") for c in columns))
 
 
 def op8_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
