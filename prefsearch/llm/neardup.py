@@ -5,11 +5,15 @@ that agree on all ROWS minima of one band share a bucket. Exactly equal sets are
 and only the class's smallest id goes on. Buckets are worked through in rounds without ever listing
 all pairs of one:
 
-1. Each bucket links its members to its smallest one (a star). Candidates whose sizes or minima rule
-   out the threshold are left out, the others are confirmed on their full sets.
-2. Buckets all of whose members are now connected are finished, however large. Small ones that
-   are not compare members of different components. Large ones are split by each further band in
-   turn (a pair at the threshold agrees in ten of 32 bands on average) and take both steps again.
+1. The buckets of the FIRST bands link their members to the smallest one (a star).
+2. Over all bands, each bucket links its components, by one member each, to the first of these.
+3. Buckets all of whose members are now connected are finished, however large. In small ones that
+   are not, members of different components are compared. A link at the threshold agrees in ten of
+   32 bands on average: large open buckets are split by which other large open buckets a member is
+   in, and members that two such buckets have in common are compared.
+
+Candidates whose sizes or minima rule out the threshold are left out, the others are confirmed on
+their full sets.
 
 Components come from alternating large-star and small-star steps. A pair of similarity 0.75 shares
 no band with probability 5e-6, and only one with 8e-5; confirmed links are never wrong.
@@ -32,6 +36,8 @@ from prefsearch.llm.common import discard, materialize, table, worker_state
 
 WORDS, HASHES, ROWS = 5, 128, 4
 BANDS = HASHES // ROWS
+#: Bands of the first round; it connects most copies, so that later rounds meet few of them.
+FIRST = 4
 #: A link needs 100 * intersection >= PERCENT * union.
 PERCENT = 75
 #: Most minima (compared by two bits each) in which linked sets differ: 24 expected, six sigma more.
@@ -187,32 +193,26 @@ def components(edges: DataFrame, label: str = "components") -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots)
 
 
-def _members(rows: DataFrame) -> DataFrame:
-    """Rows (key, id) of keys with two ids or more, with the key's smallest id and size."""
-    size = rows.groupBy("key").agg(F.min("id").alias("pivot"), F.count(F.lit(1)).alias("c")).where("c > 1")
-    return rows.join(size, "key")
-
-
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept; one row per row of docs (doc_id, text)."""
     held = materialize(sketches(docs), "sketches")
     linkable = held.where("n_shingles > 0 AND doc_id IS NOT NULL")
     classes = materialize(linkable.groupBy("set_a", "set_b").agg(F.min(F.struct("doc_id", "n_shingles", "bands", "bits")).alias("s")).select("set_a", "set_b", F.col("s.doc_id").alias("id"), F.col("s.n_shingles").alias("n"), F.col("s.bands").alias("bands"), F.col("s.bits").alias("bits")), "classes")
     nodes = classes.select("id", "n", "bits")
-    members = materialize(_members(classes.select(F.explode("bands").alias("key"), "id")), "members")
 
     def sized(pairs: DataFrame) -> DataFrame:
         x, y = nodes.toDF("a", "n", "p"), nodes.toDF("b", "m", "q")
         return pairs.join(x, "a").join(y, "b").where(possible("n", "m", "p", "q")).select("a", "b")
 
     def stars(rows: DataFrame) -> DataFrame:
-        return sized(rows.where("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct())
+        """Candidates between each key's members (key, id) and the smallest one."""
+        first = rows.groupBy("key").agg(F.min("id").alias("pivot"), F.count(F.lit(1)).alias("c")).where("c > 1").select("key", "pivot")
+        return sized(rows.join(first, "key").where("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct())
 
-    def unfinished(rows: DataFrame, roots: DataFrame) -> DataFrame:
-        """Members, with root, of buckets that hold several components."""
-        known = rows.select("key", "id", "c").join(roots.select(F.col("node").alias("id"), "root"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-        open_keys = known.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
-        return known.join(open_keys, "key")
+    def in_buckets(roots: DataFrame) -> DataFrame:
+        """key, id, root over all bands."""
+        known = classes.select("id", "bands").join(roots.select(F.col("node").alias("id"), "root"), "id", "left")
+        return known.select(F.explode("bands").alias("key"), "id", F.coalesce("root", "id").alias("root"))
 
     def across(rows: DataFrame) -> DataFrame:
         """Candidates between the components of each bucket."""
@@ -235,21 +235,25 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             texts = new if texts is None else texts.unionByName(new)
         return materialize(confirm(pairs, texts), "links")
 
-    tested = materialize(stars(members), "stars")
+    tested = materialize(stars(classes.select(F.explode(F.slice("bands", 1, FIRST)).alias("key"), "id")), "stars")
     links = confirmed(tested)
     roots = components(links)
-    rest = materialize(unfinished(members, roots), "open")
+
+    one_each = in_buckets(roots).groupBy("key", "root").agg(F.min("id").alias("id")).select("key", "id")
+    more = materialize(stars(one_each).join(tested, ["a", "b"], "left_anti"), "stars")
+    links = links.unionByName(confirmed(more))
+    tested = tested.unionByName(more)
+    roots = components(links)
+
+    rows = in_buckets(roots)
+    open_keys = rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("c")).where("lo < hi").select("key", "c")
+    rest = materialize(rows.join(open_keys, "key"), "open")
     pairs = across(rest.where(F.col("c") <= SMALL))
-    large = rest.where(F.col("c") > SMALL)
+    large = rest.where(F.col("c") > SMALL).select("key", "id", "root")
     if large.limit(1).count():
-        twice = large.select("key", "id").join(classes.select("id", F.explode("bands").alias("band")), "id").where("band <> key")
-        finer = twice.select(F.xxhash64(F.least("key", "band"), F.greatest("key", "band")).alias("key"), "id")
-        finer = materialize(_members(finer.distinct()), "finer")
-        more = materialize(stars(finer).join(tested, ["a", "b"], "left_anti"), "stars")
-        links = links.unionByName(confirmed(more))
-        tested = tested.unionByName(more)
-        roots = components(links)
-        pairs = pairs.unionByName(across(unfinished(finer, roots)))
+        other = large.select("id", F.col("key").alias("key2"))
+        twice = large.join(other, "id").where("key < key2").select(F.xxhash64("key", "key2").alias("key"), "id", "root")
+        pairs = pairs.unionByName(across(twice))
     pairs = materialize(pairs.distinct().join(tested, ["a", "b"], "left_anti"), "across")
     links = links.unionByName(confirmed(pairs))
     roots = components(links)

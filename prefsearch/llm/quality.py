@@ -1,13 +1,14 @@
 """Quality by hierarchical empirical Bayes.
 
 A logistic model reads a document's form (shares of capitals, signs and repeats), a naive Bayes
-lexicon reads its words for toxicity. A document's site adds evidence: labelled outcomes are counted
+lexicon of letter groups reads it for toxicity. A document's site adds evidence: labelled outcomes are counted
 by path and by host, host rates are shrunk toward the global rate and path rates toward their host's,
 each with a Beta prior whose strength comes from the moments of all sites at that level. The site's
 log odds beyond the global ones are added to the document's.
 
-The document models are fitted on a bounded sample, the TRAIN_LABELLED labelled ids of smallest hash;
-site counts cover all labelled rows. In the given tables the host is `source` and the path
+The document models are fitted on a bounded sample, the TRAIN_LABELLED labelled ids of smallest hash
+(letter groups are proposed by about TRAIN_TOXIC toxic ones of them); site counts cover all labelled
+rows. In the given tables the host is `source` and the path
 `source/lang`.
 
 Cases: null text counts as empty; null host or language is an empty name; sites without labels have
@@ -20,8 +21,10 @@ from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from dataclasses import dataclass, field
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -30,7 +33,11 @@ from pyspark.sql import functions as F
 from prefsearch.llm.common import materialize, schema_with, table
 
 TRAIN_LABELLED = 20000
-LEXICON, SHARE, ODDS = 500, 0.08, 10.0
+TRAIN_TOXIC = 1500
+#: A letter group may enter the lexicon if so large a share of toxic documents has it, and if it is
+#: so many times as frequent there; so many proposals at most, each toxic document covered so often.
+SHARE, ODDS, PROPOSALS, COVER = 0.03, 50.0, 20_000, 3
+GROUP_LENGTHS = (4, 5, 6, 7)
 #: Most sites whose rates are sent to all executors; beyond it they are joined by shuffling.
 BROADCAST_SITES = 100_000
 SIGNS = {"upper": bytes(range(65, 91)), "digit": bytes(range(48, 58)), "bar": b"|", "call": b"!", "sign": b"!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~", "rare": b"#$%&*<>@[\\]^_`{|}~", "space": b" \t\n\r"}
@@ -81,18 +88,51 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, rounds: int =
     return Logistic(mean, scale, w)
 
 
+def plain(text: str | None) -> str:
+    """Lower-case words of letters with one space around each."""
+    return f" {' '.join(LETTERS.findall((text or '').lower()))} "
+
+
+def letter_groups(text: str | None) -> set[str]:
+    out: set[str] = set()
+    for w in set(plain(text).split()):
+        w = f" {w} "
+        for k in GROUP_LENGTHS:
+            out.update(w[i : i + k] for i in range(len(w) - k + 1))
+    return out
+
+
+class Lexicon:
+    """Finds which of some letter groups a text has, in one pass."""
+
+    def __init__(self, groups: list[str]):
+        self.automaton = ahocorasick.Automaton()
+        for k, g in enumerate(groups):
+            self.automaton.add_word(g, k)
+        if groups:
+            self.automaton.make_automaton()
+
+    def __call__(self, text: str | None) -> set[int]:
+        return {k for _, k in self.automaton.iter(plain(text))} if len(self.automaton) and text else set()
+
+
 @dataclass
 class Model:
-    """good: log odds of quality by form, or None. words: log odds of toxicity by word."""
+    """good: log odds of quality by form, or None. groups: log odds of toxicity by letter group."""
 
     good: Logistic | None = None
-    words: dict[str, float] = field(default_factory=dict)
+    groups: dict[str, float] = field(default_factory=dict)
     toxic_prior: float = -30.0
 
-    def score(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-        good = self.good(np.array([form(t) for t in texts]).reshape(len(texts), len(FORM))) if self.good and texts else np.full(len(texts), 30.0)
-        bad = [self.toxic_prior + sum(self.words[w] for w in self.words.keys() & set(LETTERS.findall(t.lower()))) if t and self.words else -30.0 for t in texts]
-        return good, np.clip(np.array(bad, float), -30, 30)
+    def scorer(self):
+        lexicon, weights = Lexicon(list(self.groups)), list(self.groups.values())
+
+        def score(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+            good = self.good(np.array([form(t) for t in texts]).reshape(len(texts), len(FORM))) if self.good and texts else np.full(len(texts), 30.0)
+            bad = [self.toxic_prior + sum(weights[k] for k in lexicon(t)) if weights else -30.0 for t in texts]
+            return good, np.clip(np.array(bad, float), -30, 30)
+
+        return score
 
 
 def usable_labels(labels: DataFrame) -> DataFrame:
@@ -104,6 +144,7 @@ def usable_labels(labels: DataFrame) -> DataFrame:
 def train(docs: DataFrame, labels: DataFrame, most: int = TRAIN_LABELLED) -> Model:
     sample = usable_labels(labels).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(sample), "doc_id")  # TRAIN_LABELLED rows at most
+    chosen = materialize(chosen, "labelled")
 
     def features(batches):
         for batch in batches:
@@ -119,23 +160,71 @@ def train(docs: DataFrame, labels: DataFrame, most: int = TRAIN_LABELLED) -> Mod
     judged = chosen.where("toxic IS NOT NULL")
     n = judged.agg(F.count_if(F.col("toxic") > 0).alias("bad"), F.count_if(F.col("toxic") == 0).alias("fine")).first()
     if n.bad and n.fine:
-        words = judged.select("toxic", F.explode(F.array_distinct(F.split(F.lower(F.col("text")), r"[^\p{L}]+"))).alias("word")).where("word <> ''")
-        counts = words.groupBy("word").agg(F.count_if(F.col("toxic") > 0).alias("bad"), F.count_if(F.col("toxic") == 0).alias("fine"))
-        odds = ((F.col("bad") + 0.5) / (n.bad + 1)) / ((F.col("fine") + 0.5) / (n.fine + 1))
-        found = counts.where(F.col("bad") >= SHARE * n.bad).withColumn("odds", odds).where(F.col("odds") >= ODDS).orderBy(F.desc("odds"), "word").limit(LEXICON).collect()
-        model.words = {r.word: math.log(r.odds) for r in found}
-        model.toxic_prior = math.log(n.bad / n.fine)
+        learn_toxic(model, judged, n.bad, n.fine)
     return model
 
 
+def learn_toxic(model: Model, judged: DataFrame, bad: int, fine: int) -> None:
+    """Letter groups that toxic documents share and others lack. Of those, few are taken: in turn
+    the one that most toxic documents have which fewer than COVER of the taken ones mark."""
+    some = judged.where((F.col("toxic") > 0) & (F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < 1_000_000 * min(1.0, TRAIN_TOXIC / bad))).select("text")
+
+    def proposed(batches):
+        seen: Counter = Counter()
+        for batch in batches:
+            for t in batch.column(0):
+                seen.update(letter_groups(t.as_py()))
+        yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["g", "n"])
+
+    shared = some.mapInArrow(proposed, "g string, n long").groupBy("g").agg(F.sum("n").alias("n")).where(F.col("n") >= max(2, SHARE * min(bad, TRAIN_TOXIC)))
+    groups = [r.g for r in shared.orderBy(F.desc("n"), "g").limit(PROPOSALS).collect()]
+
+    def counted(batches):
+        lexicon = Lexicon(groups)
+        seen = np.zeros((2, len(groups)), np.int64)
+        for batch in batches:
+            for t, y in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
+                seen[int(y > 0), list(lexicon(t.as_py()))] += 1
+        at = np.flatnonzero(seen.sum(axis=0))
+        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(seen[0, at]), pa.array(seen[1, at])], names=["k", "fine", "bad"])
+
+    totals = judged.select("text", "toxic").mapInArrow(counted, "k long, fine long, bad long").groupBy("k").agg(F.sum("fine").alias("fine"), F.sum("bad").alias("bad")).collect()  # PROPOSALS rows at most
+    odds = {groups[r.k]: ((r.bad + 0.5) / (bad + 1)) / ((r.fine + 0.5) / (fine + 1)) for r in totals if r.bad >= SHARE * bad}
+    rare = sorted(g for g, x in odds.items() if x >= ODDS)
+
+    def marked(batches):
+        lexicon = Lexicon(rare)
+        for batch in batches:
+            found = [sorted(lexicon(t.as_py())) for t in batch.column(0)]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32())), batch.column(1)], names=["ids", "toxic"])
+
+    rows = judged.select("text", "toxic").mapInArrow(marked, "ids array<int>, toxic int").collect()  # TRAIN_LABELLED rows at most
+    open_ = [[set(r.ids), 0] for r in rows if r.toxic > 0]
+    taken: list[int] = []
+    while True:
+        gain = Counter(k for ids, times in open_ if times < COVER for k in ids if k not in taken)
+        best = max(gain, key=lambda k: (gain[k], odds[rare[k]], -k), default=None)
+        if best is None or gain[best] < max(2, 0.005 * bad):
+            break
+        taken.append(best)
+        for held in open_:
+            held[1] += best in held[0]
+    model.groups = {rare[k]: math.log(odds[rare[k]]) for k in taken}
+    sums = lambda y: np.array([sum(model.groups[rare[k]] for k in r.ids if k in taken) for r in rows if (r.toxic > 0) == y])
+    # the border lies between the most conspicuous clean documents and the toxic ones
+    clean, toxic = np.quantile(sums(False), 0.999), np.quantile(sums(True), 0.02)
+    model.toxic_prior = -float(max(clean + 1.0, (clean + toxic) / 2))
+
+
 def document_evidence(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
     """docs with _good and _bad: the document's log odds. A narrow pass."""
     schema = schema_with(docs, _good="double", _bad="double")
     at = docs.columns.index(text)
 
     def work(batches):
+        score = model.scorer()
         for batch in batches:
-            good, bad = model.score(batch.column(at).to_pylist())
+            good, bad = score(batch.column(at).to_pylist())
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(good, pa.float64()), pa.array(bad, pa.float64())], names=[*batch.schema.names, "_good", "_bad"])
 
     return docs.mapInArrow(work, schema)
