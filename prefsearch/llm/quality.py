@@ -34,9 +34,10 @@ from prefsearch.llm.common import materialize, schema_with, table
 
 TRAIN_LABELLED = 20000
 TRAIN_TOXIC = 1500
-#: A letter group may enter the lexicon if so large a share of toxic documents has it, and if it is
-#: so many times as frequent there; so many proposals at most, each toxic document covered so often.
-SHARE, ODDS, PROPOSALS, COVER = 0.03, 50.0, 20_000, 3
+#: A document is marked by a letter group that makes up RATE of its words. A group may enter the
+#: lexicon if it marks so large a share of toxic documents, and ODDS times the share of others; so
+#: many proposals at most; each toxic document is to be marked COVER times.
+RATE, SHARE, ODDS, PROPOSALS, COVER = 0.004, 0.03, 10.0, 20_000, 3
 GROUP_LENGTHS = (4, 5, 6, 7)
 #: Most sites whose rates are sent to all executors; beyond it they are joined by shuffling.
 BROADCAST_SITES = 100_000
@@ -112,24 +113,35 @@ class Lexicon:
         if groups:
             self.automaton.make_automaton()
 
-    def __call__(self, text: str | None) -> set[int]:
-        return {k for _, k in self.automaton.iter(plain(text))} if len(self.automaton) and text else set()
+    def __call__(self, text: str | None) -> tuple[int, dict[int, int]]:
+        """Number of words, and occurrences by group."""
+        low = plain(text)
+        return low.count(" ") - 1, Counter(k for _, k in self.automaton.iter(low)) if len(self.automaton) and text else {}
+
+    def marks(self, text: str | None) -> list[int]:
+        words, found = self(text)
+        return [k for k, n in found.items() if n >= RATE * words]
 
 
 @dataclass
 class Model:
-    """good: log odds of quality by form, or None. groups: log odds of toxicity by letter group."""
+    """good: log odds of quality by form, or None. groups: what an occurrence of a letter group adds
+    to the log odds of toxicity; per_word: what each word takes away (Poisson rates by class)."""
 
     good: Logistic | None = None
     groups: dict[str, float] = field(default_factory=dict)
+    per_word: float = 0.0
     toxic_prior: float = -30.0
 
+    def evidence(self, words: int, found: dict[int, int], weights: list[float]) -> float:
+        return sum(weights[k] * n for k, n in found.items()) - self.per_word * words
+
     def scorer(self):
         lexicon, weights = Lexicon(list(self.groups)), list(self.groups.values())
 
         def score(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
             good = self.good(np.array([form(t) for t in texts]).reshape(len(texts), len(FORM))) if self.good and texts else np.full(len(texts), 30.0)
-            bad = [self.toxic_prior + sum(weights[k] for k in lexicon(t)) if weights else -30.0 for t in texts]
+            bad = [self.toxic_prior + self.evidence(*lexicon(t), weights) if weights else -30.0 for t in texts]
             return good, np.clip(np.array(bad, float), -30, 30)
 
         return score
@@ -184,36 +196,66 @@ def learn_toxic(model: Model, judged: DataFrame, bad: int, fine: int) -> None:
         seen = np.zeros((2, len(groups)), np.int64)
         for batch in batches:
             for t, y in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
-                seen[int(y > 0), list(lexicon(t.as_py()))] += 1
+                seen[int(y > 0), lexicon.marks(t.as_py())] += 1
         at = np.flatnonzero(seen.sum(axis=0))
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(seen[0, at]), pa.array(seen[1, at])], names=["k", "fine", "bad"])
 
     totals = judged.select("text", "toxic").mapInArrow(counted, "k long, fine long, bad long").groupBy("k").agg(F.sum("fine").alias("fine"), F.sum("bad").alias("bad")).collect()  # PROPOSALS rows at most
     odds = {groups[r.k]: ((r.bad + 0.5) / (bad + 1)) / ((r.fine + 0.5) / (fine + 1)) for r in totals if r.bad >= SHARE * bad}
     rare = sorted(g for g, x in odds.items() if x >= ODDS)
+    wrong = {groups[r.k]: r.fine / fine for r in totals}
 
-    def marked(batches):
+    def found(batches):
         lexicon = Lexicon(rare)
         for batch in batches:
-            found = [sorted(lexicon(t.as_py())) for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32())), batch.column(1)], names=["ids", "toxic"])
-
-    rows = judged.select("text", "toxic").mapInArrow(marked, "ids array<int>, toxic int").collect()  # TRAIN_LABELLED rows at most
-    open_ = [[set(r.ids), 0] for r in rows if r.toxic > 0]
+            words, ids, times = [], [], []
+            for t in batch.column(0):
+                n, hits = lexicon(t.as_py())
+                words.append(n)
+                ids.append(list(hits))
+                times.append(list(hits.values()))
+            yield pa.RecordBatch.from_arrays([pa.array(words, pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(times, pa.list_(pa.int32())), batch.column(1)], names=["words", "ids", "times", "toxic"])
+
+    rows = judged.select("text", "toxic").mapInArrow(found, "words long, ids array<int>, times array<int>, toxic int").collect()  # TRAIN_LABELLED rows at most
+    marks = [{k for k, n in zip(r.ids, r.times, strict=True) if n >= RATE * r.words} for r in rows if r.toxic > 0]
+    marked_by: dict[int, set[int]] = {}
+    for d, ks in enumerate(marks):
+        for k in ks:
+            marked_by.setdefault(k, set()).add(d)
+    times = [0] * len(marks)
     taken: list[int] = []
-    while True:
-        gain = Counter(k for ids, times in open_ if times < COVER for k in ids if k not in taken)
-        best = max(gain, key=lambda k: (gain[k], odds[rare[k]], -k), default=None)
-        if best is None or gain[best] < max(2, 0.005 * bad):
+    left = dict(marked_by)
+    while left:
+        # groups of the same stem mark the same documents: one of them is enough
+        left = {k: ds for k, ds in left.items() if not taken or len(ds & marked_by[taken[-1]]) < 0.8 * len(ds | marked_by[taken[-1]])}
+        worth = {k: sum(times[d] < COVER for d in ds) / bad - 3 * wrong[rare[k]] for k, ds in left.items()}
+        best = max(worth, key=lambda k: (worth[k], odds[rare[k]], -k), default=None)
+        if best is None or worth[best] < 0.005:
             break
         taken.append(best)
-        for held in open_:
-            held[1] += best in held[0]
-    model.groups = {rare[k]: math.log(odds[rare[k]]) for k in taken}
-    sums = lambda y: np.array([sum(model.groups[rare[k]] for k in r.ids if k in taken) for r in rows if (r.toxic > 0) == y])
-    # the border lies between the most conspicuous clean documents and the toxic ones
-    clean, toxic = np.quantile(sums(False), 0.999), np.quantile(sums(True), 0.02)
-    model.toxic_prior = -float(max(clean + 1.0, (clean + toxic) / 2))
+        for d in left.pop(best):
+            times[d] += 1
+    chosen = {k: n for n, k in enumerate(taken)}
+    counts, words = np.zeros((2, len(taken))), np.zeros(2)
+    held = []
+    for r in rows:
+        hits = {chosen[k]: n for k, n in zip(r.ids, r.times, strict=True) if k in chosen}
+        held.append((r.words, hits))
+        words[int(r.toxic > 0)] += r.words
+        for k, n in hits.items():
+            counts[int(r.toxic > 0), k] += n
+    rates = (counts + 0.5) / (words[:, None] + 1)
+    weights = np.log(rates[1] / rates[0]).tolist()
+    model.groups = dict(zip((rare[k] for k in taken), weights, strict=True))
+    model.per_word = float((rates[1] - rates[0]).sum())
+    sums = [model.evidence(n, hits, weights) for n, hits in held]
+    clean, toxic = (np.array([x for x, r in zip(sums, rows, strict=True) if (r.toxic > 0) == y]) for y in (False, True))
+    # the border with the least errors, those among clean documents counting tenfold
+    steps = np.quantile(np.concatenate([clean, toxic]), np.linspace(0, 1, 2001))
+    costs = 10 * (clean[None, :] >= steps[:, None]).mean(axis=1) + (toxic[None, :] < steps[:, None]).mean(axis=1)
+    at = int(np.argmin(costs))
+    below = steps[steps < steps[at]]
+    model.toxic_prior = -float((steps[at] + below[-1]) / 2 if len(below) else steps[at])
 
 
 def document_evidence(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
