@@ -168,7 +168,7 @@ def infer_foreign_keys(spark: SparkSession, sf_dir: str, tables: list[str]) -> l
             if child == parent or not suffix.endswith("key"):
                 continue
             for c in cf.columns:
-                if c.partition("_")[2] != suffix or c == cf.columns[0] and suffix == cf.columns[0].partition("_")[2] and child < parent:
+                if c.partition("_")[2] != suffix:
                     continue
                 unique = pf.agg((F.count(key) == F.count_distinct(key)).alias("u")).first().u
                 if unique and not cf.where(F.col(c).isNotNull()).join(pf, cf[c] == pf[key], "left_anti").limit(1).count():

@@ -64,3 +64,17 @@ def test_planted(spark):
     got = workloads.plant_keywords(df, "tid", ["a", "b"], 0.1)
     share = got.where(F.array_contains("planted", "a")).count() / 20000
     assert abs(share - 0.1) < 0.01 and got.exceptAll(workloads.plant_keywords(df, "tid", ["a", "b"], 0.1)).count() == 0
+
+
+def test_table_functions(spark):
+    from prefsearch.functions import udtf
+    from prefsearch.operators.preferences import edges_of
+
+    udtf.register(spark)
+    edges_of(workloads.profile_table(spark, ["five_levels", "inside"])).createOrReplaceTempView("edges")
+    rows = spark.sql("SELECT * FROM peel_levels(TABLE(edges) PARTITION BY context)").collect()
+    assert {r.keyword: r.level for r in rows if r.context == "building"}["asia"] == 4
+    pool = [("q", f"t{k}", 1, [str(k // 2)], 3) for k in range(8)]
+    spark.createDataFrame(pool, "query_id string, answer_id string, size int, tids array<string>, k int").createOrReplaceTempView("pool")
+    got = spark.sql("SELECT * FROM greedy_pick(TABLE(pool) PARTITION BY query_id)").collect()
+    assert len({int(r.answer_id[1:]) // 2 for r in got}) == 3

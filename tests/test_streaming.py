@@ -1,4 +1,5 @@
 import shutil
+from datetime import datetime
 
 import pytest
 from pyspark.sql import functions as F
@@ -63,9 +64,8 @@ def test_sessions_and_running_top(spark, folder):
 
 def test_late_rows_are_dropped(spark, tmp_path):
     early = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
-    for n, days in enumerate(([1, 9], [1, 10])):
-        spark.sql("SELECT 1").count()
-        data = [(n * 10 + k, __import__("datetime").datetime(2024, 1, d), 1, "view", 1.0, None) for k, d in enumerate(days)]
+    for n, days in enumerate(([1, 9], [9, 9], [1, 10])):
+        data = [(n * 10 + k, datetime(2024, 1, d), 1, "view", 1.0, None) for k, d in enumerate(days)]
         spark.createDataFrame(data, early).coalesce(1).write.mode("append").parquet(str(tmp_path / "e"))
     stream = S.event_stream(spark, str(tmp_path / "e"), "*.parquet").withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
     got = S.run_to_memory(stream, "late", "append")
