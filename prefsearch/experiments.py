@@ -159,8 +159,8 @@ def judges_table(spark: SparkSession, sf_dir: str, users: int = 10, k: int = 10,
     out = []
     for user in range(users):
         order = rnd.sample(words, 6)
-        hidden = {w: n // 2 + 1 for n, w in enumerate(order)}
-        free = {w: n // 2 + 1 for n, w in enumerate(rnd.sample(order, 3))}
+        hidden = {w: n + 1 for n, w in enumerate(order)}
+        free = {w: n + 1 for n, w in enumerate(rnd.sample(order, 3))}
         near = dict(hidden)
         a, b = rnd.sample(order[:4], 2)
         near[a], near[b] = hidden[b], hidden[a]

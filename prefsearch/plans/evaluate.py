@@ -48,7 +48,9 @@ class Search:
 
     def masked(self, relation: str) -> DataFrame:
         if relation not in self._masked:
-            self._masked[relation] = with_mask(self.spark, self.sf_dir, self.catalog, relation, self.keywords)
+            # a relation without any keyword is a mere connector: its text columns are not read
+            words = self.keywords if self.groups.get(relation, frozenset([0])) != {0} else Keywords([])
+            self._masked[relation] = with_mask(self.spark, self.sf_dir, self.catalog, relation, words)
         return self._masked[relation]
 
     def empty(self, schema: str = ANSWER) -> DataFrame:
