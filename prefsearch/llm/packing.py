@@ -4,8 +4,10 @@ Documents longer than a window give whole windows; what remains of each document
 Only the histogram of piece lengths (at most `capacity` numbers, whatever the input) decides the
 packing: a seed length opens a window, a bitset subset-sum table over the other lengths finds the
 multiset whose sum comes closest to the window's capacity, counts are read back from the table,
-and the window is repeated while all of its lengths last. Pieces then find their window by their
-rank among the pieces of equal length, so no task ever holds a group of unbounded size.
+and the window is repeated while all of its lengths last. Windows that stay emptier than SLACK
+allows (no lengths left that fit) are given up: their pieces are strung together and cut at the
+window's borders. Pieces find their window by their rank among the pieces of equal length, so no
+task ever holds a group of unbounded size.
 
 Cases: null text counts as empty (its only token is the end id); repeated rows are packed once
 each; null doc_id is kept; further columns of the input are ignored; an empty table gives no rows.
@@ -25,9 +27,11 @@ from prefsearch.llm.common import materialize, table, worker_state
 
 CAPACITY = 2048
 END_ID = 1
+#: A window may lack one part in so many; a window filled to a power of two lacks nothing.
+SLACK = 64
 #: Rank groups of one length; they spread a length that a third of all pieces share.
 BUCKETS = 256
-CACHE_WORDS = 400_000
+CACHE_WORDS = 300_000
 
 
 #: A word of Latin letters and what may follow it: here the tokenizer's own rules cut between
@@ -138,29 +142,45 @@ def plan_windows(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple
     return plan
 
 
-def _intervals(plan: list[tuple[int, dict[int, int]]]) -> dict[int, list[tuple[int, int, int, int, int]]]:
-    """By length: (first rank, end rank, first window, pieces in a window, offset of the first)."""
+def _intervals(plan: list[tuple[int, dict[int, int]]], capacity: int) -> tuple[dict[int, list[tuple[int, int, int, int, int]]], bool]:
+    """By length: (first rank, end rank, first window, pieces in a window, offset of the first), and
+    whether pieces are strung together: those have 0 pieces in a window and a place in the string."""
     out: dict[int, list[tuple[int, int, int, int, int]]] = {}
+    strung: dict[int, int] = {}
     window = 0
+
+    def add(length: int, n: int, first_window: int, in_window: int, offset: int) -> None:
+        held = out.setdefault(length, [])
+        first = held[-1][1] if held else 0
+        held.append((first, first + n, first_window, in_window, offset))
+
     for times, used in plan:
+        total = sum(x * n for x, n in used.items())
+        if capacity - total > capacity // SLACK and total & (total - 1):
+            for x, n in used.items():
+                strung[x] = strung.get(x, 0) + n * times
+            continue
         offset = 0
         for length in sorted(used, reverse=True):
-            n = used[length]
-            held = out.setdefault(length, [])
-            first = held[-1][1] if held else 0
-            held.append((first, first + n * times, window, n, offset))
-            offset += n * length
+            add(length, used[length] * times, window, used[length], offset)
+            offset += used[length] * length
         window += times
-    return out
+    at = 0
+    for length in sorted(strung, reverse=True):
+        add(length, strung[length], window, 0, at)
+        at += strung[length] * length
+    return out, bool(strung)
 
 
-def pack(pieces: DataFrame, capacity: int = CAPACITY, order: tuple[str, ...] = ("doc_id", "start", "ids_crc32")) -> DataFrame:
-    """Add sequence_id and offset to pieces that have a column length (1 to capacity)."""
+def place(pieces: DataFrame, capacity: int = CAPACITY, order: tuple[str, ...] = ("doc_id", "start", "ids_crc32")) -> tuple[DataFrame, bool]:
+    """Pieces (with start and length, 1 to capacity) with sequence_id, offset and cut: how many ids
+    were cut off in front (null: the piece is whole); start and length are those of the part. And
+    whether any piece can be cut at all."""
     spark = pieces.sparkSession
     held = pieces.withColumn("_bucket", F.pmod(F.xxhash64(*order), F.lit(BUCKETS)).cast("int"))
     counts = held.groupBy("length", "_bucket").agg(F.count(F.lit(1)).alias("_n"))
     histogram = {r.length: r.n for r in counts.groupBy("length").agg(F.sum("_n").alias("n")).collect()}  # capacity rows at most
-    ranges = _intervals(plan_windows(histogram, capacity))
+    ranges, cutting = _intervals(plan_windows(histogram, capacity), capacity)
     schema = "length long, _ranges array<struct<f:long,e:long,w:long,n:long,o:long>>"
     windows = spark.createDataFrame(sorted(ranges.items()), schema)
     before = counts.select(
@@ -169,20 +189,38 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, order: tuple[str, ...] = (
         (F.sum("_n").over(Window.partitionBy("length").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1))).alias("_before"),
     )
     ranked = held.withColumn("_at", F.row_number().over(Window.partitionBy("length", "_bucket").orderBy(*order)) - 1)
-    return (
+    part = f"""
+    CASE WHEN _r.n > 0 THEN array(named_struct('cut', cast(null as bigint), 'len', length, 'seq', _r.w + (_rank - _r.f) div _r.n, 'off', _r.o + ((_rank - _r.f) % _r.n) * length))
+         WHEN _s % {capacity} + length <= {capacity} THEN array(named_struct('cut', cast(null as bigint), 'len', length, 'seq', _r.w + _s div {capacity}, 'off', _s % {capacity}))
+         ELSE array(named_struct('cut', 0L, 'len', {capacity} - _s % {capacity}, 'seq', _r.w + _s div {capacity}, 'off', _s % {capacity}),
+                    named_struct('cut', {capacity} - _s % {capacity}, 'len', length - ({capacity} - _s % {capacity}), 'seq', _r.w + _s div {capacity} + 1, 'off', 0L)) END"""
+    placed = (
         ranked.join(before, ["length", "_bucket"])
         .withColumn("_rank", F.col("_at") + F.coalesce("_before", F.lit(0)))
         .join(F.broadcast(windows), "length")  # one row a length: bounded by capacity
         .withColumn("_r", F.expr("filter(_ranges, x -> _rank >= x.f and _rank < x.e)[0]"))
-        .withColumn("sequence_id", F.expr("_r.w + (_rank - _r.f) div _r.n"))
-        .withColumn("offset", F.expr("_r.o + ((_rank - _r.f) % _r.n) * length"))
-        .select(*pieces.columns, "sequence_id", "offset")
+        .withColumn("_s", F.expr("_r.o + (_rank - _r.f) * length"))
+        .withColumn("_p", F.explode(F.expr(part)))
     )
+    rest = [c for c in pieces.columns if c not in ("start", "length")]
+    return placed.select(*rest, F.col("start").alias("piece"), (F.col("start") + F.coalesce("_p.cut", F.lit(0))).alias("start"), F.col("_p.len").alias("length"), F.col("_p.seq").alias("sequence_id"), F.col("_p.off").alias("offset"), F.col("_p.cut").alias("cut")), cutting
 
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
-    """Tokenize and pack; one row per piece."""
-    return pack(materialize(document_pieces(docs, tokenizer_path, capacity, with_ids), "pieces"), capacity)
+    """Tokenize and pack; one row per piece. Documents of pieces that had to be cut are tokenized
+    once more, for the checksums of the parts."""
+    placed, cutting = place(materialize(document_pieces(docs, tokenizer_path, capacity, with_ids), "pieces"), capacity)
+    columns = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", *["ids"] * with_ids, "sequence_id", "offset"]
+    whole = placed.where("cut IS NULL").select(columns)
+    if not cutting:
+        return whole
+    parts = placed.where("cut IS NOT NULL").drop("ids")
+    owners = parts.select(F.col("doc_id").alias("owner")).distinct()
+    again = docs.select("doc_id", "text").join(owners, F.col("doc_id").eqNullSafe(F.col("owner")), "left_semi")
+    known = document_pieces(again, tokenizer_path, capacity, True).select(F.col("doc_id").alias("d"), F.col("start").alias("s"), F.col("ids_crc32").alias("c"), "ids").dropDuplicates(["d", "s", "c"])
+    same = F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("piece") == F.col("s")) & (F.col("ids_crc32") == F.col("c"))
+    cut = parts.join(known, same).withColumn("ids", F.expr("substring(ids, cast(4 * cut + 1 as int), cast(4 * length as int))"))
+    return whole.unionByName(cut.withColumn("ids_crc32", F.crc32("ids")).select(columns))
 
 
 def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

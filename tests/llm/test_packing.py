@@ -79,6 +79,19 @@ def test_whole_table(spark):
     assert check(rows, list(zip(t["doc_id"].to_pylist(), t["text"].to_pylist(), strict=True))) < 1.01
 
 
+def test_lengths_that_leave_slack_are_cut(spark):
+    rnd = random.Random(5)
+    texts = [" ".join(rnd.choices(["alpha", "beta", "gamma", "delta"], k=1400 + k % 3)) for k in range(60)]
+    rows = [(k, t) for k, t in enumerate(texts)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    got = pack_documents(docs, PATH).collect()
+    assert len(got) > 60 and check(got, rows) < 1.03
+    plus = docs.unionByName(docs.where("doc_id = 3")).unionByName(spark.createDataFrame([(None, texts[0])], "doc_id long, text string"))
+    many = pack_documents(plus, PATH, with_ids=True).collect()
+    assert sum(r.length for r in many) == sum(r.length for r in got) + 2 * 1401
+    assert all(zlib.crc32(r.ids) == r.ids_crc32 and len(r.ids) == 4 * r.length for r in many)
+
+
 def test_nulls_repeats_and_empty(spark):
     docs = spark.createDataFrame([(1, None, 1), (2, "", 1), (3, "a b", 1), (3, "a b", 1), (None, "x " * 5000, 1)], "doc_id long, text string, length int")
     rows = pack_documents(docs, PATH).collect()
