@@ -32,7 +32,7 @@ HIDDEN = 16
 EPOCHS = 6
 #: Longer letter runs are read in parts of so many bytes.
 PART = 32
-CACHE_WORDS = 400_000
+CACHE_WORDS = 250_000
 UNKNOWN = "und"
 
 

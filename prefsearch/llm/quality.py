@@ -183,10 +183,14 @@ def learn_toxic(model: Model, judged: DataFrame, bad: int, fine: int) -> None:
 
     def proposed(batches):
         seen: Counter = Counter()
+        flush = lambda: pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["g", "n"])
         for batch in batches:
             for t in batch.column(0):
                 seen.update(letter_groups(t.as_py()))
-        yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["g", "n"])
+                if len(seen) > 200_000:
+                    yield flush()
+                    seen.clear()
+        yield flush()
 
     shared = some.mapInArrow(proposed, "g string, n long").groupBy("g").agg(F.sum("n").alias("n")).where(F.col("n") >= max(2, SHARE * min(bad, TRAIN_TOXIC)))
     groups = [r.g for r in shared.orderBy(F.desc("n"), "g").limit(PROPOSALS).collect()]
