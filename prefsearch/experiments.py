@@ -51,9 +51,11 @@ def growth_table(spark: SparkSession, sf_dir: str, xs=(10, 8, 6), sizes=(3, 4, 5
 
 
 def _pool(spark: SparkSession, sf_dir: str, m: int) -> topk.Pool:
-    """m explained trees of the running example, drawn by hash."""
+    """m explained trees of the running example, drawn by hash among those that share nations or
+    regions with others."""
     me = Personal(spark, sf_dir, trade(), frozenset(["building"]), workloads.profile("running"), 3)
-    rows = me.explained_answers().orderBy(F.xxhash64("answer_id"), "answer_id").limit(m).select("answer_id", "size", "tids").collect()
+    near = me.explained().where(F.col("keyword").isin("asia", "nation_3", "nation_7")).dropDuplicates(["answer_id"])
+    rows = near.orderBy(F.xxhash64("answer_id"), "answer_id").limit(m).select("answer_id", "size", "tids").collect()
     return topk.Pool((1, None, r.answer_id, r["size"], r.tids) for r in rows)
 
 
