@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import sys
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import StructField, StructType, _parse_datatype_string
 
@@ -45,9 +49,32 @@ def schema_with(df: DataFrame, **columns: str) -> StructType:
     return StructType([*df.schema.fields, *(StructField(n, _parse_datatype_string(t)) for n, t in columns.items())])
 
 
+def release() -> None:
+    """Give memory that a worker no longer uses back to the system: idle workers stay alive, and
+    what they hold adds to the memory of the stages after theirs."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # where libc can
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def releasing(work):
+    """A worker function on batches that calls release() at its end."""
+
+    def run(batches):
+        yield from work(batches)
+        release()
+
+    return run
+
+
 def worker_state(key: str, make):
-    """One object per Python worker and key; it lives as long as the worker process does."""
+    """The object of this key in this Python worker, kept from task to task. A worker keeps one
+    object only: the next operator's takes its place, so that a pipeline needs no more memory than
+    its largest stage."""
     held = sys.__dict__.setdefault("_prefsearch_worker_state", {})
     if key not in held:
+        held.clear()
+        release()
         held[key] = make()
     return held[key]

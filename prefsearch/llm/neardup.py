@@ -7,13 +7,14 @@ all pairs of one:
 
 1. The buckets of the FIRST bands link their members to the smallest one (a star).
 2. Over all bands, each bucket links its components, by one member each, to the first of these.
-3. Buckets all of whose members are now connected are finished, however large. In small ones that
-   are not, members of different components are compared. A link at the threshold agrees in ten of
-   32 bands on average: large open buckets are split by which other large open buckets a member is
-   in, and members that two such buckets have in common are compared.
+3. Buckets all of whose members are now connected are finished, however large. In those that are
+   not, members outside the main component are compared with the members of other components, a
+   pair in the first bucket that both are in. A link at the threshold agrees in ten of 32 bands on
+   average: open buckets of more than SMALL members are first split by which other such buckets a
+   member is in.
 
-Candidates whose sizes or minima rule out the threshold are left out, the others are confirmed on
-their full sets.
+Candidates whose sizes or minima rule out the threshold are left out (in step 3 by longer
+signatures, which only members of open buckets get), the others are confirmed on their full sets.
 
 Components come from alternating large-star and small-star steps. A pair of similarity 0.75 shares
 no band with probability 5e-6, and only one with 8e-5; confirmed links are never wrong.
@@ -32,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import discard, materialize, table, worker_state
+from prefsearch.llm.common import discard, materialize, releasing, table, worker_state
 
 WORDS, HASHES, ROWS = 5, 128, 4
 BANDS = HASHES // ROWS
@@ -42,9 +43,12 @@ FIRST = 4
 PERCENT = 75
 #: Most minima (compared by two bits each) in which linked sets differ: 24 expected, six sigma more.
 DIFFER = 52
-#: Buckets up to this size compare their members directly.
-SMALL = 48
-CACHE_WORDS = 400_000
+#: Minima, and most differing ones by four bits each, of the longer signatures that members of open
+#: buckets get: 120 expected at the threshold, and 4.5 sigma more.
+DEEP, DEEP_DIFFER = 512, 163
+#: Open buckets up to this size compare members of different components directly.
+SMALL = 4000
+CACHE_WORDS = 200_000
 
 
 class Shingler:
@@ -108,9 +112,9 @@ class Signer:
             key = key ^ (key >> np.uint64(32))
         return key.view(np.int64)
 
-    def bits(self, minima: np.ndarray) -> np.ndarray:
-        """Four 64-bit words: first bits of all minima, then second bits."""
-        planes = [np.packbits(((minima >> np.uint64(k)) & np.uint64(1)).astype(np.uint8), axis=1) for k in (0, 1)]
+    def bits(self, minima: np.ndarray, depth: int = 2) -> np.ndarray:
+        """64-bit words: first bits of all minima, then second bits, and so on."""
+        planes = [np.packbits(((minima >> np.uint64(k)) & np.uint64(1)).astype(np.uint8), axis=1) for k in range(depth)]
         return np.ascontiguousarray(np.concatenate(planes, axis=1)).view(np.int64)
 
 
@@ -137,13 +141,28 @@ def sketches(docs: DataFrame) -> DataFrame:
                 )
 
     schema = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>, bits array<long>"
-    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(work, schema)
+    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(releasing(work), schema)
 
 
-def possible(n: str, m: str, p: str, q: str) -> F.Column:
+def deep_signatures(texts: DataFrame) -> DataFrame:
+    """id, n, bits: signatures of DEEP minima, four bits each."""
+
+    def work(batches):
+        shingler, signer = worker_state("shingler", Shingler), Signer(DEEP, seed=3)
+        for batch in batches:
+            for a in range(0, batch.num_rows, 64):
+                sets = shingler.sets(batch.column(1).slice(a, 64).to_pylist())
+                bits = signer.bits(signer.minima(sets), 4)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, 64), pa.array([len(s) for s in sets], pa.int64()), pa.array(bits.tolist(), pa.list_(pa.int64()))], names=["id", "n", "bits"])
+
+    return texts.select("doc_id", "text").mapInArrow(releasing(work), "id long, n long, bits array<long>")
+
+
+def possible(n: str, m: str, p: str, q: str, hashes: int = HASHES, depth: int = 2, most: int = DIFFER) -> F.Column:
     """Whether sets of n and m shingles with packed bits p and q may reach the threshold."""
-    differ = " + ".join(f"bit_count(({p}[{k}] ^ {q}[{k}]) | ({p}[{k + 2}] ^ {q}[{k + 2}]))" for k in (0, 1))
-    return F.expr(f"100 * least({n}, {m}) >= {PERCENT} * greatest({n}, {m}) AND {differ} <= {DIFFER}")
+    words = hashes // 64
+    differ = " + ".join("bit_count(" + " | ".join(f"({p}[{k + d * words}] ^ {q}[{k + d * words}])" for d in range(depth)) + ")" for k in range(words))
+    return F.expr(f"100 * least({n}, {m}) >= {PERCENT} * greatest({n}, {m}) AND {differ} <= {most}")
 
 
 def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -166,7 +185,7 @@ def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
             mask = pa.array(good, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
 
-    return rows.select("a", "b", "x", "y").mapInArrow(work, "a long, b long")
+    return rows.select("a", "b", "x", "y").mapInArrow(releasing(work), "a long, b long")
 
 
 def components(edges: DataFrame, label: str = "components") -> DataFrame:
@@ -214,27 +233,33 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         known = classes.select("id", "bands").join(roots.select(F.col("node").alias("id"), "root"), "id", "left")
         return known.select(F.explode("bands").alias("key"), "id", F.coalesce("root", "id").alias("root"))
 
-    def across(rows: DataFrame) -> DataFrame:
-        """Candidates between the components of each bucket."""
-        both = rows.join(nodes, "id")
-        x, y = both.select("key", "id", "root", "n", "bits").toDF("key", "a", "r", "n", "p"), both.select("key", "id", "root", "n", "bits").toDF("key", "b", "s", "m", "q")
-        return x.join(y, (x.key == y.key) & (F.col("a") < F.col("b")) & (F.col("r") != F.col("s")) & possible("n", "m", "p", "q")).select("a", "b").distinct()
-
     whole = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text")
     texts: DataFrame | None = None
 
-    def confirmed(pairs: DataFrame) -> DataFrame:
-        """Links among the pairs; fetches the texts that earlier rounds have not."""
+    def fetch(ids: DataFrame) -> None:
+        """Texts of the ids (doc_id) that earlier rounds have not fetched."""
         nonlocal texts
-        wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-        if texts is not None:
-            wanted = wanted.join(texts.select("doc_id"), "doc_id", "left_anti")
-        wanted = materialize(wanted, "wanted")
+        wanted = materialize(ids if texts is None else ids.join(texts.select("doc_id"), "doc_id", "left_anti"), "wanted")
         if texts is None or wanted.limit(1).count():
             new = materialize(whole.join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text")), "texts")
             texts = new if texts is None else texts.unionByName(new)
+
+    def confirmed(pairs: DataFrame) -> DataFrame:
+        fetch(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
         return materialize(confirm(pairs, texts), "links")
 
+    def across(rows: DataFrame, deep: DataFrame) -> DataFrame:
+        """Candidates between components of each bucket (key, id, root, minor): of each pair, one is
+        not in the bucket's main component. The short signatures are compared first."""
+        keys = rows.groupBy("id").agg(F.collect_set("key").alias("keys"))  # one per band at most
+        both = rows.join(keys, "id").join(deep, "id")
+        x = both.where("minor").select("key", "id", "root", "n", "bits", "longer", "keys").toDF("key", "a", "r", "n", "p", "pp", "ks")
+        y = both.select("key", "id", "root", "n", "bits", "longer", "keys").toDF("key", "b", "s", "m", "q", "qq", "ls")
+        first = F.array_min(F.array_intersect("ks", "ls")) == x.key
+        fits = possible("n", "m", "p", "q") & first & possible("n", "m", "pp", "qq", DEEP, 4, DEEP_DIFFER)
+        found = x.join(y, (x.key == y.key) & (F.col("r") != F.col("s")) & fits)
+        return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
     tested = materialize(stars(classes.select(F.explode(F.slice("bands", 1, FIRST)).alias("key"), "id")), "stars")
     links = confirmed(tested)
     roots = components(links)
@@ -246,16 +271,22 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     roots = components(links)
 
     rows = in_buckets(roots)
-    open_keys = rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("c")).where("lo < hi").select("key", "c")
-    rest = materialize(rows.join(open_keys, "key"), "open")
-    pairs = across(rest.where(F.col("c") <= SMALL))
-    large = rest.where(F.col("c") > SMALL).select("key", "id", "root")
+    parts = rows.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c"))
+    open_keys = parts.groupBy("key").agg(F.max(F.struct("c", "root")).alias("main"), F.sum("c").alias("c"), F.count(F.lit(1)).alias("k")).where("k > 1").select("key", "c", F.col("main.root").alias("main"))
+    rest = materialize(rows.join(open_keys, "key").select("key", "id", "root", "c", (F.col("root") != F.col("main")).alias("minor")), "open")
+    ids = rest.select(F.col("id").alias("doc_id")).distinct()
+    fetch(ids)
+    longer = deep_signatures(texts.join(ids, "doc_id", "left_semi")).select("id", F.col("bits").alias("longer"))
+    deep = materialize(nodes.join(longer, "id"), "deep")
+    pairs = across(rest.where(F.col("c") <= SMALL), deep)
+    large = rest.where(F.col("c") > SMALL).drop("c")
     if large.limit(1).count():
         other = large.select("id", F.col("key").alias("key2"))
-        twice = large.join(other, "id").where("key < key2").select(F.xxhash64("key", "key2").alias("key"), "id", "root")
-        pairs = pairs.unionByName(across(twice))
-    pairs = materialize(pairs.distinct().join(tested, ["a", "b"], "left_anti"), "across")
-    links = links.unionByName(confirmed(pairs))
+        twice = large.join(other, "id").where("key < key2").select(F.xxhash64("key", "key2").alias("key"), "id", "root", "minor")
+        pairs = pairs.unionByName(across(twice, deep))
+    pairs = materialize(pairs.distinct(), "across")
+    pairs = materialize(pairs.join(tested, ["a", "b"], "left_anti"), "across")
+    links = links.unionByName(materialize(confirm(pairs, texts), "links"))  # texts of open buckets are there
     roots = components(links)
     by_set = classes.select("set_a", "set_b", "id").join(roots.select(F.col("node").alias("id"), "root"), "id", "left").select("set_a", "set_b", F.coalesce("root", "id").alias("component_id"))
     grouped = linkable.select("doc_id", "n_shingles", "set_a", "set_b").join(by_set, ["set_a", "set_b"]).select("doc_id", "n_shingles", "component_id")

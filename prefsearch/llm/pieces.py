@@ -19,7 +19,7 @@ import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from prefsearch.llm.common import table, worker_state
+from prefsearch.llm.common import releasing, table, worker_state
 
 SPACE = "▁"
 #: Entries that a worker's word caches hold before they are emptied.
@@ -275,7 +275,7 @@ def encode_documents(docs: DataFrame, model_path: str, with_ids: bool = True) ->
             yield pa.RecordBatch.from_pydict(rows)
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>, decoded string" * with_ids
-    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(work, schema)
+    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(releasing(work), schema)
 
 
 def op2_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
