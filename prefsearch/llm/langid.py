@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import schema_with, table, worker_state
+from prefsearch.llm.common import release, releasing, schema_with, table, worker_state
 
 TRAIN_DOCS = 3000
 TRAIN_WORDS = 30000
@@ -222,6 +222,7 @@ def train(docs: DataFrame, train_docs: int = TRAIN_DOCS, train_words: int = TRAI
     model = ByteTagger(labels)
     weight = total.sum(axis=1)
     model.fit(list(words_by), (total / weight[:, None]).astype(np.float32), np.sqrt(weight).astype(np.float32))
+    release()
     return model
 
 
@@ -246,7 +247,7 @@ def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
                     scores.append(float(min(p.max(), 1.0)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(labels, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, "lang_pred", "score"])
 
-    return docs.mapInArrow(work, schema)
+    return docs.mapInArrow(releasing(work), schema)
 
 
 def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:

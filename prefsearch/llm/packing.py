@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import materialize, table, worker_state
+from prefsearch.llm.common import materialize, releasing, table, worker_state
 
 CAPACITY = 2048
 END_ID = 1
@@ -31,7 +31,7 @@ END_ID = 1
 SLACK = 64
 #: Rank groups of one length; they spread a length that a third of all pieces share.
 BUCKETS = 256
-CACHE_WORDS = 300_000
+CACHE_WORDS = 250_000
 
 
 #: A word of Latin letters and what may follow it: here the tokenizer's own rules cut between
@@ -72,7 +72,7 @@ class WordIds:
     def __call__(self, text: str | None) -> bytes:
         if len(self.held) > CACHE_WORDS:
             self.held.clear()
-        if len(self.base) > 2 * CACHE_WORDS:
+        if len(self.base) > CACHE_WORDS:
             self.base.clear()
         return b"".join(map(self.held.__getitem__, (text or "").replace("\n", " ").split(" ")))
 
@@ -97,7 +97,7 @@ def document_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACI
             yield pa.RecordBatch.from_arrays(columns, names=list(out)[: 5 + with_ids])
 
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids
-    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(work, schema)
+    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(releasing(work), schema)
 
 
 def closest_fill(counts: dict[int, int], target: int) -> dict[int, int]:
@@ -215,7 +215,7 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACIT
     if not cutting:
         return whole
     parts = placed.where("cut IS NOT NULL").drop("ids")
-    owners = parts.select(F.col("doc_id").alias("owner")).distinct()
+    owners = materialize(parts.select(F.col("doc_id").alias("owner")).distinct(), "owners")  # of known size from here on
     again = docs.select("doc_id", "text").join(owners, F.col("doc_id").eqNullSafe(F.col("owner")), "left_semi")
     known = document_pieces(again, tokenizer_path, capacity, True).select(F.col("doc_id").alias("d"), F.col("start").alias("s"), F.col("ids_crc32").alias("c"), "ids").dropDuplicates(["d", "s", "c"])
     same = F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("piece") == F.col("s")) & (F.col("ids_crc32") == F.col("c"))
