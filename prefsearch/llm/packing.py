@@ -39,6 +39,14 @@ CACHE_WORDS = 250_000
 LATIN = re.compile("([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([.,;:!?()|#$%&*\"-]*)")
 
 
+def byte_letters() -> list[str]:
+    """The visible character that stands for each byte in byte-level models: printable bytes for
+    themselves, the others in turn for the characters from 256 on."""
+    shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    rest = iter(range(256, 512))
+    return [chr(b) if b in shown else chr(next(rest)) for b in range(256)]
+
+
 class WordIds:
     """Ids of whole texts as little-endian 32-bit bytes. White space always separates words of
     this tokenizer, so each distinct word is tokenized once."""
@@ -48,32 +56,46 @@ class WordIds:
 
         tokenizer = Tokenizer.from_file(path)
 
+        merge = tokenizer.model.tokenize
+        visible = {b: c for b, c in enumerate(byte_letters())}
+
         class Base(dict):
+            """Lower-case Latin words: their bytes go to the merging model as they are."""
+
+            def __missing__(self, word):
+                text = word if word.isascii() else word.encode().decode("latin-1").translate(visible)
+                out = self[word] = array("I", [t.id for t in merge(text)]).tobytes()
+                return out
+
+        class Other(dict):
+            """All else takes the tokenizer's whole way."""
+
             def __missing__(self, word):
                 ids = tokenizer.encode(word, add_special_tokens=False).ids if word else ()
                 out = self[word] = array("I", ids).tobytes()
                 return out
 
-        base = Base()
+        base, other = Base(), Other()
 
         class Held(dict):
             def __missing__(self, word):
                 whole = LATIN.fullmatch(word)
                 if whole is None:
-                    out = base[word]
+                    out = other[word]
                 else:
                     letters, marks = whole.groups()
-                    out = base[letters.lower()] + base[marks] if marks else base[letters.lower()]
+                    out = base[letters.lower()] + other[marks] if marks else base[letters.lower()]
                 self[word] = out
                 return out
 
-        self.held, self.base = Held(), base
+        self.held, self.base, self.other = Held(), base, other
 
     def __call__(self, text: str | None) -> bytes:
         if len(self.held) > CACHE_WORDS:
             self.held.clear()
-        if len(self.base) > CACHE_WORDS:
-            self.base.clear()
+        for held in (self.base, self.other):
+            if len(held) > CACHE_WORDS:
+                held.clear()
         return b"".join(map(self.held.__getitem__, (text or "").replace("\n", " ").split(" ")))
 
 
