@@ -17,6 +17,7 @@ from prefsearch.operators.groups import Keywords, group_counts
 from prefsearch.operators.preferences import Profile
 from prefsearch.plans.networks import GrowthStats, grow, grow_independent, grow_inherited
 from prefsearch.plans.search import ALL, Personal, measures
+from prefsearch.sources.tables import materialize
 
 
 def relation_sizes(spark: SparkSession, sf_dir: str) -> dict[str, int]:
@@ -82,15 +83,17 @@ def spread_table(spark: SparkSession, sf_dir: str, size: int = 3, k: int = 10) -
     """L, dominance, relevance, coverage, diversity of the top k as quotas spread over more levels."""
     me = Personal(spark, sf_dir, trade(), frozenset(["building"]), workloads.profile("five_levels"), size)
     last = max(me.level.values())
-    pools = topk.capped(me.pools(), 50).withColumn("own", dominance.own_level("masks", me.choices, me.level)).select("level", "keyword", "answer_id", "size", "tids", "own").collect()  # 50 a keyword
-    pool = topk.Pool((r.level, r.keyword, r.answer_id, r["size"], r.tids) for r in pools)
-    own = {r.answer_id: r.own or last + 1 for r in pools}
+    pools = materialize(me.pools().withColumn("own", dominance.own_level("masks", me.choices, me.level)).drop("masks"), "pools")
+    trees = materialize(topk.trees_of(pools), "pool")
+    chosen = {spread: topk.dispersal_by_rounds(trees, topk.quotas(k, spread, last)) for spread in range(1, last + 2)}
+    picked = sorted({a for some in chosen.values() for a, _, _ in some})
+    own = {r.answer_id: r for r in pools.where(F.col("answer_id").isin(picked)).select("answer_id", "size", "tids", "own").dropDuplicates(["answer_id"]).collect()}  # at most k a spread
+    pool = topk.Pool((1, None, a, r["size"], r.tids) for a, r in own.items())
     out = []
-    for spread in range(1, last + 2):
-        picked = topk.greedy_dispersal(pool, topk.quotas(k, spread, last))
-        ids = [a for a, _, _ in picked]
-        words = {w for _, _, w in picked if w}
-        out.append((spread, mean((last + 1 - own[a]) / last for a in ids), mean((size + 1 - pool.size[a]) / size for a in ids), len(words) / len(me.choices), topk.mean_distance(pool, ids)))
+    for spread, some in chosen.items():
+        ids = [a for a, _, _ in some]
+        words = {w for _, _, w in some if w}
+        out.append((spread, mean((last + 1 - (own[a].own or last + 1)) / last for a in ids), mean((size + 1 - pool.size[a]) / size for a in ids), len(words) / len(me.choices), topk.mean_distance(pool, ids)))
     return spark.createDataFrame(out, "spread int, dominance double, relevance double, coverage double, diversity double")
 
 

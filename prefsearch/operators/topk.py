@@ -1,9 +1,9 @@
 """Choosing k answers: quotas by level and keyword, and greedy max-min dispersal.
 
 Candidates are (level, keyword, answer_id, size, tids) rows; a tree counts for its lowest level and
-there for every keyword it was computed for. The greedy choice is order dependent and sequential, so
-it runs over a pool of bounded size (`cap` trees a keyword, by size and id) in one task per query;
-`greedy_distributed` takes unbounded pools, one round per pick.
+there for every keyword it was computed for. The greedy choice is order dependent and sequential:
+pools of at most `cap` trees a keyword are chosen from in one task per query, larger ones by
+`dispersal_by_rounds`, one round per pick over the whole pool. Both give the same picks.
 """
 
 from __future__ import annotations
@@ -12,11 +12,12 @@ import itertools
 import math
 from collections.abc import Callable, Iterable
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from prefsearch.functions.masks import tree_distance
+from prefsearch.operators import goodness
 
 CAP = 500
 
@@ -88,65 +89,90 @@ class Pool:
         return pair
 
 
-def greedy_dispersal(pool: Pool, level_quotas: list[int], incremental: bool = True, diversity: bool = True, coverage: bool = True) -> list[tuple[str, int, str | None]]:
-    """(answer_id, level, charged keyword) in order of picking. A level that cannot fill its quota
-    passes the rest on: to its own exhausted keywords, to later levels, then back to earlier ones."""
-    chosen: list[tuple[str, int, str | None]] = []
-    taken: set[str] = set()
-    near: dict[str, float] = {}
-    by_level: dict[int, list[str]] = {}
-    for a, level in pool.level.items():
-        by_level.setdefault(level, []).append(a)
-
-    def far(a: str) -> float:
-        if not taken:
+class _InMemory:
+    """Where `_spend` picks from: a Pool."""
+
+    def __init__(self, pool: Pool, incremental: bool, diversity: bool):
+        self.pool, self.incremental, self.diversity = pool, incremental, diversity
+        self.taken: set[str] = set()
+        self.near: dict[str, float] = {}
+        self.by_level: dict[int, list[str]] = {}
+        for a, level in pool.level.items():
+            self.by_level.setdefault(level, []).append(a)
+
+    def words(self, level: int) -> set[str]:
+        return {w for a in self.by_level.get(level, ()) for w in self.pool.keywords[a]}
+
+    def _ready(self, level: int, open_: set[str] | None) -> list[str]:
+        return [a for a in self.by_level.get(level, ()) if a not in self.taken and (open_ is None or self.pool.keywords[a] & open_)]
+
+    def _far(self, a: str) -> float:
+        if not self.taken:
             return 1.0
-        if incremental:
-            return near[a]
-        return min(pool.apart(a, b) for b in taken)
+        return self.near[a] if self.incremental else min(self.pool.apart(a, b) for b in self.taken)
+
+    def best(self, level: int, open_: set[str] | None) -> tuple[str, set[str]] | None:
+        order = lambda a: (-round(self._far(a), 12) if self.diversity else 0, *self.pool.plain_order(a))
+        a = min(self._ready(level, open_), key=order, default=None)
+        return None if a is None else (a, self.pool.keywords[a])
+
+    def pair(self, level: int, open_: set[str] | None) -> list[tuple[str, set[str]]]:
+        return [(a, self.pool.keywords[a]) for a in self.pool.farthest(self._ready(level, open_)) or ()]
+
+    def take(self, a: str) -> None:
+        self.taken.add(a)
+        if self.incremental and self.diversity:
+            for b in self.pool.level:
+                if b not in self.taken:
+                    self.near[b] = min(self.near.get(b, math.inf), self.pool.apart(b, a))
 
-    def take(a: str, counters: dict[str, int]) -> None:
-        words = pool.keywords[a]
+
+def _spend(source, level_quotas: list[int], diversity: bool, coverage: bool) -> list[tuple[str, int, str | None]]:
+    """Picks from a source by quotas of levels and keywords; the source finds the next tree."""
+    chosen: list[tuple[str, int, str | None]] = []
+
+    def take(found: tuple[str, set[str]], level: int, counters: dict[str, int]) -> None:
+        a, words = found
         word = min(words, key=lambda w: (-counters.get(w, 0), w)) if words else None
         if word in counters:
             counters[word] -= 1
-        chosen.append((a, pool.level[a], word))
-        taken.add(a)
-        if incremental and diversity:
-            for b in pool.level:
-                if b not in taken:
-                    near[b] = min(near.get(b, math.inf), pool.apart(b, a))
+        chosen.append((a, level, word))
+        source.take(a)
 
-    def pick(among: list[str]) -> str:
-        return min(among, key=lambda a: (-round(far(a), 12) if diversity else 0, *pool.plain_order(a)))
+    def still(counters: dict[str, int]) -> set[str] | None:
+        return {w for w, n in counters.items() if n > 0} if counters else None
 
     last = len(level_quotas)
     owed = 0
     for level, quota in enumerate(level_quotas, 1):
         left = quota + owed
-        words = {w for a in by_level.get(level, ()) for w in pool.keywords[a]}
-        counters = keyword_quotas(quota, words) if coverage and level < last else {}
-        ready = lambda: [a for a in by_level.get(level, ()) if a not in taken and (not counters or any(counters[w] > 0 for w in pool.keywords[a]))]  # noqa: B023, E731
-        if level == 1 and diversity and left >= 2 and not taken:
-            pair = pool.farthest(ready())
-            for a in pair or ():
-                take(a, counters)
+        if not left:
+            continue
+        counters = keyword_quotas(quota, source.words(level)) if coverage and level < last else {}
+        if level == 1 and diversity and left >= 2 and not chosen:
+            for found in source.pair(level, still(counters)):
+                take(found, level, counters)
                 left -= 1
-        while left and (some := ready()):
-            take(pick(some), counters)
+        while left and (found := source.best(level, still(counters))):
+            take(found, level, counters)
             left -= 1
-        counters = {}
-        while left and (some := ready()):
-            take(pick(some), counters)
+        while left and (found := source.best(level, None)):
+            take(found, level, {})
             left -= 1
         owed = left
     for level in range(last - 1, 0, -1):
-        while owed and (some := [a for a in by_level.get(level, ()) if a not in taken]):
-            take(pick(some), {})
+        while owed and (found := source.best(level, None)):
+            take(found, level, {})
             owed -= 1
     return chosen
 
 
+def greedy_dispersal(pool: Pool, level_quotas: list[int], incremental: bool = True, diversity: bool = True, coverage: bool = True) -> list[tuple[str, int, str | None]]:
+    """(answer_id, level, charged keyword) in order of picking. A level that cannot fill its quota
+    passes the rest on: to its own exhausted keywords, to later levels, then back to earlier ones."""
+    return _spend(_InMemory(pool, incremental, diversity), level_quotas, diversity, coverage)
+
+
 def mean_distance(pool: Pool, chosen: Iterable[str]) -> float | None:
     pairs = list(itertools.combinations(chosen, 2))
     return sum(pool.apart(a, b) for a, b in pairs) / len(pairs) if pairs else None
@@ -184,47 +210,206 @@ def capped(pools: DataFrame, cap: int | None = CAP) -> DataFrame:
     return pools.withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= cap).drop("_n")
 
 
-def top_k(pools: DataFrame, level_quotas: list[int], cap: int = CAP, **how) -> DataFrame:
-    """Picks for many queries at once: one bounded group per query. pools: query_id, level, keyword,
-    answer_id, size, tids."""
+def trees_of(pools: DataFrame, of: str = "tids") -> DataFrame:
+    """One row per query and tree: its lowest level, the keywords it was computed for there, size
+    and content."""
+    seen = F.collect_set(F.struct("level", "keyword"))
+    rows = pools.groupBy("query_id", "answer_id").agg(F.min("level").alias("level"), seen.alias("_seen"), F.min("size").alias("size"), F.first(of).alias("content"))
+    here = F.filter("_seen", lambda x: (x["level"] == F.col("level")) & x["keyword"].isNotNull())
+    return rows.select("query_id", "answer_id", "level", F.array_sort(F.transform(here, lambda x: x["keyword"])).alias("keywords"), "size", "content")
 
-    def one(rows: pd.DataFrame) -> pd.DataFrame:
-        pool = Pool(zip(rows["level"], rows["keyword"], rows["answer_id"], rows["size"], rows["tids"], strict=True))
-        picked = greedy_dispersal(pool, level_quotas, **how)
-        return pd.DataFrame({"query_id": rows["query_id"].iloc[0], "rank": range(1, len(picked) + 1), "answer_id": [p[0] for p in picked], "level": [p[1] for p in picked], "keyword": [p[2] for p in picked]})
 
-    some = capped(pools.select("query_id", "level", "keyword", "answer_id", "size", "tids"), cap)
-    return some.groupBy("query_id").applyInPandas(one, PICKS)
+def top_k(pools: DataFrame, level_quotas: list[int], cap: int | None = CAP, distance: str = "jaccard", of: str = "tids", **how) -> DataFrame:
+    """Picks for many queries at once. pools: query_id, level, keyword, answer_id, size, tids (or
+    the column `of`). Queries with at most `cap` trees a level and keyword are chosen from in one
+    task each; the others (cap=None: all) by rounds over their whole pool. Both give the same picks."""
+    from prefsearch.sources.tables import materialize
 
+    def one(rows: pd.DataFrame) -> pd.DataFrame:
+        flat = ((level, w, a, n, c) for level, words, a, n, c in zip(rows["level"], rows["keywords"], rows["answer_id"], rows["size"], rows["content"], strict=True) for w in (list(words) or [None]))
+        picked = greedy_dispersal(Pool(flat, LOCAL[distance]), level_quotas, **how)
+        return pd.DataFrame({"query_id": rows["query_id"].iloc[0], "rank": range(1, len(picked) + 1), "answer_id": [p[0] for p in picked], "level": [p[1] for p in picked], "keyword": [p[2] for p in picked]})
 
-def diverse_k(pool: DataFrame, k: int, cap: int = CAP) -> DataFrame:
+    trees = trees_of(pools, of)
+    if not how.get("diversity", True):
+        # by size and id alone: of trees with the same level and keywords, only the first k can be picked
+        order = Window.partitionBy("query_id", "level", "keywords").orderBy("size", "answer_id")
+        first = trees.withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= sum(level_quotas)).drop("_n")
+        return first.groupBy("query_id").applyInPandas(one, PICKS)
+    trees = materialize(trees, "pools")
+    pool_sizes = trees.select("query_id", "level", F.explode_outer("keywords").alias("keyword")).groupBy("query_id", "level", "keyword").count()
+    large = [r.query_id for r in pool_sizes.where(F.col("count") > (0 if cap is None else cap)).select("query_id").distinct().collect()]
+    out = trees.where(~F.col("query_id").isin(large)).groupBy("query_id").applyInPandas(one, PICKS) if cap is not None else None
+    how.pop("incremental", None)
+    rows = [(q, n, *pick) for q in sorted(large) for n, pick in enumerate(dispersal_by_rounds(trees.where(F.col("query_id") == q), level_quotas, distance, **how), 1)]
+    chosen = trees.sparkSession.createDataFrame(rows, PICKS)
+    return chosen if out is None else out.unionByName(chosen) if large else out
+
+
+def diverse_k(pool: DataFrame, k: int, cap: int | None = CAP, distance: str = "jaccard", of: str = "tids") -> DataFrame:
     """k diverse trees of a single pool, without levels or keywords."""
     rows = pool.withColumn("level", F.lit(1)).withColumn("keyword", F.lit(None).cast("string"))
-    return top_k(rows, [k, 0], cap, coverage=False)
+    return top_k(rows, [k, 0], cap, distance, of, coverage=False)
 
 
-def greedy_distributed(pool: DataFrame, k: int) -> DataFrame:
-    """k diverse trees of an unbounded single pool: one round per pick. A pick changes only the
-    distances of trees that share a tuple with it; all others keep theirs (at most 1), so each round
-    is a filter, a bounded join and a top-1. pool: answer_id, size, tids."""
-    from prefsearch.sources.tables import materialize
+# -- greedy dispersal on a pool of any size -------------------------------------------------------
+def cosine(a, b) -> float:
+    a, b = np.asarray(a, dtype=float), np.asarray(b, dtype=float)
+    return 1.0 - float(a @ b) / math.sqrt(float(a @ a) * float(b @ b))
+
+
+LOCAL = {"jaccard": jaccard, "cosine": cosine}
+#: Vectors of a block when all pairs are compared; tuples of a tree whose subsets are counted.
+BLOCK, SUBSETS = 2048, 10
+
+
+class _Rounds:
+    """Where `_spend` picks from: a table of trees. A pick is one filter, one distance and a top-1."""
+
+    def __init__(self, trees: DataFrame, distance: str, diversity: bool):
+        self.now, self.name, self.distance, self.diversity = trees.withColumn("near", F.lit(1.0)), distance, goodness.distance(distance), diversity
+        self.n_taken, self.content = 0, {}
+        found = trees.select("level", F.explode("keywords").alias("w")).distinct().collect()  # names of choices
+        self.by_level: dict[int, set[str]] = {}
+        for r in found:
+            self.by_level.setdefault(r.level, set()).add(r.w)
+
+    def words(self, level: int) -> set[str]:
+        return self.by_level.get(level, set())
+
+    def _ready(self, level: int, open_: set[str] | None) -> DataFrame:
+        some = self.now.where(F.col("level") == level)
+        if open_ is None:
+            return some
+        return some.where(F.arrays_overlap("keywords", F.array(*(F.lit(w) for w in sorted(open_)))) if open_ else F.lit(False))
+
+    def best(self, level: int, open_: set[str] | None) -> tuple[str, set[str]] | None:
+        if open_ is not None and not open_:
+            return None
+        far = [F.desc(F.round("near", 12))] if self.diversity else []
+        found = self._ready(level, open_).orderBy(*far, "size", "answer_id").limit(1).collect()
+        return self._found(found[0]) if found else None
 
-    spark = pool.sparkSession
-    first = pool.orderBy("size", "answer_id").select("answer_id", "size", "tids").limit(1).collect()
+    def _found(self, row) -> tuple[str, set[str]]:
+        self.content[row.answer_id] = row.content
+        return row.answer_id, set(row.keywords)
+
+    def pair(self, level: int, open_: set[str] | None) -> list[tuple[str, set[str]]]:
+        some = self._ready(level, open_).select("answer_id", "size", "keywords", "content")
+        return [self._found(r) for r in farthest_pair(some, self.name)]
+
+    def take(self, a: str) -> None:
+        from prefsearch.sources.tables import materialize
+
+        self.now = self.now.where(F.col("answer_id") != a)
+        if self.diversity:
+            near = self.distance(F.col("content"), F.array(*(F.lit(x) for x in self.content.pop(a))))
+            self.now = self.now.withColumn("near", F.least("near", near) if self.n_taken else near)
+        self.n_taken += 1
+        if self.n_taken % 8 == 0:
+            self.now = materialize(self.now, "pool")
+
+
+def dispersal_by_rounds(trees: DataFrame, level_quotas: list[int], distance: str = "jaccard", diversity: bool = True, coverage: bool = True) -> list[tuple[str, int, str | None]]:
+    """greedy_dispersal over all trees of one query (rows of trees_of, read once a pick: keep them in
+    a table). A pick changes only distances of trees to it, so every round is a filter and a top-1."""
+    return _spend(_Rounds(trees, distance, diversity), level_quotas, diversity, coverage)
+
+
+def farthest_pair(trees: DataFrame, distance: str = "jaccard") -> list:
+    """The two rows of largest distance, the first such pair by size and id; none if fewer than two.
+    trees: answer_id, size, content, and what else is to come along."""
+    first = trees.orderBy("size", "answer_id").limit(1).collect()
     if not first:
-        return spark.createDataFrame([], "rank int, answer_id string")
-    # the start: the smallest tree and the first one farthest from it
-    picks = [first[0].answer_id]
-    now = materialize(pool.select("answer_id", "size", "tids", F.lit(1.0).alias("near")), "pool")
-    last = first[0]
-    for _ in range(k - 1):
-        near = tree_distance(F.col("tids"), F.array(*(F.lit(t) for t in last.tids)))
-        now = now.withColumn("near", F.least("near", near)).where(F.col("answer_id") != last.answer_id)
-        if len(picks) % 8 == 0:
-            now = materialize(now, "pool")
-        found = now.orderBy(F.desc(F.round("near", 12)), "size", "answer_id").limit(1).collect()
-        if not found:
-            break
-        last = found[0]
-        picks.append(last.answer_id)
-    return spark.createDataFrame([(n, a) for n, a in enumerate(picks, 1)], "rank int, answer_id string")
+        return []
+    a = first[0]
+    if distance == "jaccard":
+        apart = lambda x: goodness.distance(distance)(F.col("content"), F.array(*(F.lit(t) for t in x.content)))
+        b = _first_at(trees, a, apart(a), 1.0)
+        if b:
+            return [a, *b]  # nothing is farther than 1, no pair comes before
+        reach = _largest_jaccard(trees) if trees.agg(F.max(F.size("content"))).first()[0] <= SUBSETS else None
+        if reach is not None:
+            found = reach.orderBy(F.desc(F.round("_far", 12)), "size", "answer_id").limit(1).collect()
+            if not found or found[0]["_far"] is None:
+                return []
+            a = trees.where(F.col("answer_id") == found[0].answer_id).limit(1).collect()[0]
+            return [a, *_first_at(trees, a, apart(a), found[0]["_far"])]
+    best = _block_pairs(trees, distance).orderBy(F.desc(F.round("d", 12)), "size_a", "a", "size_b", "b").limit(1).collect()
+    if not best:
+        return []
+    both = {r.answer_id: r for r in trees.where(F.col("answer_id").isin(best[0].a, best[0].b)).collect()}
+    return [both[best[0].a], both[best[0].b]]
+
+
+def _first_at(trees: DataFrame, a, far, at_least: float) -> list:
+    return trees.where((F.col("answer_id") != a.answer_id) & (far >= at_least - 1e-12)).orderBy("size", "answer_id").limit(1).collect()
+
+
+def _largest_jaccard(trees: DataFrame) -> DataFrame:
+    """answer_id, size, _far: each tree's largest distance to another one, without forming pairs. How
+    many trees of n tuples share exactly o with a tree follows by inclusion and exclusion from how
+    many hold each subset of its tuples."""
+    totals = dict(trees.groupBy(F.size("content").alias("n")).count().collect())
+    sizes, top = sorted(totals), max(totals)
+    bits = F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size("content")) - 1)
+    subset = F.transform(bits, lambda m: F.filter("_c", lambda t, i: F.call_function("getbit", m, i) == 1))
+    held = trees.select("answer_id", "size", F.array_sort("content").alias("_c"), F.size("content").alias("n"), "content").select("answer_id", "size", "n", F.explode(subset).alias("sub"))
+    counts = held.groupBy("sub").agg(*(F.sum((F.col("n") == z).cast("long")).alias(f"c{z}") for z in sizes))
+    j = F.size("sub")
+    share = []
+    for z in sizes:
+        for o in range(top + 1):
+            factor = F.lit(0)
+            for k in range(max(o, 1), top + 1):
+                factor = F.when(j == k, (-1) ** (k - o) * math.comb(k, o)).otherwise(factor)
+            share.append(F.sum(factor * F.col(f"c{z}")).alias(f"s{z}_{o}"))
+    per = held.join(counts, "sub").groupBy("answer_id", "size", "n").agg(*share)
+    far = []
+    for z in sizes:
+        for o in range(z + 1):
+            n = F.col(f"s{z}_{o}") + (totals[z] if o == 0 else 0) - ((F.col("n") == z) & (F.col("n") == o)).cast("long")
+            far.append(F.when(n > 0, 1.0 - F.lit(float(o)) / (F.col("n") + z - o)))
+    return per.select("answer_id", "size", F.array_max(F.array(*far)).alias("_far"))
+
+
+def _block_pairs(trees: DataFrame, distance: str) -> DataFrame:
+    """a, b, d and sizes: the farthest pair of each two blocks of rows. All pairs are compared, in
+    blocks that a task can hold; only one row a pair of blocks comes out."""
+    n = trees.count()
+    blocks = max(1, -(-n // BLOCK))
+    dealt = trees.select(F.pmod(F.xxhash64("answer_id"), F.lit(blocks)).cast("int").alias("x"), F.struct("size", "answer_id", "content").alias("row"))
+    pairs = trees.sparkSession.range(blocks).select(F.col("id").cast("int").alias("x")).select("x", F.explode(F.sequence(F.col("x"), F.lit(blocks - 1))).alias("y"))
+    both = pairs.select("x", "y", F.explode(F.array_distinct(F.array("x", "y"))).alias("at")).join(dealt.withColumnRenamed("x", "at"), "at").select("x", "y", "at", "row.*")
+
+    def one(rows: pd.DataFrame) -> pd.DataFrame:
+        x, y = int(rows["x"].iloc[0]), int(rows["y"].iloc[0])
+        rows = rows.sort_values(["size", "answer_id"], ignore_index=True)
+        left, right = rows[rows["at"] == x], rows[rows["at"] == y]
+        if distance == "cosine":
+            a, b = (np.vstack([np.asarray(v, dtype=float) for v in part["content"]]) if len(part) else np.zeros((0, 1)) for part in (left, right))
+            far = 1.0 - (a / np.linalg.norm(a, axis=1, keepdims=True)) @ (b / np.linalg.norm(b, axis=1, keepdims=True)).T if len(a) and len(b) else np.zeros((len(a), len(b)))
+        else:
+            contents = [[frozenset(c) for c in part["content"]] if distance == "jaccard" else list(part["content"]) for part in (left, right)]
+            far = np.array([[LOCAL[distance](p, q) for q in contents[1]] for p in contents[0]]).reshape(len(left), len(right))
+        far = np.round(far, 12)
+        if x == y:
+            far[np.tril_indices(len(left))] = -np.inf
+        if not far.size or far.max() == -np.inf:
+            return pd.DataFrame({"a": [], "size_a": [], "b": [], "size_b": [], "d": []}, dtype=object)
+        # of equal distances the pair that comes first, its smaller tree first
+        found = [sorted(((int(left["size"].iloc[i]), left["answer_id"].iloc[i]), (int(right["size"].iloc[k]), right["answer_id"].iloc[k]))) for i, k in np.argwhere(far == far.max())]
+        (size_a, a_id), (size_b, b_id) = min(found)
+        return pd.DataFrame({"a": [a_id], "size_a": [size_a], "b": [b_id], "size_b": [size_b], "d": [float(far.max())]})
+
+    return both.groupBy("x", "y").applyInPandas(one, "a string, size_a long, b string, size_b long, d double")
+
+
+def greedy_distributed(pool: DataFrame, k: int, distance: str = "jaccard", of: str = "tids") -> DataFrame:
+    """k diverse rows of a single pool of any size, one round per pick after the farthest pair. pool:
+    answer_id, size, tids (or the column `of`)."""
+    from prefsearch.sources.tables import materialize
+
+    rows = pool.select(F.lit("q").alias("query_id"), F.lit(1).alias("level"), F.lit(None).cast("string").alias("keyword"), "answer_id", "size", of)
+    picked = dispersal_by_rounds(materialize(trees_of(rows, of), "pool"), [k, 0], distance, coverage=False)
+    return pool.sparkSession.createDataFrame([(n, a) for n, (a, _, _) in enumerate(picked, 1)], "rank int, answer_id string")

@@ -110,7 +110,7 @@ class Personal:
         rest = dominance.leftovers(explained, self.answers()).select(F.lit(query_id).alias("query_id"), F.lit(last).alias("level"), F.lit(None).cast("string").alias("keyword"), "answer_id", "size", "tids", "masks")
         return own.select(cols).unionByName(rest.select(cols))
 
-    def top_k(self, k: int, spread: int, criteria: frozenset[str] = ALL, cap: int = topk.CAP, kind: str = "linear") -> DataFrame:
+    def top_k(self, k: int, spread: int, criteria: frozenset[str] = ALL, cap: int | None = topk.CAP, kind: str = "linear") -> DataFrame:
         last = max(self.level.values(), default=0)
         shares = topk.quotas(k, spread, last, kind)
         if "dominance" not in criteria:

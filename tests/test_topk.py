@@ -3,7 +3,7 @@ import random
 
 import pytest
 
-from prefsearch.operators.topk import Pool, diverse_k, exact, greedy_dispersal, greedy_distributed, jaccard, keyword_quotas, mean_distance, quotas, top_k
+from prefsearch.operators.topk import Pool, diverse_k, exact, farthest_pair, greedy_dispersal, greedy_distributed, jaccard, keyword_quotas, mean_distance, quotas, top_k
 
 
 def make_pool(seed, m=14, levels=3, words=2):
@@ -88,3 +88,32 @@ def test_tables(spark):
     spread = greedy_distributed(one, 5).collect()
     assert len({r.answer_id for r in spread}) == 5
     assert greedy_distributed(one.limit(0), 5).count() == 0
+
+
+POOL = "query_id string, level int, keyword string, answer_id string, size int, tids array<string>"
+
+
+@pytest.mark.parametrize("seed", (0, 1))
+def test_pools_over_the_cap_are_chosen_from_whole(spark, seed):
+    """With a cap of 2 the picks are those of the whole pool, in all settings."""
+    rows = [("q", *r) for r in make_pool(seed, m=40)]
+    df = spark.createDataFrame(rows, POOL)
+    whole = Pool(r[1:] for r in rows)
+    for share, how in (([4, 2, 1, 0], {}), ([3, 2, 0, 1], {"coverage": False}), ([4, 2, 1, 0], {"diversity": False})):
+        got = top_k(df, share, cap=2, **how).orderBy("rank").collect()
+        assert [(r.answer_id, r.level, r.keyword) for r in got] == greedy_dispersal(whole, share, **how)
+
+
+def test_a_far_tree_beyond_500_is_picked(spark):
+    near = [("q", 1, "a", f"t{k:04d}", 2, ["hub", f"x{k}"]) for k in range(600)]
+    got = top_k(spark.createDataFrame([*near, ("q", 1, "a", "z", 2, ["y", "z"])], POOL), [2, 0]).collect()
+    assert sorted(r.answer_id for r in got) == ["t0000", "z"]
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_farthest_pair_where_all_share_a_tuple(spark, seed):
+    rnd = random.Random(seed)
+    rows = [(f"t{k:02d}", n := rnd.randrange(2, 5), ["hub", *(f"x{x}" for x in rnd.sample(range(5), n - 1))]) for k in range(12)]
+    want = Pool((1, None, *r) for r in rows)
+    got = farthest_pair(spark.createDataFrame(rows, "answer_id string, size int, content array<string>"))
+    assert tuple(r.answer_id for r in got) == want.farthest(list(want.level))
