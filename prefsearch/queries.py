@@ -339,6 +339,13 @@ def diverse_vectors(spark, sf_dir):
     return a.join(b, F.col("a") < F.col("b")).select("a", "b", F.round(cosine_distance(F.col("x"), F.col("y")), 6).alias("distance"))
 
 
+@query()
+def diverse_k_vectors(spark, sf_dir):
+    """Ten diverse vectors of all embeddings by cosine distance, from the farthest pair on."""
+    v = table(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("string").alias("answer_id"), F.lit(1).alias("size"), "embedding")
+    return topk.greedy_distributed(v, 10, "cosine", "embedding").select("rank", F.col("answer_id").cast("long").alias("vec_id"))
+
+
 # -- relevance -----------------------------------------------------------------------------------
 _DEGREES = "g AS (" + " UNION ALL ".join([f"SELECT '{c}:' || ({oracles.TEXTS[c][0]}) AS tid, 1 AS n FROM {c} WHERE {k} IS NOT NULL" for c, k, _, _ in _FKS] + [f"SELECT '{p}:' || {k}, count(*) FROM {c} WHERE {k} IS NOT NULL GROUP BY {k}" for c, k, p, _ in _FKS]) + "), deg AS (SELECT tid, sum(n) AS degree FROM g GROUP BY tid)"
 _SUP = oracles.workload(["red", "supplier#000000003"], ["red"], [["supplier#000000003"]], ["pls"])

@@ -2,8 +2,9 @@ import itertools
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
-from prefsearch.operators.topk import Pool, diverse_k, exact, farthest_pair, greedy_dispersal, greedy_distributed, jaccard, keyword_quotas, mean_distance, quotas, top_k
+from prefsearch.operators.topk import Pool, cosine, diverse_k, exact, farthest_pair, greedy_dispersal, greedy_distributed, jaccard, keyword_quotas, mean_distance, quotas, top_k
 
 
 def make_pool(seed, m=14, levels=3, words=2):
@@ -117,3 +118,24 @@ def test_farthest_pair_where_all_share_a_tuple(spark, seed):
     want = Pool((1, None, *r) for r in rows)
     got = farthest_pair(spark.createDataFrame(rows, "answer_id string, size int, content array<string>"))
     assert tuple(r.answer_id for r in got) == want.farthest(list(want.level))
+
+
+def test_diverse_vectors_by_cosine_equal_brute_force(spark, monkeypatch):
+    rnd = random.Random(4)
+    rows = [(f"v{k:02d}", 1, [rnd.gauss(0, 1) for _ in range(6)]) for k in range(60)]
+    want = [a for a, _, _ in greedy_dispersal(Pool(((1, None, *r) for r in rows), cosine), [7, 0], incremental=False, coverage=False)]
+    df = spark.createDataFrame(rows, "answer_id string, size int, embedding array<double>")
+    for block in (2048, 16):
+        monkeypatch.setattr("prefsearch.operators.topk.BLOCK", block)
+        got = greedy_distributed(df, 7, "cosine", "embedding").orderBy("rank").collect()
+        assert [r.answer_id for r in got] == want
+    one_task = diverse_k(df.withColumn("query_id", F.lit("q")), 7, 100, "cosine", "embedding").orderBy("rank").collect()
+    assert [r.answer_id for r in one_task] == want
+
+
+def test_registered_diverse_vectors_read_all_embeddings(spark, tmp_path):
+    from prefsearch.queries import QUERIES
+
+    vectors = [(k, [1.0, k / 1e4]) for k in range(90)] + [(90, [-1.0, 0.1]), (91, [0.0, 1.0])]
+    spark.createDataFrame(vectors, "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    assert {90, 91} < {r.vec_id for r in QUERIES["diverse_k_vectors"](spark, str(tmp_path)).collect()}
