@@ -346,31 +346,47 @@ def _first_at(trees: DataFrame, a, far, at_least: float) -> list:
     return trees.where((F.col("answer_id") != a.answer_id) & (far >= at_least - 1e-12)).orderBy("size", "answer_id").limit(1).collect()
 
 
-def _largest_jaccard(trees: DataFrame) -> DataFrame:
-    """answer_id, size, _far: each tree's largest distance to another one, without forming pairs. How
-    many trees of n tuples share exactly o with a tree follows by inclusion and exclusion from how
-    many hold each subset of its tuples."""
+def shared_tuples(trees: DataFrame) -> tuple[DataFrame, list[tuple[int, int]]]:
+    """answer_id, size, n, and s{z}_{o}: how many other trees of z tuples share exactly o with a tree
+    of n; and the (z, o) there are. No pairs are formed: the counts follow by inclusion and exclusion
+    from how many trees hold each subset of a tree's tuples."""
     totals = dict(trees.groupBy(F.size("content").alias("n")).count().collect())
-    sizes, top = sorted(totals), max(totals)
+    sizes, top = sorted(totals), max(totals, default=0)
     bits = F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size("content")) - 1)
     subset = F.transform(bits, lambda m: F.filter("_c", lambda t, i: F.call_function("getbit", m, i) == 1))
     held = trees.select("answer_id", "size", F.array_sort("content").alias("_c"), F.size("content").alias("n"), "content").select("answer_id", "size", "n", F.explode(subset).alias("sub"))
     counts = held.groupBy("sub").agg(*(F.sum((F.col("n") == z).cast("long")).alias(f"c{z}") for z in sizes))
     j = F.size("sub")
+    kinds = [(z, o) for z in sizes for o in range(z + 1)]
     share = []
-    for z in sizes:
-        for o in range(top + 1):
-            factor = F.lit(0)
-            for k in range(max(o, 1), top + 1):
-                factor = F.when(j == k, (-1) ** (k - o) * math.comb(k, o)).otherwise(factor)
-            share.append(F.sum(factor * F.col(f"c{z}")).alias(f"s{z}_{o}"))
-    per = held.join(counts, "sub").groupBy("answer_id", "size", "n").agg(*share)
-    far = []
-    for z in sizes:
-        for o in range(z + 1):
-            n = F.col(f"s{z}_{o}") + (totals[z] if o == 0 else 0) - ((F.col("n") == z) & (F.col("n") == o)).cast("long")
-            far.append(F.when(n > 0, 1.0 - F.lit(float(o)) / (F.col("n") + z - o)))
-    return per.select("answer_id", "size", F.array_max(F.array(*far)).alias("_far"))
+    for z, o in kinds:
+        factor = F.lit(0)
+        for k in range(max(o, 1), top + 1):
+            factor = F.when(j == k, (-1) ** (k - o) * math.comb(k, o)).otherwise(factor)
+        share.append(F.sum(factor * F.col(f"c{z}")).alias(f"_{z}_{o}"))
+    per = held.join(counts, "sub").groupBy("answer_id", "size", "n").agg(*share) if sizes else held.select("answer_id", "size", "n")
+    itself = lambda z, o: ((F.col("n") == z) & (F.col("n") == o)).cast("long")
+    return per.select("answer_id", "size", "n", *((F.col(f"_{z}_{o}") + (totals[z] if o == 0 else 0) - itself(z, o)).alias(f"s{z}_{o}") for z, o in kinds)), kinds
+
+
+def _apart(z: int, o: int):
+    return 1.0 - F.lit(float(o)) / (F.col("n") + z - o)
+
+
+def _largest_jaccard(trees: DataFrame) -> DataFrame:
+    """answer_id, size, _far: each tree's largest distance to another one."""
+    per, kinds = shared_tuples(trees)
+    return per.select("answer_id", "size", F.array_max(F.array(*(F.when(F.col(f"s{z}_{o}") > 0, _apart(z, o)) for z, o in kinds))).alias("_far"))
+
+
+def whole_diversity(trees: DataFrame) -> DataFrame:
+    """One row: the mean distance over all pairs of any number of trees (null if fewer than two).
+    trees: answer_id, size, tids."""
+    per, kinds = shared_tuples(trees.select("answer_id", "size", F.col("tids").alias("content")))
+    zero = F.lit(0.0)
+    total = F.sum(sum((F.when(F.col(f"s{z}_{o}") > 0, F.col(f"s{z}_{o}") * _apart(z, o)).otherwise(zero) for z, o in kinds), zero))
+    n = F.count(F.lit(1)).cast("double")
+    return per.agg(F.when(n > 1, total / F.nullif(n * (n - 1), F.lit(0.0))).alias("diversity"))
 
 
 def _block_pairs(trees: DataFrame, distance: str) -> DataFrame:

@@ -13,8 +13,8 @@ from prefsearch.functions.masks import cosine_distance, tree_distance
 from prefsearch.functions.text import token_list
 from prefsearch.operators import dominance, goodness, preferences, profilegen, relational, topk
 from prefsearch.operators.groups import Keywords, build_postings, group_counts, match_groups, with_mask
-from prefsearch.plans.search import Personal
-from prefsearch.sources.tables import table
+from prefsearch.plans.search import Personal, measures
+from prefsearch.sources.tables import materialize, table
 from prefsearch.streaming import profiles as streams
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -298,6 +298,42 @@ def set_diversity(spark, sf_dir):
     return goodness.set_diversity(some).select(F.round("diversity", 6).alias("diversity"))
 
 
+_ALL_TREES = f"{_RUN}, f AS (SELECT DISTINCT answer_id, size, mask, string_split(answer_id, '|') AS tids FROM t)"
+
+
+@query(f"{_ALL_TREES} SELECT round((" + " + ".join(f"max(CASE WHEN (mask & {1 << RUN_WORDS.index(w)}) <> 0 THEN 1 ELSE 0 END)" for w in RUN_LEVELS) + ") / 6.0, 6) AS coverage FROM f")
+def coverage_explained(spark, sf_dir):
+    """Coverage over all explained trees."""
+    me = personal(spark, sf_dir, ["building"], "running", 3)
+    return goodness.coverage(me.explained_answers(), list(me.choices.values())).select(F.round("coverage", 6).alias("coverage"))
+
+
+@query(f"{_ALL_TREES} SELECT round(avg({_DIST}), 6) AS diversity FROM f x JOIN f y ON x.answer_id < y.answer_id")
+def diversity_explained(spark, sf_dir):
+    """Mean distance over all pairs of explained trees, from counts of shared tuples."""
+    rows = personal(spark, sf_dir, ["building"], "running", 3).explained_answers()
+    return topk.whole_diversity(materialize(rows.select("answer_id", "size", "tids"), "pool")).select(F.round("diversity", 6).alias("diversity"))
+
+
+def _picked(spark, sf_dir) -> tuple[Personal, DataFrame]:
+    me = personal(spark, sf_dir, ["building"], "running", 3)
+    return me, me.show(me.top_k(10, 2))
+
+
+@query()
+def tree_distances_topk(spark, sf_dir):
+    """Distances within the ten answers of the running example."""
+    _, some = _picked(spark, sf_dir)
+    a, b = some.select(F.col("answer_id").alias("a"), F.col("tids").alias("x")), some.select(F.col("answer_id").alias("b"), F.col("tids").alias("y"))
+    return a.join(b, F.col("a") < F.col("b")).select("a", "b", F.round(tree_distance(F.col("x"), F.col("y")), 6).alias("distance"))
+
+
+@query()
+def measures_topk(spark, sf_dir):
+    """Coverage, diversity, dominance and relevance of the ten answers of the running example."""
+    return measures(*_picked(spark, sf_dir))
+
+
 @query("WITH w AS (SELECT l.spread, v.level, greatest(0, l.spread - v.level + 1) AS weight FROM range(1, 7) l(spread), range(1, 7) v(level)), s AS (SELECT *, 10.0 * weight / sum(weight) OVER (PARTITION BY spread) AS share FROM w), f AS (SELECT *, floor(share + 1e-9) AS low FROM s), r AS (SELECT *, row_number() OVER (PARTITION BY spread ORDER BY round(share - low, 9) DESC, level) AS n, 10 - sum(low) OVER (PARTITION BY spread) AS missing FROM f) SELECT spread, level, CAST(low + CASE WHEN n <= missing THEN 1 ELSE 0 END AS BIGINT) AS quota FROM r")
 def quotas_linear(spark, sf_dir):
     rows = [(s, n, q) for s in range(1, 7) for n, q in enumerate(topk.quotas(10, s, 5), 1)]

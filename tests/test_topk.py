@@ -4,7 +4,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from prefsearch.operators.topk import Pool, cosine, diverse_k, exact, farthest_pair, greedy_dispersal, greedy_distributed, jaccard, keyword_quotas, mean_distance, quotas, top_k
+from prefsearch.operators.topk import Pool, cosine, diverse_k, exact, farthest_pair, greedy_dispersal, greedy_distributed, jaccard, keyword_quotas, mean_distance, quotas, top_k, whole_diversity
 
 
 def make_pool(seed, m=14, levels=3, words=2):
@@ -139,3 +139,24 @@ def test_registered_diverse_vectors_read_all_embeddings(spark, tmp_path):
     vectors = [(k, [1.0, k / 1e4]) for k in range(90)] + [(90, [-1.0, 0.1]), (91, [0.0, 1.0])]
     spark.createDataFrame(vectors, "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
     assert {90, 91} < {r.vec_id for r in QUERIES["diverse_k_vectors"](spark, str(tmp_path)).collect()}
+
+
+@pytest.mark.parametrize("m", (1, 2, 80))
+def test_diversity_of_all_trees_without_pairs(spark, m):
+    pool = Pool(make_pool(5, m))
+    df = spark.createDataFrame([(a, pool.size[a], sorted(c)) for a, c in pool.content.items()], "answer_id string, size int, tids array<string>")
+    got, want = whole_diversity(df).first().diversity, mean_distance(pool, list(pool.level))
+    assert got is want is None or got == pytest.approx(want)
+
+
+def test_measures_of_the_real_picks_and_of_all_trees(spark):
+    """The first 30 trees by id hold half of the choices at this size; all trees hold every one."""
+    from prefsearch.queries import QUERIES
+
+    sf = "/root/testdata/sf0.01"
+    picks = [r.answer_id for r in QUERIES["topk_running"](spark, sf).collect()]
+    seen = {x for r in QUERIES["tree_distances_topk"](spark, sf).collect() for x in (r.a, r.b)}
+    assert seen == set(picks)
+    apart = [jaccard(frozenset(a.split("|")), frozenset(b.split("|"))) for a, b in itertools.combinations(picks, 2)]
+    assert QUERIES["measures_topk"](spark, sf).first().diversity == pytest.approx(sum(apart) / len(apart))
+    assert QUERIES["coverage_explained"](spark, sf).first().coverage > QUERIES["coverage_set"](spark, sf).first().coverage
