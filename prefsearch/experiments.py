@@ -51,6 +51,20 @@ def growth_table(spark: SparkSession, sf_dir: str, xs=(10, 8, 6), sizes=(3, 4, 5
     return spark.createDataFrame(out, "x double, s int, method string, ms double, joins double, joins_raw double")
 
 
+def growth_sweep(spark: SparkSession, sf_dir: str, cells: list[tuple[int, int]], sizes=(3, 4, 5), x: float = 10, seeds: int = 3) -> DataFrame:
+    """q, w, s, method, ms, joins, joins_raw: growth_table for pairs of numbers of query keywords and
+    choices."""
+    out = None
+    for q, w in cells:
+        part = growth_table(spark, sf_dir, (x,), sizes, q, w, seeds).select(F.lit(q).alias("q"), F.lit(w).alias("w"), "s", "method", "ms", "joins", "joins_raw")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+#: Pairs of m and k of the published table.
+TABLE2 = ((10, 4), (10, 8), (20, 4), (20, 8), (20, 12), (20, 16), (30, 4), (30, 8), (30, 12), (30, 16), (30, 20))
+
+
 def _pool(spark: SparkSession, sf_dir: str, m: int) -> topk.Pool:
     """m explained trees of the running example, drawn by hash among those that share nations or
     regions with others."""
@@ -60,7 +74,7 @@ def _pool(spark: SparkSession, sf_dir: str, m: int) -> topk.Pool:
     return topk.Pool((1, None, r.answer_id, r["size"], r.tids) for r in rows)
 
 
-def dispersal_table(spark: SparkSession, sf_dir: str, grid=((10, 4), (10, 8), (20, 4), (20, 16), (30, 4)), most: int = 200_000) -> DataFrame:
+def dispersal_table(spark: SparkSession, sf_dir: str, grid=TABLE2, most: int = 200_000) -> DataFrame:
     """m, k, greedy and exact diversity and ms; exact only where few sets are to be tried."""
     whole = _pool(spark, sf_dir, max(m for m, _ in grid))
     out = []
@@ -123,26 +137,39 @@ def diversity_table(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
     return out
 
 
-def pruning_table(spark: SparkSession, sf_dir: str, sizes=(2, 3)) -> DataFrame:
-    """Trees of the query and explained trees for profiles of small and large selectivity, the
-    signed share pruned, and what growth takes beyond the query's own."""
+PRUNING = {
+    "small": ["nation_3", "nation_7", "supplier#000000003", "nation_11", "nation_15", "supplier#000000005", "nation_1", "nation_2", "supplier#000000007", "nation_4", "nation_5", "supplier#000000009"],
+    "large": ["urgent", "1996", "standard", "high", "1997", "low", "1995", "1994", "promo", "economy", "1993", "1992"],
+}
+
+
+def pruning_table(spark: SparkSession, sf_dir: str, sizes=(2, 3, 4), widths=(3, 6, 8, 10, 12)) -> DataFrame:
+    """Trees of the query and explained trees for profiles of small and large selectivity with w
+    choices, the signed share pruned, and what growth takes beyond the query's own. A profile's trees
+    are evaluated once, for its largest w and s; those of fewer choices and tuples are among them."""
     q = frozenset(["medium", "building"])
-    profiles = {
-        "small": [(tuple(q), "nation_3", "supplier#000000003"), (tuple(q), "nation_7", "supplier#000000003")],
-        "large": [(tuple(q), "urgent", "standard"), (tuple(q), "1996", "standard")],
-    }
     out = []
-    for s, (name, pairs) in itertools.product(sizes, profiles.items()):
-        me = Personal(spark, sf_dir, trade(), q, Profile.from_list(pairs), s)
-        plain, mine = me.answers().count(), me.explained_answers().count()
-        began = time.perf_counter()
-        grow(me.catalog.graph, me.search.groups, me.q, s)
-        middle = time.perf_counter()
-        grow_inherited(me.catalog.graph, me.search.groups, me.q, list(me.choices.values()), s)
-        own, both = middle - began, time.perf_counter() - middle
-        share = goodness.profile_selectivity(me.search.counts, list(me.choices.values()))
-        out.append((name, s, share, plain, mine, 1 - mine / plain if plain else None, both / own - 1 if own else None))
-    return spark.createDataFrame(out, "profile string, s int, selectivity double, plain long, explained long, pruned double, overhead double")
+    plain: dict[int, int] = {}
+    for name, words in PRUNING.items():
+        words = words[: max(widths)]
+        me = Personal(spark, sf_dir, trade(), q, Profile.from_list([(tuple(q), w, words[2]) for w in words if w != words[2]]), max(sizes))
+        place = F.create_map(*(x for n, w in enumerate(words, 1) for x in (F.lit(w), F.lit(n))))
+        needs = {w: me.q | me.choices[w] for w in words}
+        trees = me.search.fused(needs, max(sizes)).groupBy("answer_id").agg(F.min("size").alias("size"), F.min(place[F.col("keyword")]).alias("w"))
+        counts = trees.groupBy("size", "w").count().collect()  # a row for each size and choice
+        plain = plain or {r["size"]: r["count"] for r in me.answers().groupBy("size").count().collect()}
+        for s, w in itertools.product(sizes, widths):
+            choices = [me.choices[c] for c in words[:w]]
+            keep = me.q | sum(choices)
+            groups = {r: frozenset(m & keep for m in masks) for r, masks in me.search.groups.items()}
+            began = time.perf_counter()
+            grow(me.catalog.graph, groups, me.q, s)
+            middle = time.perf_counter()
+            grow_inherited(me.catalog.graph, groups, me.q, choices, s)
+            own, both = middle - began, time.perf_counter() - middle
+            all_, mine = sum(n for z, n in plain.items() if z <= s), sum(r["count"] for r in counts if r["size"] <= s and r.w <= w)
+            out.append((name, w, s, goodness.profile_selectivity(me.search.counts, choices), all_, mine, 1 - mine / all_ if all_ else None, both / own - 1 if own else None))
+    return spark.createDataFrame(out, "profile string, w int, s int, selectivity double, plain long, explained long, pruned double, overhead double")
 
 
 def judges_table(spark: SparkSession, sf_dir: str, users: int = 10, k: int = 10, seed: int = 5) -> DataFrame:

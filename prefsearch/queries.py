@@ -575,6 +575,18 @@ def growth_joins(spark, sf_dir):
     return experiments.growth_table(spark, sf_dir)
 
 
+@query()
+def growth_by_query(spark, sf_dir):
+    """Growth for one to five query keywords and ten choices."""
+    return experiments.growth_sweep(spark, sf_dir, [(q, 10) for q in range(1, 6)])
+
+
+@query()
+def growth_by_profile(spark, sf_dir):
+    """Growth for three query keywords and 6 to 14 choices."""
+    return experiments.growth_sweep(spark, sf_dir, [(3, w) for w in range(6, 15, 2)])
+
+
 @query()
 def greedy_against_exact(spark, sf_dir):
     return experiments.dispersal_table(spark, sf_dir)
@@ -585,6 +597,12 @@ def dominance_by_spread(spark, sf_dir):
     return experiments.spread_table(spark, sf_dir)
 
 
+@query()
+def dominance_by_spread_s4(spark, sf_dir):
+    """The same with trees of up to four tuples."""
+    return experiments.spread_table(spark, sf_dir, 4)
+
+
 @query()
 def coverage_with_heuristic(spark, sf_dir):
     return experiments.coverage_table(spark, sf_dir)

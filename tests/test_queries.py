@@ -54,3 +54,19 @@ def test_growth_reproduces_the_published_trends(spark):
 def test_contract(spark):
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
     assert __spark_entry__.entry(spark).count() > 0
+
+
+def test_experiments_hold_the_whole_grids(spark):
+    from prefsearch.catalog import trade
+    from prefsearch.experiments import PRUNING, pruning_table
+    from prefsearch.operators.preferences import Profile
+    from prefsearch.plans.search import Personal
+
+    cells = {(r.m, r.k): r for r in QUERIES["greedy_against_exact"](spark, "/root/testdata/sf0.01").collect()}
+    assert set(cells) == {(10, 4), (10, 8), (20, 4), (20, 8), (20, 12), (20, 16), *((30, k) for k in (4, 8, 12, 16, 20))}
+    assert cells[30, 16].exact is None and cells[30, 16].greedy > 0
+    rows = {(r.profile, r.w, r.s): r for r in pruning_table(spark, SF).collect()}
+    assert {(p, w, s) for p in ("small", "large") for w in (6, 8, 10, 12) for s in (3, 4)} <= set(rows)
+    q, words = ("medium", "building"), PRUNING["large"][:6]
+    alone = Personal(spark, SF, trade(), frozenset(q), Profile.from_list([(q, w, words[2]) for w in words if w != words[2]]), 4)
+    assert (rows["large", 6, 4].plain, rows["large", 6, 4].explained) == (alone.answers().count(), alone.explained_answers().count())
