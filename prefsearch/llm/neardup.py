@@ -7,14 +7,15 @@ all pairs of one:
 
 1. The buckets of the FIRST bands link their members to the smallest one (a star).
 2. Over all bands, each bucket links its components, by one member each, to the first of these.
-3. Buckets all of whose members are now connected are finished, however large. In those that are
-   not, members outside the main component are compared with the members of other components, a
-   pair in the first bucket that both are in. A link at the threshold agrees in ten of 32 bands on
-   average: open buckets of more than SMALL members are first split by which other such buckets a
-   member is in.
+3. Buckets all of whose members are now connected are finished, however large. The members of the
+   others are compared by their rarest shingles: linked sets share one of the first few when all
+   sets are sorted by the same order, rare ones (by a count of hashed cells) first. Sets are keyed by
+   these and by the size classes of their partners, and a pair is a candidate if the places of the
+   shared shingle leave room for the threshold. So a passage that many documents share is a key only
+   of sets that hold little else, and these are connected by the stars.
 
-Candidates whose sizes or minima rule out the threshold are left out (in step 3 by longer
-signatures, which only members of open buckets get), the others are confirmed on their full sets.
+Candidates of steps 1 and 2 whose sizes or minima rule out the threshold are left out, the others
+are confirmed on their full sets.
 
 Components come from alternating large-star and small-star steps. A pair of similarity 0.75 shares
 no band with probability 5e-6, and only one with 8e-5; confirmed links are never wrong.
@@ -43,11 +44,8 @@ FIRST = 4
 PERCENT = 75
 #: Most minima (compared by two bits each) in which linked sets differ: 24 expected, six sigma more.
 DIFFER = 52
-#: Minima, and most differing ones by four bits each, of the longer signatures that members of open
-#: buckets get: 120 expected at the threshold, and 4.5 sigma more.
-DEEP, DEEP_DIFFER = 512, 163
-#: Open buckets up to this size compare members of different components directly.
-SMALL = 4000
+#: Growth of the size classes, and cells in which shingles of open buckets are counted.
+CLASS, CELLS = 1.02, 1 << 16
 CACHE_WORDS = 200_000
 
 
@@ -144,25 +142,71 @@ def sketches(docs: DataFrame) -> DataFrame:
     return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(releasing(work), schema)
 
 
-def deep_signatures(texts: DataFrame) -> DataFrame:
-    """id, n, bits: signatures of DEEP minima, four bits each."""
+def cell_counts(texts: DataFrame) -> np.ndarray:
+    """How many shingles of the texts (doc_id, text) fall into each of CELLS cells: a bounded table
+    that orders shingles, rare ones first. Any table gives the same links."""
 
     def work(batches):
-        shingler, signer = worker_state("shingler", Shingler), Signer(DEEP, seed=3)
+        shingler, total = worker_state("shingler", Shingler), np.zeros(CELLS, np.int64)
         for batch in batches:
-            for a in range(0, batch.num_rows, 64):
-                sets = shingler.sets(batch.column(1).slice(a, 64).to_pylist())
-                bits = signer.bits(signer.minima(sets), 4)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, 64), pa.array([len(s) for s in sets], pa.int64()), pa.array(bits.tolist(), pa.list_(pa.int64()))], names=["id", "n", "bits"])
+            for a in range(0, batch.num_rows, 128):
+                for s in shingler.sets(batch.column(0).slice(a, 128).to_pylist()):
+                    total += np.bincount((s & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS)
+        cells = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(cells.astype(np.int32)), pa.array(total[cells])], names=["cell", "n"])
+
+    counted = texts.select("text").mapInArrow(releasing(work), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros(CELLS, np.int64)
+    out[counted["cell"]] = counted["n"]
+    return out
+
+
+def size_class(n: str) -> str:
+    return f"cast(floor(ln({n}) / ln({CLASS})) as int)"
+
 
-    return texts.select("doc_id", "text").mapInArrow(releasing(work), "id long, n long, bits array<long>")
+def needed(n, m):
+    """Least intersection of linked sets of n and m shingles."""
+    return -(-PERCENT * (n + m) // (100 + PERCENT))
 
 
-def possible(n: str, m: str, p: str, q: str, hashes: int = HASHES, depth: int = 2, most: int = DIFFER) -> F.Column:
+def rare_keys(members: DataFrame, counts: np.ndarray) -> DataFrame:
+    """key, id, n, at, root, minor: for each class of partners of members (doc_id, text, root, minor,
+    own class, classes), the rare shingles of which a linked partner of that class must share one,
+    and their places in the common order."""
+
+    def work(batches):
+        shingler = worker_state("shingler", Shingler)
+        cells = counts.astype(np.int32)
+        for batch in batches:
+            for a in range(0, batch.num_rows, 64):
+                some = batch.slice(a, 64)
+                keys, places, sizes, rows = [], [], [], []
+                for k, (s, own, classes) in enumerate(zip(shingler.sets(some.column(1).to_pylist()), some.column(4).to_pylist(), some.column(5).to_pylist(), strict=True)):
+                    n = len(s)
+                    s = s[np.lexsort((s, cells[(s & np.uint64(CELLS - 1)).astype(np.int64)]))]
+                    for c in classes:
+                        least = max(int(CLASS**c) - 1, -(-PERCENT * n // 100))  # under the class's bound by one, for rounding
+                        first = s[: max(n - needed(n, least) + 1, 0)]
+                        pair = ((min(own, c) << 20) + max(own, c)) * 0xD6E8FEB86659FD93 % 2**64
+                        key = (first ^ np.uint64(pair)) * np.uint64(0x9E3779B97F4A7C15)
+                        keys.append(key ^ (key >> np.uint64(32)))
+                        places.append(np.arange(len(first), dtype=np.int32))
+                        sizes.append(np.full(len(first), n, np.int32))
+                        rows.append(np.full(len(first), k, np.int64))
+                if keys:
+                    at = pa.array(np.concatenate(rows))
+                    columns = [np.concatenate(keys).view(np.int64), np.concatenate(sizes), np.concatenate(places)]
+                    yield pa.RecordBatch.from_arrays([pa.array(columns[0]), some.column(0).take(at), *map(pa.array, columns[1:]), some.column(2).take(at), some.column(3).take(at)], names=["key", "id", "n", "at", "root", "minor"])
+
+    return members.select("doc_id", "text", "root", "minor", "own", "classes").mapInArrow(releasing(work), "key long, id long, n int, at int, root long, minor boolean")
+
+
+def possible(n: str, m: str, p: str, q: str) -> F.Column:
     """Whether sets of n and m shingles with packed bits p and q may reach the threshold."""
-    words = hashes // 64
-    differ = " + ".join("bit_count(" + " | ".join(f"({p}[{k + d * words}] ^ {q}[{k + d * words}])" for d in range(depth)) + ")" for k in range(words))
-    return F.expr(f"100 * least({n}, {m}) >= {PERCENT} * greatest({n}, {m}) AND {differ} <= {most}")
+    words = HASHES // 64
+    differ = " + ".join(f"bit_count(({p}[{k}] ^ {q}[{k}]) | ({p}[{k + words}] ^ {q}[{k + words}]))" for k in range(words))
+    return F.expr(f"100 * least({n}, {m}) >= {PERCENT} * greatest({n}, {m}) AND {differ} <= {DIFFER}")
 
 
 def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -229,9 +273,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         return sized(rows.join(first, "key").where("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct())
 
     def in_buckets(roots: DataFrame) -> DataFrame:
-        """key, id, root over all bands."""
-        known = classes.select("id", "bands").join(roots.select(F.col("node").alias("id"), "root"), "id", "left")
-        return known.select(F.explode("bands").alias("key"), "id", F.coalesce("root", "id").alias("root"))
+        """key, id, n, root over all bands."""
+        known = classes.select("id", "n", "bands").join(roots.select(F.col("node").alias("id"), "root"), "id", "left")
+        return known.select(F.explode("bands").alias("key"), "id", "n", F.coalesce("root", "id").alias("root"))
 
     whole = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text")
     texts: DataFrame | None = None
@@ -248,17 +292,20 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         fetch(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
         return materialize(confirm(pairs, texts), "links")
 
-    def across(rows: DataFrame, deep: DataFrame) -> DataFrame:
-        """Candidates between components of each bucket (key, id, root, minor): of each pair, one is
-        not in the bucket's main component. The short signatures are compared first."""
-        keys = rows.groupBy("id").agg(F.collect_set("key").alias("keys"))  # one per band at most
-        both = rows.join(keys, "id").join(deep, "id")
-        x = both.where("minor").select("key", "id", "root", "n", "bits", "longer", "keys").toDF("key", "a", "r", "n", "p", "pp", "ks")
-        y = both.select("key", "id", "root", "n", "bits", "longer", "keys").toDF("key", "b", "s", "m", "q", "qq", "ls")
-        first = F.array_min(F.array_intersect("ks", "ls")) == x.key
-        fits = possible("n", "m", "p", "q") & first & possible("n", "m", "pp", "qq", DEEP, 4, DEEP_DIFFER)
-        found = x.join(y, (x.key == y.key) & (F.col("r") != F.col("s")) & fits)
-        return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    def across(rows: DataFrame) -> DataFrame:
+        """Candidates between components of open buckets (key, id, n, root, minor), one of each pair
+        not in the main component of a bucket."""
+        rows = rows.withColumn("own", F.expr(size_class("n")))
+        held = rows.groupBy("key").agg(F.collect_set("own").alias("all"), F.collect_set(F.when(F.col("minor"), F.col("own"))).alias("few"))
+        near = F.expr(f"filter(if(minor, all, few), c -> c between {size_class(f'n * {PERCENT / 100}')} - 1 and {size_class(f'n * {100 / PERCENT}')} + 1)")
+        members = rows.join(held, "key").select("id", "root", "own", "minor", near.alias("classes"))
+        members = members.groupBy("id").agg(F.first("root").alias("root"), F.first("own").alias("own"), F.max("minor").alias("minor"), F.array_distinct(F.flatten(F.collect_set("classes"))).alias("classes"))
+        open_texts = materialize(texts.join(members.withColumnRenamed("id", "doc_id"), "doc_id"), "open_texts")
+        keyed = rare_keys(open_texts, cell_counts(open_texts))
+        x, y = keyed.where("minor").toDF("key", "a", "n", "p", "r", "d"), keyed.toDF("key", "b", "m", "q", "s", "e")
+        fits = f"100 * least(n, m) >= {PERCENT} * greatest(n, m) AND {100 + PERCENT} * (1 + least(n - 1 - p, m - 1 - q)) >= {PERCENT} * (n + m)"
+        found = x.join(y, (x.key == y.key) & F.expr(f"r <> s AND (NOT e OR a < b) AND {fits}"))
+        return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
     tested = materialize(stars(classes.select(F.explode(F.slice("bands", 1, FIRST)).alias("key"), "id")), "stars")
     links = confirmed(tested)
@@ -272,20 +319,10 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
     rows = in_buckets(roots)
     parts = rows.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c"))
-    open_keys = parts.groupBy("key").agg(F.max(F.struct("c", "root")).alias("main"), F.sum("c").alias("c"), F.count(F.lit(1)).alias("k")).where("k > 1").select("key", "c", F.col("main.root").alias("main"))
-    rest = materialize(rows.join(open_keys, "key").select("key", "id", "root", "c", (F.col("root") != F.col("main")).alias("minor")), "open")
-    ids = rest.select(F.col("id").alias("doc_id")).distinct()
-    fetch(ids)
-    longer = deep_signatures(texts.join(ids, "doc_id", "left_semi")).select("id", F.col("bits").alias("longer"))
-    deep = materialize(nodes.join(longer, "id"), "deep")
-    pairs = across(rest.where(F.col("c") <= SMALL), deep)
-    large = rest.where(F.col("c") > SMALL).drop("c")
-    if large.limit(1).count():
-        other = large.select("id", F.col("key").alias("key2"))
-        twice = large.join(other, "id").where("key < key2").select(F.xxhash64("key", "key2").alias("key"), "id", "root", "minor")
-        pairs = pairs.unionByName(across(twice, deep))
-    pairs = materialize(pairs.distinct(), "across")
-    pairs = materialize(pairs.join(tested, ["a", "b"], "left_anti"), "across")
+    open_keys = parts.groupBy("key").agg(F.max(F.struct("c", "root")).alias("main"), F.count(F.lit(1)).alias("k")).where("k > 1").select("key", F.col("main.root").alias("main"))
+    rest = materialize(rows.join(open_keys, "key").select("key", "id", "n", "root", (F.col("root") != F.col("main")).alias("minor")), "open")
+    fetch(rest.select(F.col("id").alias("doc_id")).distinct())
+    pairs = materialize(sized(across(rest)).join(tested, ["a", "b"], "left_anti"), "across")
     links = links.unionByName(materialize(confirm(pairs, texts), "links"))  # texts of open buckets are there
     roots = components(links)
     by_set = classes.select("set_a", "set_b", "id").join(roots.select(F.col("node").alias("id"), "root"), "id", "left").select("set_a", "set_b", F.coalesce("root", "id").alias("component_id"))

@@ -1,11 +1,11 @@
+import math
 import random
 import re
 
 import numpy as np
-import pytest
 
 from prefsearch.llm import neardup
-from prefsearch.llm.neardup import Shingler, Signer, components, near_duplicates, op3_minhash_neardup
+from prefsearch.llm.neardup import Shingler, Signer, cell_counts, components, near_duplicates, needed, op3_minhash_neardup, rare_keys
 
 
 def shingles(text):
@@ -87,14 +87,46 @@ def hot_rows():
     return [(k, t) for k, t in enumerate(rows)]
 
 
-@pytest.mark.parametrize("small", [2, 48])
-def test_hot_groups(spark, monkeypatch, small):
-    monkeypatch.setattr(neardup, "SMALL", small)
+def test_hot_groups(spark):
     rows = hot_rows()
     docs = spark.createDataFrame([(*r, 1) for r in rows], "doc_id long, text string, component_id int").repartition(3)
     assert result(near_duplicates(docs)) == brute(rows)
 
 
+def copies(n, edits, words=150):
+    """Near copies of one text, many of them too far from it to be linked with it."""
+    rnd = random.Random(5)
+    word = lambda: "".join(rnd.choices("abcdefgh", k=7))
+    base, swaps = [word() for _ in range(words)], [(rnd.randrange(words), word()) for _ in range(60)]
+    rows = []
+    for k in range(n):
+        w = list(base)
+        for at, to in rnd.sample(swaps, rnd.randrange(edits)):
+            w[at] = to
+        rows.append((k, " ".join(w)))
+    return rows
+
+
+def test_large_group_of_near_copies(spark):
+    rows = copies(1200, 11)
+    assert result(near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))) == brute(rows)
+
+
+def test_rare_keys_find_all_links(spark):
+    rows = [(i, t) for i, t in hot_rows() + [(1000 + i, t) for i, t in copies(80, 11, 60)] if shingles(t)]
+    sets = {i: shingles(t) for i, t in rows}
+    classes = {i: int(math.log(len(s)) / math.log(neardup.CLASS)) for i, s in sets.items()}
+    every = sorted(set(classes.values()))
+    members = spark.createDataFrame([(i, t, i, True, classes[i], every) for i, t in rows], "doc_id long, text string, root long, minor boolean, own int, classes array<int>")
+    by = {}
+    for r in rare_keys(members, cell_counts(members)).collect():
+        by.setdefault(r.key, []).append((r.id, r.n, r["at"]))
+    found = {(a, b) for held in by.values() for a, n, p in held for b, m, q in held if a < b and 1 + min(n - 1 - p, m - 1 - q) >= needed(n, m)}
+    linked = {(a, b) for a, x in sets.items() for b, y in sets.items() if a < b and 100 * len(x & y) >= 75 * len(x | y)}
+    assert linked <= found
+    assert len(found) < len(sets) * (len(sets) - 1) / 4
+
+
 def test_components_of_chains(spark):
     rnd = random.Random(2)
     edges = [(k, k + 1) for k in range(100, 160)] + [(7, 900), (900, 5), (3, 3), (5, 7)]
