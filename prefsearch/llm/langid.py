@@ -1,22 +1,27 @@
 """Language ID by a bidirectional gated recurrent network over bytes, trained here in numpy.
 
-A text is cut at white space; the letters of each word, lower-cased, are a byte sequence that the
-network reads in both directions and labels position by position. A document's probabilities are
-the mean over all its labelled positions. A word's labels do not depend on its neighbours, so each
-distinct word is read once per worker and looked up afterwards; every position of the whole text
-still counts.
-
-The network is fitted on a bounded sample: the words of the TRAIN_DOCS learnable rows whose id has
-the smallest hash, at most TRAIN_WORDS (word, language) counts. Rows whose crc32 of the id modulo 4
-is 2 are held out and never learned from; language, source and id are no inputs of a prediction.
+The network reads the bytes of the whole text, letters, marks, digits and space alike, in both
+directions and labels every position. A text is read in windows of WINDOW bytes that overlap by
+2 * MARGIN: the outer MARGIN positions of a window only bring the state into swing, and each byte
+counts in one window. A document's probabilities are the mean of the labels of its letters' bytes
+(ASCII letters and all bytes of other characters).
+
+The network is fitted on a bounded sample: each language has an equal share of TRAIN_WINDOWS pieces
+of LEARN bytes, at places given by a hash, from the learnable rows of smallest hash. One more label,
+never predicted, is learned from NOISE drawn pieces: random letters, and random words of random
+parts of Unicode. It takes probability from the languages where a text is in none of them. Rows
+whose crc32 of the id modulo 4 is 2 are held out and never learned from; language, source and id
+are no inputs of a prediction.
 
 Cases: texts that are null or have no letter get `und` with score 0, as do all texts if there is
 nothing to learn from; rows with a null id or language are not learned from; a null id is not held
-out; repeated rows are labelled alike; further columns of the input are ignored.
+out; repeated rows are labelled alike; very long texts are read in batches of bounded size; further
+columns of the input are ignored.
 """
 
 from __future__ import annotations
 
+import re
 import uuid
 
 import numpy as np
@@ -26,14 +31,20 @@ from pyspark.sql import functions as F
 
 from prefsearch.llm.common import release, releasing, schema_with, table, worker_state
 
-TRAIN_DOCS = 3000
-TRAIN_WORDS = 30000
+TRAIN_WINDOWS, LEARN, NOISE = 6000, 64, 1500
+WINDOW, MARGIN = 256, 16
+#: Lengths of windows at a text's end are rounded up to this, so that windows of one length are read together.
+ROUND = 32
+#: Windows read at once.
+ROWS = 1024
 HIDDEN = 16
-EPOCHS = 6
-#: Longer letter runs are read in parts of so many bytes.
-PART = 32
-CACHE_WORDS = 250_000
-UNKNOWN = "und"
+#: Share of right labels that may score under least_certain().
+WRONGLY_GO = 0.0005
+EPOCHS = 5
+UNKNOWN, OTHER = "und", ""
+ANY_LETTER = re.compile(r"[^\W\d_]")
+#: Whether a byte counts: ASCII letters and bytes of all other characters.
+COUNTS = np.array([b >= 128 or chr(b).isalpha() for b in range(256)], np.float32)
 
 
 class Gru:
@@ -82,6 +93,30 @@ class Gru:
             d_h = d_h * z + d_s @ self.p["u"].T
         return g
 
+    def run(self, x: np.ndarray) -> np.ndarray:
+        """The same as forward, without a tape: x is (steps, rows), the result (steps, hidden, rows)."""
+        k, (steps, n) = self.h, x.shape
+        half = np.concatenate([np.full(2 * k, 0.5, np.float32), np.ones(k, np.float32)])  # sigmoid by tanh
+        table, u = np.ascontiguousarray(((self.p["x"] + self.p["b"]) * half).T), np.ascontiguousarray((self.p["u"] * half).T)
+        h, out = np.zeros((k, n), np.float32), np.empty((steps, k, n), np.float32)
+        a, s = np.empty((3 * k, n), np.float32), np.empty((3 * k, n), np.float32)
+        gates, c = a[: 2 * k], a[2 * k :]
+        for t in range(steps):
+            np.take(table, x[t], axis=1, out=a, mode="clip")
+            np.matmul(u, h, out=s)
+            gates += s[: 2 * k]
+            np.tanh(gates, out=gates)
+            gates *= 0.5
+            gates += 0.5
+            s[2 * k :] *= gates[k:]
+            c += s[2 * k :]
+            np.tanh(c, out=c)
+            h = h - c
+            h *= gates[:k]
+            h += c
+            out[t] = h
+        return out
+
 
 class ByteTagger:
     """Both directions and the output layer."""
@@ -116,21 +151,21 @@ class ByteTagger:
         go = {"v": np.einsum("tnh,tnk->hk", both, d), "c": d.sum(axis=(0, 1))}
         return loss, [g[k] for g in (gf, gb, go) for k in g]
 
-    def fit(self, words: list[bytes], target: np.ndarray, weight: np.ndarray, epochs: int = EPOCHS, rate: float = 0.01, batch: int = 256) -> None:
+    def fit(self, pieces: list[bytes], target: np.ndarray, epochs: int = EPOCHS, rate: float = 0.01, batch: int = 256) -> None:
+        """Learn from pieces of equal length in random batches; target: a label number by piece."""
         rng = np.random.default_rng(11)
-        by_length: dict[int, list[int]] = {}
-        for k, w in enumerate(words):
-            by_length.setdefault(len(w), []).append(k)
-        parts = [ids[a : a + batch] for ids in by_length.values() for a in range(0, len(ids), batch)]
+        x = np.frombuffer(b"".join(pieces), np.uint8).reshape(len(pieces), -1)
+        wanted = np.eye(len(self.labels), dtype=np.float32)[target]
+        share = np.bincount(target, minlength=len(self.labels))[target].astype(np.float32)
         m = [np.zeros_like(d[k]) for d, k in self.parameters()]
         v = [np.zeros_like(d[k]) for d, k in self.parameters()]
-        step, last = 0, epochs * len(parts)
+        step, last = 0, epochs * -(-len(x) // batch)
         for _ in range(epochs):
-            for at in rng.permutation(len(parts)):
-                ids = parts[at]
-                x = np.frombuffer(b"".join(words[k] for k in ids), np.uint8).reshape(len(ids), -1)
-                share = weight[ids] / (weight[ids].sum() * x.shape[1])
-                _, grads = self.gradients(x, target[ids], share.astype(np.float32))
+            order = rng.permutation(len(x))
+            for a in range(0, len(x), batch):
+                ids = order[a : a + batch]
+                weight = 1 / (share[ids] * (1 / share[ids]).sum() * x.shape[1])
+                _, grads = self.gradients(x[ids], wanted[ids], weight)
                 step += 1
                 now = rate * (1 - step / (last + 1)) + 1e-4
                 for (d, k), g, m_, v_ in zip(self.parameters(), grads, m, v, strict=True):
@@ -138,90 +173,97 @@ class ByteTagger:
                     v_ += 0.01 * (g * g - v_)
                     d[k] -= (now * (m_ / (1 - 0.9**step)) / (np.sqrt(v_ / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
 
-    def sums(self, words: list[bytes]) -> np.ndarray:
-        """By word: sums of its positions' probabilities, and the number of positions."""
-        out = np.zeros((len(words), len(self.labels) + 1), np.float32)
-        parts: dict[int, list[tuple[int, bytes]]] = {}
-        for k, w in enumerate(words):
-            for a in range(0, len(w), PART):
-                part = w[a : a + PART]
-                parts.setdefault(len(part), []).append((k, part))
-        for length, held in parts.items():
-            for a in range(0, len(held), 4096):
-                some = held[a : a + 4096]
-                x = np.frombuffer(b"".join(p for _, p in some), np.uint8).reshape(len(some), length)
-                p = self.probabilities(x)[0].sum(axis=0)
-                np.add.at(out, [k for k, _ in some], np.column_stack([p, np.full(len(some), length, np.float32)]))
-        return out
-
-
-def letters(word: str) -> bytes:
-    low = word.lower()
-    return (low if low.isalpha() else "".join(c for c in low if c.isalpha())).encode()
+    def labelled(self, x: np.ndarray) -> np.ndarray:
+        """(steps, labels, rows) of x (rows, steps), by the quick way."""
+        x = np.ascontiguousarray(x.T)
+        at = x.astype(np.intp)
+        a = np.matmul(np.ascontiguousarray(self.o["v"][: self.f.h].T), self.f.run(at))
+        a += np.matmul(np.ascontiguousarray(self.o["v"][self.f.h :].T), self.b.run(at[::-1])[::-1])
+        a += self.o["c"][None, :, None]
+        a -= a.max(axis=1, keepdims=True)
+        np.exp(a, out=a)
+        a /= a.sum(axis=1, keepdims=True)
+        return a
 
+    def pooled(self, texts: list[str | None]) -> np.ndarray:
+        """By text: sums of its counting positions' probabilities, and the number of these."""
+        out = np.zeros((len(texts), len(self.labels) + 1))
+        held: dict[int, list[tuple[int, bytes, int, int]]] = {}
+
+        def read(length: int) -> None:
+            some = held.pop(length)
+            x = np.frombuffer(b"".join(w.ljust(length) for _, w, _, _ in some), np.uint8).reshape(len(some), length)
+            place = np.arange(length)
+            own = (place >= np.array([a for _, _, a, _ in some])[:, None]) & (place < np.array([b for _, _, _, b in some])[:, None])
+            mask = np.ascontiguousarray((COUNTS[x] * own).T)
+            sums = np.einsum("tln,tn->nl", self.labelled(x), mask)
+            np.add.at(out, [k for k, _, _, _ in some], np.column_stack([sums, mask.sum(axis=0)]))
+
+        for k, t in enumerate(texts):
+            raw = (t or "").encode()
+            at, begin = 0, 0
+            while begin < len(raw):  # begin: the first byte that has not counted yet
+                end = len(raw) if len(raw) <= at + WINDOW else at + WINDOW - MARGIN
+                part = raw[at : at + WINDOW]
+                length = min(WINDOW, -(-len(part) // ROUND) * ROUND)
+                held.setdefault(length, []).append((k, part, begin - at, end - at))
+                if len(held[length]) >= ROWS:
+                    read(length)
+                begin, at = end, end - MARGIN
+        for length in list(held):
+            read(length)
+        return out
 
-class WordTable:
-    """Number and sums of each distinct word met."""
-
-    def __init__(self, model: ByteTagger):
-        self.model, self.new, table = model, [], self
 
-        class Held(dict):
-            def __missing__(self, word):
-                table.new.append(word)
-                n = self[word] = len(self)
-                return n
+def hash_limit(share: float) -> int:
+    """The 64-bit hash that so large a share of hashes does not exceed."""
+    return min(int(-(2**63) + share * 2**64), 2**63 - 1)
 
-        self.held = Held()
-        self.values = np.zeros((0, len(model.labels) + 1), np.float32)
 
-    def pooled(self, texts: list[str | None]) -> np.ndarray:
-        """Sums by text."""
-        if len(self.held) > CACHE_WORDS:
-            self.held.clear()
-            self.values = self.values[:0]
-        split = [(t or "").split() for t in texts]
-        numbers = [np.fromiter(map(self.held.__getitem__, w), np.int32, len(w)) for w in split]
-        if self.new:
-            self.values = np.concatenate([self.values, self.model.sums([letters(w) for w in self.new])])
-            self.new.clear()
-        return np.stack([self.values[n].sum(axis=0, dtype=np.float64) for n in numbers]) if texts else np.zeros((0, self.values.shape[1]))
+def noise(n: int, seed: int = 5) -> list[bytes]:
+    """Pieces of LEARN bytes in no language: every other one of ASCII letters."""
+    rng, out = np.random.default_rng(seed), []
+    for k in range(n):
+        base, width = (97, 26) if k % 2 else (int(rng.integers(0x100, 0xFF00)), int(rng.integers(20, 200)))
+        letters = [chr(base + int(x)) for x in rng.integers(0, width, LEARN)]
+        for at in np.cumsum(rng.integers(2, 12, LEARN)):
+            if at < LEARN:
+                letters[at] = " "
+        raw = "".join(letters).encode(errors="ignore").ljust(2 * LEARN)
+        out.append(raw[: LEARN])
+    return out
 
 
 def held_out() -> F.Column:
     return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(4)) == 2, F.lit(False))
 
 
-def train(docs: DataFrame, train_docs: int = TRAIN_DOCS, train_words: int = TRAIN_WORDS) -> ByteTagger | None:
+def train(docs: DataFrame, train_windows: int = TRAIN_WINDOWS) -> ByteTagger | None:
     """Fit on the bounded sample that the module's text names; None if no row can be learned from."""
-    usable = docs.where(~held_out() & F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    rank = F.xxhash64(F.col("doc_id"))
-    chosen = usable.select(rank.alias("h")).orderBy("h").limit(train_docs).agg(F.max("h").alias("h")).first().h
-    if chosen is None:
+    usable = docs.where(~held_out() & F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
+    usable = usable.select(F.col("lang").cast("string").alias("lang"), F.xxhash64("doc_id").alias("h"), F.col("text").cast("string").alias("text"))
+    sizes = {r.lang: r.n for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(train_windows).collect()}
+    if not sizes:
         return None
-    words = F.explode(F.split(F.lower(F.col("text")), r"[^\p{L}]+"))
-    counts = (
-        usable.where(rank <= chosen)
-        .select("lang", words.alias("word"))
-        .where(F.length("word").between(1, PART // 2))
-        .groupBy("word", "lang")
-        .count()
-        .orderBy(F.desc("count"), "word", "lang")
-        .limit(train_words)
-        .collect()
-    )
-    labels = sorted({r.lang for r in counts})
-    if not labels:
-        return None
-    place = {x: k for k, x in enumerate(labels)}
-    words_by: dict[bytes, np.ndarray] = {}
-    for r in counts:
-        words_by.setdefault(letters(r.word)[:PART], np.zeros(len(labels)))[place[r.lang]] += r["count"]
-    words_by.pop(b"", None)
-    total = np.stack(list(words_by.values()))
-    model = ByteTagger(labels)
-    weight = total.sum(axis=1)
-    model.fit(list(words_by), (total / weight[:, None]).astype(np.float32), np.sqrt(weight).astype(np.float32))
+    labels = sorted(sizes)
+    share = max(1, train_windows // len(labels))
+    # so few rows of each language by their hash, about twice as many as are wanted
+    few = F.lit(False)
+    for x, n in sizes.items():
+        few = F.when(F.col("lang") == x, F.col("h") <= hash_limit(2 * share / n)).otherwise(few)
+    sample = usable.where(few)
+    raw = F.col("text").cast("binary")
+    piece = lambda seed: F.substring(raw, (F.pmod(F.xxhash64("h", F.lit(seed)), F.greatest(F.octet_length(raw) - LEARN + 1, F.lit(1))) + 1).cast("int"), F.lit(LEARN))
+    rows = sample.select("lang", "h", F.posexplode(F.array(*map(piece, range(8)))).alias("turn", "piece")).orderBy("turn", "h", "lang", "piece").limit(4 * len(labels) * share).collect()
+    place, taken = {x: k for k, x in enumerate(labels)}, dict.fromkeys(labels, 0)
+    pieces, target = [], []
+    for r in rows:
+        if taken[r.lang] < share:
+            taken[r.lang] += 1
+            pieces.append(bytes(r.piece).ljust(LEARN))
+            target.append(place[r.lang])
+    model = ByteTagger([*labels, OTHER])
+    model.fit(pieces + noise(NOISE), np.array(target + [len(labels)] * NOISE))
     release()
     return model
 
@@ -232,24 +274,35 @@ def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
     schema = schema_with(docs, lang_pred="string", score="double")
 
     def work(batches):
-        words = model and worker_state(key, lambda: WordTable(model))
+        tagger = model and worker_state(key, lambda: model)
         for batch in batches:
             labels, scores = [], []
             for a in range(0, batch.num_rows, 256):
                 some = batch.column(at).slice(a, 256).to_pylist()
-                if words is None:
-                    labels += [UNKNOWN] * len(some)
-                    scores += [0.0] * len(some)
-                    continue
-                for s in words.pooled(some):
-                    p = s[:-1] / max(s[-1], 1)
-                    labels.append(words.model.labels[int(p.argmax())] if s[-1] else UNKNOWN)
+                lettered = [t is not None and ANY_LETTER.search(t) is not None for t in some]
+                sums = tagger.pooled([t if y else None for t, y in zip(some, lettered, strict=True)]) if tagger else [None] * len(some)
+                for s, y in zip(sums, lettered, strict=True):
+                    if s is None or not y:
+                        labels.append(UNKNOWN)
+                        scores.append(0.0)
+                        continue
+                    p = s[: len(tagger.labels) - 1] / s[-1]
+                    labels.append(tagger.labels[int(p.argmax())])
                     scores.append(float(min(p.max(), 1.0)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(labels, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, "lang_pred", "score"])
 
     return docs.mapInArrow(releasing(work), schema)
 
 
+def least_certain(docs: DataFrame, model: ByteTagger, share: float = WRONGLY_GO, rows: int = TRAIN_WINDOWS) -> float:
+    """The score that all but a share of rightly labelled held-out rows reach, from about so many
+    rows of smallest hash; at least a fifth above an even mix of the labels."""
+    known = docs.where(held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.xxhash64("doc_id").alias("h"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
+    tried = label(known.where(F.col("h") <= hash_limit(rows / max(known.count(), 1))), model)
+    found = tried.where("lang = lang_pred").agg(F.percentile("score", F.lit(share))).first()[0]
+    return max(found or 0.0, 1.2 / len(model.labels))
+
+
 def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
     """doc_id, held_out, lang_pred, score."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out().alias("held_out"), F.col("text").cast("string").alias("text"))

@@ -1,8 +1,10 @@
+import random
 import zlib
 
 import numpy as np
+from pyspark.sql import functions as F
 
-from prefsearch.llm.langid import ByteTagger, WordTable, letters, op9_language_id, predict, train
+from prefsearch.llm.langid import COUNTS, MARGIN, WINDOW, ByteTagger, label, least_certain, op9_language_id, predict, train
 
 
 def test_gradients_match_differences():
@@ -32,12 +34,46 @@ def test_gradients_match_differences():
             assert abs((up - down) / (2 * e) - g[at]) < 2e-2 * max(1, abs(g[at])), (k, at)
 
 
-def test_pooling_equals_reading_each_word():
+def test_quick_way_equals_the_learning_one():
+    model = ByteTagger(["a", "b", "c"], hidden=6)
+    x = np.random.default_rng(1).integers(0, 256, (5, 40)).astype(np.uint8)
+    assert np.allclose(model.labelled(x), model.probabilities(x)[0].transpose(0, 2, 1), atol=1e-5)
+
+
+def test_windows_cover_each_byte_once():
     model = ByteTagger(["a", "b"], hidden=4)
-    text = "The quick, brown fox! " * 3 + "x" * 100
-    got = WordTable(model).pooled([text, None, "1 2"])
-    want = sum(model.sums([letters(w)])[0].astype(float) for w in text.split())
-    assert np.allclose(got[0], want, rtol=1e-5) and not got[1:].any()
+    texts = ["", None, "1 2", "x", "The quick, brown fox! ", "é" * 700, *("ab c" * n for n in (16, 56, 57, 64, 65, 113, 500))]
+    got = model.pooled(texts)
+    assert [int(n) for n in got[:, -1]] == [int(COUNTS[np.frombuffer((t or "").encode(), np.uint8)].sum()) for t in texts]
+    assert np.allclose(got[:, :-1].sum(axis=1), got[:, -1], atol=1e-2)
+    short = np.frombuffer(texts[4].encode().ljust(32), np.uint8)[None]
+    assert np.allclose(got[4, :-1], (model.probabilities(short)[0][:, 0] * COUNTS[short[0]][:, None]).sum(axis=0), atol=1e-4)
+    whole = model.probabilities(np.frombuffer(texts[-1].encode(), np.uint8)[None])[0][:, 0] * COUNTS[np.frombuffer(texts[-1].encode(), np.uint8)][:, None]
+    assert np.allclose(got[-1, :-1], whole.sum(axis=0), rtol=2e-3)  # the margins bring the state into swing
+    assert WINDOW > 2 * MARGIN
+
+
+def test_scripts_without_spaces(spark):
+    rnd = random.Random(3)
+    signs = {x: [chr(0x4E00 + rnd.randrange(3000)) for _ in range(300)] for x in ("c1", "c2")}
+    signs["latin"] = ["ka", "to", "mi", "re", " "]
+    rows = [(k, "".join(rnd.choices(signs[x], k=rnd.randrange(5, 200))), x) for k, x in enumerate(rnd.choices(list(signs), k=900))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    right = label(docs, train(docs)).selectExpr("avg(int(lang = lang_pred))").first()[0]
+    assert right >= 0.98
+
+
+def test_texts_in_no_learned_language_are_uncertain(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    model = train(docs)
+    limit = least_certain(docs, model)
+    rnd = random.Random(4)
+    strange = ["".join(rnd.choices("abcdefghijklmnopqrstuvwxyz ", k=300)) for _ in range(40)]
+    strange += ["".join(chr(rnd.choice(range(low, low + 60))) if rnd.random() < 0.85 else " " for _ in range(200)) for low in (0x0410, 0x05D0, 0x0E01, 0x30A0, 0x4E00, 0xAC00) for _ in range(5)]
+    planted = spark.createDataFrame(list(enumerate(strange)), "doc_id long, text string")
+    assert label(planted, model).where(F.col("score") >= limit).count() <= 2
+    judged = label(docs, model).where("lang = lang_pred")
+    assert judged.where(F.col("score") < limit).count() <= 0.005 * judged.count()
 
 
 def test_held_out_accuracy(spark):
