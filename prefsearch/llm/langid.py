@@ -38,7 +38,7 @@ ROUND = 32
 #: Windows read at once.
 ROWS = 1024
 HIDDEN = 16
-#: Share of right labels that may score under least_certain().
+#: Share of right labels that may score under twice least_certain().
 WRONGLY_GO = 0.0005
 EPOCHS = 5
 UNKNOWN, OTHER = "und", ""
@@ -295,12 +295,12 @@ def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
 
 
 def least_certain(docs: DataFrame, model: ByteTagger, share: float = WRONGLY_GO, rows: int = TRAIN_WINDOWS) -> float:
-    """The score that all but a share of rightly labelled held-out rows reach, from about so many
-    rows of smallest hash; at least a fifth above an even mix of the labels."""
+    """Half of the score that all but a share of rightly labelled held-out rows reach, from about so
+    many rows of smallest hash; at least a fifth above an even mix of the labels."""
     known = docs.where(held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.xxhash64("doc_id").alias("h"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
     tried = label(known.where(F.col("h") <= hash_limit(rows / max(known.count(), 1))), model)
     found = tried.where("lang = lang_pred").agg(F.percentile("score", F.lit(share))).first()[0]
-    return max(found or 0.0, 1.2 / len(model.labels))
+    return max((found or 0.0) / 2, 1.2 / len(model.labels))
 
 
 def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:

@@ -73,7 +73,7 @@ def test_texts_in_no_learned_language_are_uncertain(spark):
     planted = spark.createDataFrame(list(enumerate(strange)), "doc_id long, text string")
     assert label(planted, model).where(F.col("score") >= limit).count() <= 2
     judged = label(docs, model).where("lang = lang_pred")
-    assert judged.where(F.col("score") < limit).count() <= 0.005 * judged.count()
+    assert judged.where(F.col("score") < limit).count() <= 0.001 * judged.count()
 
 
 def test_held_out_accuracy(spark):
