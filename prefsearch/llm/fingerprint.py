@@ -1,9 +1,11 @@
 """Threshold-scaled sketches of word shingles, with DataFrame functions only.
 
-A sketch keeps every distinct five-word shingle hash below a fixed fraction of the hash space, so
-sketches of parts merge by union, and containment and likeness can be estimated between texts of
-very unequal length. The smallest hash is kept as well, so that short texts have a sketch too
-(union and minimum still merge).
+A sketch keeps in `low` every distinct five-word shingle hash below a fixed fraction of the hash
+space, and nothing else, so that sketches of parts merge by union, and containment and likeness can
+be estimated between texts of very unequal length. Where these are fewer than LEAST, `rest` holds
+the next smallest hashes up to that number: texts of up to LEAST shingles are known completely, and
+the likeness of short ones is taken from the smallest hashes of both. `rest` merges too, and never
+enters containment.
 
 Cases: null text counts as empty; a text of fewer than five words is one shingle; a text without
 words has an empty sketch, like only to another empty one; repeated rows and rows of equal id are
@@ -19,6 +21,8 @@ from prefsearch.llm.common import table
 
 WORDS = 5
 FRACTION = 1 / 8
+#: Hashes that a sketch has at least, where the text has as many.
+LEAST = 16
 #: Rows of a bucket of neighbouring ids, and most buckets (the bounds are kept on the driver).
 BUCKET_ROWS, MOST_BUCKETS = 500, 4096
 GROUP = 64
@@ -26,44 +30,72 @@ GROUP = 64
 
 def shingle_hashes(text: Column, words: int = WORDS) -> Column:
     hashed = F.transform(F.filter(F.split(text, r"[ \t\n\x0B\f\r]+"), lambda w: w != ""), lambda w: F.xxhash64(w))
+
     # a missing element is null and does not enter the hash: fewer words make one shingle
     def shingles(h):
         last = F.greatest(F.size(h) - words, F.lit(0))
         made = F.transform(F.sequence(F.lit(0), last), lambda i: F.xxhash64(*(F.get(h, i + k) for k in range(words))))
         return F.when(F.size(h) > 0, made).otherwise(F.array().cast("array<bigint>"))
 
-    return F.element_at(F.transform(F.array(hashed), shingles), 1)
+    return _let(hashed, shingles)
 
 
-def sketch(text: Column, fraction: float = FRACTION, words: int = WORDS) -> Column:
-    """Sorted distinct hashes below the threshold, and the smallest hash."""
-    below = F.lit(int(-(2**63) + fraction * 2**64))
+def _let(value: Column, body) -> Column:
+    """Evaluate value once for body."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def _none() -> Column:
+    return F.array().cast("array<bigint>")
+
 
-    def keep(h):
-        few = F.filter(h, lambda x: x < below)
-        return F.when((F.size(few) == 0) & (F.size(h) > 0), F.array(F.array_min(h))).otherwise(F.array_sort(F.array_distinct(few)))
+def _sketch(low: Column, others: Column) -> Column:
+    """others: distinct hashes that are not low."""
+    rest = F.when(F.size(low) < LEAST, F.slice(F.array_sort(others), F.lit(1), F.greatest(F.lit(LEAST) - F.size(low), F.lit(0)))).otherwise(_none())
+    return F.struct(low.alias("low"), rest.alias("rest"))
 
-    return F.element_at(F.transform(F.array(shingle_hashes(text, words)), keep), 1)
+
+def sketch(text: Column, fraction: float = FRACTION, words: int = WORDS) -> Column:
+    """struct<low, rest>: sorted distinct hashes below the threshold, and the smallest others that
+    LEAST leaves room for."""
+    below = F.lit(min(int(-(2**63) + fraction * 2**64), 2**63 - 1))
+    few = lambda h: F.array_sort(F.array_distinct(F.filter(h, lambda x: x < below)))
+    return _let(shingle_hashes(text, words), lambda h: _let(few(h), lambda low: _sketch(low, F.when(F.size(low) < LEAST, F.array_distinct(F.filter(h, lambda x: x >= below))).otherwise(_none()))))
 
 
 def merge(a: Column, b: Column) -> Column:
-    """Sketch of two texts taken together (without the shingles across their border)."""
-    return F.array_sort(F.array_union(a, b))
+    """Sketch of the united shingle sets of two sketches of one fraction."""
+    return _let(F.array_sort(F.array_union(a.low, b.low)), lambda low: _sketch(low, F.array_union(a.rest, b.rest)))
 
 
 def likeness(a: Column, b: Column) -> Column:
-    """Estimate of intersection by union of the shingle sets."""
-    both = F.size(F.array_intersect(a, b))
-    return F.when((F.size(a) == 0) & (F.size(b) == 0), 1.0).otherwise(both / (F.size(a) + F.size(b) - both))
+    """Estimate of intersection by union of the shingle sets: from the hashes below the threshold,
+    or from the LEAST smallest of both where these are fewer."""
+
+    def by_threshold(both):
+        return both / (F.size(a.low) + F.size(b.low) - both)
+
+    def by_smallest(p, q):
+        some = F.slice(F.array_sort(F.array_union(p, q)), 1, LEAST)
+        return _let(some, lambda u: F.size(F.array_intersect(F.array_intersect(u, p), q)) / F.size(u))
+
+    smallest = _let(F.concat(a.low, a.rest), lambda p: _let(F.concat(b.low, b.rest), lambda q: by_smallest(p, q)))
+    shared = F.size(F.array_intersect(a.low, b.low))
+    known = _let(shared, lambda both: F.when(F.size(a.low) + F.size(b.low) - both >= LEAST, by_threshold(both)).otherwise(smallest))
+    size = lambda x: F.size(x.low) + F.size(x.rest)
+    return F.when(size(a) + size(b) == 0, 1.0).otherwise(known)
 
 
 def containment(a: Column, b: Column) -> Column:
-    """Estimate of the share of a's shingles that b has."""
-    return F.when(F.size(a) == 0, 1.0).otherwise(F.size(F.array_intersect(a, b)) / F.size(a))
+    """Estimate of the share of a's shingles that b has; null where no hash of a lies below the
+    threshold, 1 for an empty text."""
+    return F.when(F.size(a.low) + F.size(a.rest) == 0, 1.0).when(F.size(a.low) > 0, F.size(F.array_intersect(a.low, b.low)) / F.size(a.low))
 
 
 def as_text(a: Column) -> Column:
-    return F.array_join(F.transform(a, lambda x: F.lower(F.lpad(F.hex(x), 16, "0"))), " ")
+    """Hexadecimal hashes of low, and behind a bar those of rest, if any."""
+    each = lambda xs: F.array_join(F.transform(xs, lambda x: F.lower(F.lpad(F.hex(x), 16, "0"))), " ")
+    return F.when(F.size(a.rest) > 0, F.concat(each(a.low), F.lit("|"), each(a.rest))).otherwise(each(a.low))
 
 
 def _bucket(doc_id: Column, bounds: list[int]) -> Column:
@@ -114,5 +146,5 @@ def op8_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
         as_text(F.col("sk")).alias("fingerprint"),
         as_text(F.col("esk")).alias("edited_fingerprint"),
         likeness(F.col("sk"), F.col("esk")).alias("near_edited"),
-        likeness(F.col("sk"), F.coalesce("next_sk", F.array().cast("array<bigint>"))).alias("near_next"),
+        likeness(F.col("sk"), F.coalesce("next_sk", F.struct(_none().alias("low"), _none().alias("rest")))).alias("near_next"),
     )
