@@ -64,7 +64,7 @@ INSTRUCTION = Template(
 
 
 class Formatter:
-    """Formats turns of one conversation after another, and reads formatted turns back."""
+    """Formats turns of one conversation after another."""
 
     def __init__(self, template: Template = INSTRUCTION):
         t = self.t = template
@@ -93,21 +93,42 @@ class Formatter:
             parts = [(begin + self.escape(role) + mid, False), (text, False), (end, False)]
         return after or state, after is not None, parts
 
-    def read(self, formatted: str, loss: list[tuple[int, int]]) -> list[tuple[str, str, str]]:
-        """(role, text, text under the loss) of the turns in a formatted text with loss spans."""
-        out, marks = [], list(self.control.finditer(formatted))
+
+class Reader:
+    """Reads one formatted conversation, given piece by piece, back into its turns. Pieces may end
+    anywhere; what is held is the open turn and one piece."""
+
+    def __init__(self, formatter: Formatter):
+        self.f = formatter
+        self.longest = max(map(len, formatter.t.controls))
+        self.buffer, self.base = "", 0  # text not read yet, and its place in the conversation
+        self.state, self.valid = formatter.t.start, True
+
+    def feed(self, piece: str, loss: list[tuple[int, int]] = (), last: bool = False) -> tuple[list[tuple[str, str]], str]:
+        """(role, text) of the turns that are complete by now, and the text under the loss spans
+        (places in the conversation, of text given by now and not long ago)."""
+        self.buffer += piece
+        under = "".join(self.f.unescape(self.buffer[a - self.base : b - self.base]) for a, b in loss)
+        turns, done = [], 0
+        sure = len(self.buffer) if last else len(self.buffer) - self.longest  # a longer control may begin behind this
+        marks = [m for m in self.f.control.finditer(self.buffer) if m.end() <= sure]
         at = 0
         while at < len(marks):
-            opened = marks[at]
-            if opened[0] in self.opens:
-                role, begin, close = self.opens[opened[0]], opened.end(), marks[at + 1]
-                at += 2
-            else:
-                role, begin, close = self.unescape(formatted[opened.end() : marks[at + 1].start()]), marks[at + 1].end(), marks[at + 2]
-                at += 3
-            under = "".join(self.unescape(formatted[a:b]) for a, b in loss if begin <= a and b <= close.start())
-            out.append((role, self.unescape(formatted[begin : close.start()]), under))
-        return out
+            role = self.f.opens.get(marks[at][0])
+            need = 2 if role is not None else 3
+            if at + need > len(marks):
+                break
+            if role is None:
+                role = self.f.unescape(self.buffer[marks[at].end() : marks[at + 1].start()])
+            close = marks[at + need - 1]
+            turns.append((role, self.f.unescape(self.buffer[marks[at + need - 2].end() : close.start()])))
+            after = self.f.t.follows.get(self.state, {}).get(role)
+            self.state, self.valid = after or self.state, self.valid and after is not None
+            at, done = at + need, close.end()
+        self.buffer, self.base = self.buffer[done:], self.base + done
+        if last:
+            self.valid = self.valid and not self.buffer.strip() and (not self.f.t.closed or self.state in self.f.t.closed)
+        return turns, under
 
 
 def format_turns(conversations: DataFrame, template: Template = INSTRUCTION) -> DataFrame:
@@ -138,16 +159,25 @@ def format_turns(conversations: DataFrame, template: Template = INSTRUCTION) ->
 
 
 def read_back(formatted: DataFrame, template: Template = INSTRUCTION) -> DataFrame:
-    """Digests of conversations, read from format_turns' output alone, in its order."""
+    """Digests of conversations, read from format_turns' output alone, in its order: the pieces of a
+    conversation (conv_id, formatted, loss_from, loss_to) are one text, in which its loss spans are
+    shifted to their places. Turns, roles and their order are found in that text."""
 
     def work(batches):
         f, now, current = Formatter(template), None, None
         done: list[tuple] = []
 
+        def take(turns, under):
+            now["n"] += len(turns)
+            for role, said in turns:
+                now["turns"].update(f"{role}\n{said}\n".encode())
+            now["loss"].update(under.encode())
+            now["chars"] += len(under)
+
         def close():
             if now is not None:
-                ok = now["ok"] and (not template.closed or now["state"] in template.closed)
-                done.append((current, now["n"], now["turns"].hexdigest(), now["chars"], now["loss"].hexdigest(), now["size"], ok))
+                take(*now["reader"].feed("", last=True))
+                done.append((current, now["n"], now["turns"].hexdigest(), now["chars"], now["loss"].hexdigest(), now["size"], now["reader"].valid))
 
         def flush():
             kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64(), pa.bool_())
@@ -157,23 +187,18 @@ def read_back(formatted: DataFrame, template: Template = INSTRUCTION) -> DataFra
             return batch
 
         for batch in batches:
-            for conv, text, a, b, allowed, state in zip(*(batch.column(k).to_pylist() for k in range(6)), strict=True):
+            for conv, text, a, b in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
                 if now is None or conv != current:
                     close()
-                    current, now = conv, {"n": 0, "turns": hashlib.sha256(), "chars": 0, "loss": hashlib.sha256(), "size": 0, "ok": True, "state": state}
-                for role, said, under in f.read(text, [] if a is None else [(a, b)]):
-                    now["n"] += 1
-                    now["turns"].update(f"{role}\n{said}\n".encode())
-                    now["loss"].update(under.encode())
-                    now["chars"] += len(under)
+                    current, now = conv, {"n": 0, "turns": hashlib.sha256(), "chars": 0, "loss": hashlib.sha256(), "size": 0, "reader": Reader(f)}
+                take(*now["reader"].feed(text, [] if a is None else [(now["size"] + a, now["size"] + b)]))
                 now["size"] += len(text)
-                now["ok"], now["state"] = now["ok"] and allowed, state
             yield flush()
         close()
         yield flush()
 
     schema = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long, valid boolean"
-    return formatted.select("conv_id", "formatted", "loss_from", "loss_to", "allowed", "state").mapInArrow(work, schema)
+    return formatted.select("conv_id", "formatted", "loss_from", "loss_to").mapInArrow(work, schema)
 
 
 def op7_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
