@@ -1,11 +1,13 @@
 """Exact top-k inner products with norm order, a rotated partial sum and Cauchy-Schwarz bounds.
 
-Queries and candidates are dealt into blocks of bounded size; each pair of blocks is one task's
-work. Inside, candidates go by descending length. An orthogonal rotation (from the SVD of a bounded
+Candidates are dealt into bands of descending length, and bands into cells of bounded size. Each
+query starts with the k-th best score over a bounded head of the longest vectors; the bands in which
+length times length can reach it are its reach. Queries go into blocks by descending reach, so that
+each band meets a first few of the blocks only, and rows are copied for no others. Each pair of cell
+and block is one task's work. Inside, candidates go by descending length. An orthogonal rotation (from the SVD of a bounded
 sample) moves most of the weight into the first dimensions: their partial product plus the product
 of the residual lengths bounds a score from above, and pairs whose bound lies under the query's
-k-th best score so far are never computed in full. Each query starts with the k-th best score over
-a bounded head of the longest vectors. The rotation and the head only speed things up: results are
+k-th best score so far are never computed in full. The rotation and the head only speed things up: results are
 exact whatever they are.
 
 Cases: vectors that are null or hold null or non-finite components, and rows without an id, take
@@ -20,14 +22,16 @@ import math
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import table
+from prefsearch.llm.common import materialize, table
 
 K = 20
-#: Rows of a block of candidates and of queries, of the head, and of the rotation's sample.
+#: Rows of a cell of candidates and of a block of queries, of the head, and of the rotation's sample.
 CANDIDATES, QUERIES, HEAD, SAMPLE = 16384, 2048, 4096, 20000
+#: Bands of length: one for so many rows, and at most so many.
+BAND_ROWS, BANDS = 4096, 512
 #: Candidates compared at once, and dimensions of the partial sum as a share of all.
 STEP, SHARE = 1024, 4
 #: Slack of the floating-point bounds, relative to the product of lengths.
@@ -100,6 +104,36 @@ class Search:
         self.best = (row[top], score[top], other[top])
 
 
+def _longs(xs: list[int]) -> Column:
+    return F.array(*(F.lit(int(x)).cast("long") for x in xs))
+
+
+def deal(vectors: DataFrame, asked: DataFrame, n: int) -> tuple[DataFrame, DataFrame]:
+    """vectors (vec_id, v, norm) and asked (vec_id, v, floor, norm), copied into the pairs (g, b) of
+    cells and blocks that may hold results; n: the number of vectors."""
+    count = max(1, min(BANDS, math.ceil(n / BAND_ROWS)))
+    at = vectors.agg(F.percentile_approx("norm", [1 - k / count for k in range(1, count)] or [0.5], 10 * BANDS).alias("q"), F.max("norm").alias("top")).first()
+    tops = [at.top, *sorted(set(at.q if count > 1 else ()) - {at.top}, reverse=True)]  # most length of each band
+    longs = F.array(*(F.lit(float(x)) for x in tops))
+    banded = vectors.withColumn("band", F.size(F.filter(longs, lambda t: t >= F.col("norm"))) - 1)
+    rows = {r.band: r.n for r in banded.groupBy("band").agg(F.count(F.lit(1)).alias("n")).collect()}
+    cells = [math.ceil(rows.get(k, 0) / CANDIDATES) for k in range(len(tops))]
+    first_cell = [sum(cells[:k]) for k in range(len(tops) + 1)]
+    reaching = asked.withColumn("reach", F.size(F.filter(longs, lambda t: t * F.col("norm") * (1 + SLACK) + SLACK >= F.col("floor"))))
+    by_reach = {r.reach: r.n for r in reaching.groupBy("reach").agg(F.count(F.lit(1)).alias("n")).collect()}
+    further = [sum(n for r, n in by_reach.items() if r > k) for k in range(len(tops) + 1)]  # queries that reach band k
+    blocks = [math.ceil(n / QUERIES) for n in further]  # that a band's rows meet
+    first_block = [0] + [further[r] // QUERIES for r in range(1, len(tops) + 1)]  # of the queries that reach just r bands
+    spread = [1] + [max(1, blocks[r - 1] - first_block[r]) for r in range(1, len(tops) + 1)]
+    some = lambda stop: F.explode(F.sequence(F.lit(0).cast("long"), stop - 1))
+    pick = lambda xs, k: F.element_at(_longs(xs), k + 1)
+    cell = pick(first_cell, F.col("band")) + F.pmod(F.xxhash64("vec_id", "v"), F.greatest(pick(cells, F.col("band")), F.lit(1)))
+    x = banded.withColumn("blocks", pick(blocks, F.col("band"))).where("blocks > 0").withColumn("g", cell).withColumn("b", some(F.col("blocks")))
+    block = pick(first_block, F.col("reach")) + F.pmod(F.xxhash64("vec_id"), pick(spread, F.col("reach")))
+    q = reaching.where("reach > 0").withColumn("b", block).withColumn("g", some(pick(first_cell, F.col("reach"))))
+    return x.select("g", "b", "vec_id", "v", "norm"), q.select("g", "b", "vec_id", "v", "floor")
+
+
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
     """query_id, rank, vec_id, score; both inputs as usable_vectors() gives them."""
     size = vectors.agg(F.count(F.lit(1)).alias("n"), F.max(F.size("v")).alias("d")).first()
@@ -108,8 +142,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
     empty = "query_id long, rank int, vec_id long, score long"
     if not size.n or not size.d:
         return spark.createDataFrame([], empty)
-    width, groups = size.d, max(1, math.ceil(size.n / CANDIDATES))
-    blocks = max(1, math.ceil(asked.count() / QUERIES))
+    width = size.d
     sample = _matrix([r.v for r in vectors.select("vec_id", "v").orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).collect()], width)
     rotation = np.linalg.svd(sample.T @ sample)[0]
     rows = vectors.orderBy(F.desc("norm"), "vec_id").limit(HEAD).select("vec_id", "v").collect()
@@ -121,7 +154,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
             for a in range(0, len(ids), QUERIES):
                 s = Search(ids[a : a + QUERIES], q[a : a + QUERIES], k, rotation)
                 s.add(head_ids, head)
-                yield batch.iloc[a : a + QUERIES].assign(floor=s.floor)
+                yield batch.iloc[a : a + QUERIES].assign(floor=s.floor, norm=s.norm)
 
     def cell(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         names = ["query_id", "vec_id", "score"]
@@ -133,10 +166,10 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
         row, score, other = s.best
         return pd.DataFrame({"query_id": s.ids[row], "vec_id": other, "score": score.astype(np.int64)})
 
-    with_floor = asked.mapInPandas(floors, "vec_id long, v array<double>, floor double")
-    cells_x = vectors.withColumn("g", F.pmod(F.xxhash64("vec_id", "v"), F.lit(groups)).cast("int")).withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    cells_q = with_floor.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")).withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
-    found = cells_x.groupBy("g", "b").cogroup(cells_q.groupBy("g", "b")).applyInPandas(cell, "query_id long, vec_id long, score long")
+    parts = max(1, math.ceil(asked.count() / QUERIES))
+    with_floor = materialize(asked.repartition(parts, "vec_id").mapInPandas(floors, "vec_id long, v array<double>, floor double, norm double"), "floors")
+    x, q = deal(vectors, with_floor, size.n)
+    found = x.groupBy("g", "b").cogroup(q.groupBy("g", "b")).applyInPandas(cell, "query_id long, vec_id long, score long")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 

@@ -3,7 +3,7 @@ import math
 import numpy as np
 
 from prefsearch.llm import topk
-from prefsearch.llm.topk import Search, op10_topk, top_k, usable_vectors
+from prefsearch.llm.topk import Search, deal, op10_topk, top_k, usable_vectors
 
 
 def brute(rows, k=20):
@@ -21,7 +21,7 @@ def test_whole_table(spark):
 
 
 def test_many_blocks_and_ties(spark, monkeypatch):
-    for name, value in (("CANDIDATES", 64), ("QUERIES", 7), ("HEAD", 30), ("STEP", 16)):
+    for name, value in (("CANDIDATES", 64), ("QUERIES", 7), ("HEAD", 30), ("STEP", 16), ("BAND_ROWS", 40)):
         monkeypatch.setattr(topk, name, value)
     rng = np.random.default_rng(1)
     rows = [(int(i), [float(x) for x in rng.integers(-3, 4, 6) / 64 * rng.choice([1, 4])]) for i in range(400)]
@@ -43,3 +43,22 @@ def test_pruning_saves_work_and_empty(spark):
     assert s.computed < 0.5 * 50 * 4000
     none = usable_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>"))
     assert top_k(none, none).count() == 0
+
+
+def test_bands_out_of_reach_are_not_dealt(spark, monkeypatch):
+    for name, value in (("CANDIDATES", 128), ("QUERIES", 16), ("HEAD", 200), ("BAND_ROWS", 100)):
+        monkeypatch.setattr(topk, name, value)
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(2000, 8)) * rng.gamma(0.5, 3, (2000, 1))
+    rows = [(k, [float(y) for y in v]) for k, v in enumerate(x)]
+    v = usable_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).cache()
+    got = {tuple(r) for r in top_k(v, v.where("vec_id % 20 = 0")).collect()}
+    assert got == brute(rows)
+    score = {(q, i): s for q, _, i, s in got}
+    floor = {q: min(s for (a, _), s in score.items() if a == q) for q, _ in score}
+    asked = spark.createDataFrame([(q, float(f)) for q, f in floor.items()], "vec_id long, floor double").join(v, "vec_id")
+    left, right = deal(v, asked, 2000)
+    blocks = -(-100 // 16)
+    assert left.count() < 0.6 * 2000 * blocks  # row copies for pairs of blocks
+    pairs = left.select("g", "b").distinct().join(right.select("g", "b").distinct(), ["g", "b"]).count()
+    assert pairs < 0.6 * 2000 / 128 * blocks
