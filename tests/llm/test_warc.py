@@ -4,7 +4,7 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from prefsearch.llm.warc import OP1_SQL, REVISIT_NOT_MODIFIED, canonical_url, op1_warc_revisits, parse_warc, resolve_revisits
+from prefsearch.llm.warc import OP1_SQL, REVISIT_NOT_MODIFIED, canonical_url, op1_warc_revisits, parse_warc, read_warcs, resolve_revisits
 
 SCHEMA = "capture_id long, url string, captured_at long, revisit boolean, status int, etag string, last_modified string, digest string, headers map<string,string>, url_key string, _bucket int"
 
@@ -51,22 +51,49 @@ def test_as_of_validators_and_headers(spark):
     assert resolve_revisits(captures(spark, [])).count() == 0
 
 
-def test_parse(spark):
-    def record(kind, uri, http, extra=""):
-        return f"WARC/1.0\r\nWARC-Type: {kind}\r\nWARC-Target-URI: {uri}\r\nWARC-Date: 2020-01-01T00:00:00Z\r\n{extra}Content-Length: {len(http.encode())}\r\n\r\n{http}\r\n\r\n".encode()
+def record(kind, uri, http, extra="", date="2020-01-01T00:00:00Z"):
+    return f"WARC/1.0\r\nWARC-Type: {kind}\r\nWARC-Target-URI: {uri}\r\nWARC-Date: {date}\r\n{extra}Content-Length: {len(http.encode())}\r\n\r\n{http}\r\n\r\n".encode()
 
-    data = record("warcinfo", "-", "x") + record("response", "http://a/", 'HTTP/1.1 200 OK\r\nETag: "q"\r\n\r\nbody é') + record("revisit", "http://a/", "HTTP/1.1 304 Not Modified\r\nDate: d\r\n\r\n", f"WARC-Profile: {REVISIT_NOT_MODIFIED}\r\n")
+
+RESPONSE = record("response", "http://a/", 'HTTP/1.1 200 OK\r\nETag: "q"\r\n\r\nbody é')
+REVISIT = record("revisit", "http://www.a/", 'HTTP/1.1 304 Not Modified\r\nDate: d\r\nETag: "q"\r\n\r\n', f"WARC-Profile: {REVISIT_NOT_MODIFIED}\r\n", "2020-01-02T00:00:00Z")
+
+
+def test_parse():
+    data = record("warcinfo", "-", "x") + RESPONSE + REVISIT
     for form in (data, gzip.compress(data), b"".join(gzip.compress(p) for p in (data[:50], data[50:]))):
         a, b = parse_warc(form)
-        assert (a["status"], a["etag"], a["body"].decode(), a["revisit"]) == (200, '"q"', "body é", False)
-        assert (b["status"], b["not_modified"], b["headers"], b["body"]) == (304, True, {"date": "d"}, None)
-    with pytest.raises(ValueError):
-        list(parse_warc(b"junk\r\n\r\n"))
+        assert (a["status"], a["etag"], a["body"].decode(), a["revisit"], a["error"]) == (200, '"q"', "body é", False, None)
+        assert (b["status"], b["not_modified"], b["headers"], b["body"]) == (304, True, {"date": "d", "etag": '"q"'}, None)
+    assert list(parse_warc(b"")) == []
+
+
+def test_bad_records_are_reported_and_passed():
+    bad = b"WARC/1.0\r\nWARC-Type: response\r\nContent-Length: x1\r\n\r\nlost\r\n\r\n"
+    got = [(r["error"] is None, r["status"]) for r in parse_warc(b"junk\r\nmore\r\n" + RESPONSE + bad + REVISIT)]
+    assert got == [(False, None), (True, 200), (False, None), (True, 304)]
+    for cut in (RESPONSE + REVISIT[:-30], (gzip.compress(RESPONSE) + gzip.compress(REVISIT))[:-20]):
+        got = list(parse_warc(cut))
+        assert got[0]["status"] == 200 and got[-1]["error"] and all(r["status"] is None for r in got[1:])
+
+
+def test_files_to_resolved_revisits(spark, tmp_path):
+    (tmp_path / "a.warc.gz").write_bytes(gzip.compress(RESPONSE) + gzip.compress(REVISIT))
+    (tmp_path / "b.warc").write_bytes(b"broken")
+    (tmp_path / "c.warc").write_bytes(b"")
+    read = read_warcs(spark, str(tmp_path))
+    assert read.where("error IS NOT NULL").count() == 1
+    good = read.where("error IS NULL")
+    r = resolve_revisits(good).first()
+    stored = good.where("NOT revisit").first()
+    assert (r.outcome, r.response_id, r.headers) == ("resolved", stored.capture_id, {"etag": '"q"', "date": "d"})
 
 
 def test_whole_table_against_sql(spark):
     con = duckdb.connect()
-    con.execute("create view pages as select * from '/root/testdata/sf0.01/pages.parquet'")
+    con.execute("create view pages as select * from '/root/testdata/check_s/pages.parquet'")
     want = sorted(con.execute(OP1_SQL).fetchall(), key=str)
-    got = sorted((tuple(r) for r in op1_warc_revisits(spark, "/root/testdata/sf0.01").collect()), key=str)
-    assert got == want and len({r[5] for r in got}) >= 1
+    got = sorted((tuple(r) for r in op1_warc_revisits(spark, "/root/testdata/check_s").collect()), key=str)
+    assert got == want
+    assert {r[7] for r in got} == {"resolved", "no_earlier", "validator_mismatch", "no_validator"}
+    assert any(r[5] not in (None, r[0]) for r in got)  # another page's capture of the same URL
