@@ -2,12 +2,18 @@
 thresholds. DataFrame functions only; the executors run no Python.
 
 Base patterns give the contract's spans. They take matches from the left without a second try, so a
-card number behind a phone number or an address is lost to them; further generators propose such
-spans again, and the trees decide. A positive is a base span that passes its check, or a proposal
-inside one; a negative is a match or proposal whose check fails, or a proposal inside a span of
-another kind. Executors count the distinct feature vectors of the TRAIN_DOCS rows whose id has the
-smallest hash (at most TRAIN_VECTORS counts go to the driver); the driver fits second-order boosted
-trees on them and turns these into one SQL expression. Each kind's threshold is the lowest score at
+card number behind a phone number or an address is lost to them, and they know no obfuscated
+addresses and no numbers without a plus sign; further generators propose such spans, and the trees
+decide. They learn from the TRAIN_DOCS rows whose id has the smallest hash:
+
+- natural matches: a base span that passes its check, or a proposal inside one, is a positive; one
+  whose check fails, or inside a span of another kind, a negative; other proposals are left out;
+- written ones: found spans rewritten in forms that the base patterns miss, in their own contexts
+  (positives), and look-alikes in the same contexts (wrong check digits, part numbers, prices).
+
+Executors count the distinct feature vectors (at most TRAIN_VECTORS counts go to the driver); the
+driver fits second-order boosted trees on them, every fourth one without the features that a check
+computes, and turns these into one SQL expression. Each kind's threshold is the lowest score at
 which the held-out fourth of the rows keeps PRECISION.
 
 Selected proposals never replace or overlap base spans; of overlapping ones the best scored stays.
@@ -28,6 +34,8 @@ from prefsearch.llm.common import table
 
 KINDS = ("email", "ip", "card", "phone")
 TRAIN_DOCS, TRAIN_VECTORS = 20000, 20000
+#: Characters of the blocks by which long texts are cut.
+BLOCK = 1024
 ROUNDS, RATE, PRECISION = 20, 0.4, 0.99
 
 #: The contract's patterns, in possessive form where nothing can be given back. A run
@@ -40,14 +48,15 @@ BASE = {
 }
 #: Further generators.
 MORE = {
-    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}\x20?[\[(](?:at|AT)[\])]\x20?[A-Za-z0-9-]{1,63}(?:\x20?(?:\.|[\[(](?:dot|DOT)[\])])\x20?[A-Za-z0-9-]{2,63})+",
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}+\x20?+[\[(](?:at|AT)[\])]\x20?+[A-Za-z0-9-]{1,63}+(?:\x20?(?:\.|[\[(](?:dot|DOT)[\])])\x20?+[A-Za-z0-9-]{2,63}+)++",
     "ip": r"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9]|\.[0-9])",
-    "card": r"(?<![0-9A-Za-z])[0-9]{4}(?:[\x20-]?[0-9]{4}){2}[\x20-]?[0-9]{1,7}(?![0-9A-Za-z])",
+    "card": r"(?<![0-9A-Za-z])(?:[0-9]{4}(?:-?[0-9]{4}){2}-?[0-9]{1,7}(?![0-9A-Za-z])|[0-9]{4}(?:\x20[0-9]{4}){3}(?!\x20?[0-9A-Za-z]*[0-9]))",
     "phone": r"(?<![0-9A-Za-z+])\+?(?:[0-9]{1,3}[\x20.-]?)?(?:\([0-9]{2,4}\)|[0-9]{3})[\x20.-]?[0-9]{3}[\x20.-][0-9]{4}(?![0-9])",
 }
 #: Words before a span that hint at its kind.
 HINTS = ("tel|phone|call|fon|fax|mobil", "mail|contact|write", "card|visa|carte|karte|tarjeta|konto", "host|server|addr|\\bip\\b", "version|licen|release|\\bv\\b")
-FEATURES = ("generator", "digits", "luhn", "octets", "before", "after", "hint", "marks", "plus")
+FEATURES = ("generator", "digits", "luhn", "octets", "before", "after", "hint", "marks", "plus", "tail")
+CHECKED = ("luhn", "octets")
 
 
 def _let(value: Column, body) -> Column:
@@ -55,11 +64,56 @@ def _let(value: Column, body) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def _running(steps: Column, block: int = 64) -> Column:
-    """Running sums, by way of sums of blocks."""
-    total = lambda xs: F.aggregate(xs, F.lit(0), lambda a, x: a + x)
+def _running(steps: Column, add=lambda a, x: a + x, levels: int = 3, block: int = 64) -> Column:
+    """Running sums (or greatest values) of a column or lambda variable, by way of those of blocks."""
+    total = lambda xs: F.aggregate(xs, F.lit(0), add)
+    if not levels:
+        return F.transform(steps, lambda x, i: total(F.slice(steps, F.lit(1), i + 1)))
     blocks = F.transform(F.sequence(F.lit(0), F.greatest(F.ceil(F.size(steps) / block).cast("int") - 1, F.lit(0))), lambda b: total(F.slice(steps, b * block + 1, block)))
-    return _let(blocks, lambda sums: F.transform(steps, lambda x, i: total(F.slice(sums, F.lit(1), F.floor(i / block).cast("int"))) + total(F.slice(steps, (F.floor(i / block) * block + 1).cast("int"), i % block + 1))))
+
+    def join(sums):
+        first = lambda i: F.floor(i / block).cast("int")
+        return F.transform(steps, lambda x, i: add(F.coalesce(F.get(sums, first(i) - 1), F.lit(0)), total(F.slice(steps, first(i) * block + 1, i % block + 1))))
+
+    return _let(blocks, lambda xs: _let(_running(xs, add, levels - 1, block), join))
+
+
+def _reach(spans: Column, body) -> Column:
+    """body of the greatest end up to each of the spans."""
+    return _let(F.transform(spans, lambda x: x.e), lambda ends: _let(_running(ends, lambda a, x: F.greatest(a, x)), body))
+
+
+def _clusters(spans: Column) -> Column:
+    """Spans in order of start as arrays of those that overlap in a row."""
+
+    def parts(reach):
+        begins = F.filter(F.sequence(F.lit(0), F.size(spans) - 1), lambda i: (i == 0) | (F.get(spans, i).s >= F.get(reach, i - 1)))
+        return _let(begins, lambda at: F.transform(at, lambda a, j: F.slice(spans, a + 1, F.coalesce(F.get(at, j + 1), F.size(spans)) - a)))
+
+    return F.when(F.size(spans) > 0, _reach(spans, parts))
+
+
+_SPAN = "struct<s:int,kind:int,e:int>"
+
+
+def _chosen(cluster: Column) -> Column:
+    """The added spans of a cluster (s, o, kind, e, p; o is 0 for base spans) that overlap no base span
+    and no better one chosen, from left to right. (An aggregate's state is copied at each step, so it
+    only ever holds one cluster's.)"""
+    start = F.struct(F.lit(0).alias("end"), F.lit(-1).alias("last"), F.lit(0.0).alias("p"), F.array().cast(f"array<{_SPAN}>").alias("out"))
+
+    def step(a, x):
+        it = F.struct(x.s.alias("s"), x.kind.alias("kind"), x.e.alias("e"))
+        less = F.slice(a.out, F.lit(1), F.greatest(F.size(a.out) - 1, F.lit(0)))
+        state = lambda end, last, p, out: F.struct(end.alias("end"), last.alias("last"), p.alias("p"), out.alias("out"))
+        return (
+            F.when((x.o == 0) & (a.last > x.s), state(F.greatest(a.end, x.e), F.lit(-1), F.lit(0.0), less))
+            .when(x.o == 0, state(F.greatest(a.end, x.e), a.last, a.p, a.out))
+            .when((x.s < a.end) | ((x.s < a.last) & (x.p <= a.p)), a)
+            .otherwise(state(a.end, x.e, x.p, F.concat(F.when(x.s < a.last, less).otherwise(a.out), F.array(it))))
+        )
+
+    return F.aggregate(cluster, start, step, lambda a: a.out)
 
 
 def _digits(s: Column) -> Column:
@@ -119,12 +173,13 @@ def _proposals(kind: str, generator: int, hits: Column, gaps: Column) -> Column:
                 "hint": hint,
                 "marks": F.least(F.length(F.regexp_replace(m, "[0-9A-Za-z]", "")), F.lit(9)),
                 "plus": F.startswith(m, F.lit("+")).cast("int"),
+                "tail": m.rlike("[A-Za-z]$").cast("int"),
             }
             return F.struct(*(v.alias(k) for k, v in fields.items()))
 
         return F.transform(hits, span)
 
-    return _let(_running(at), one)
+    return _let(at, lambda steps: _let(_running(steps), one))
 
 
 SPAN = "struct<s:int,kind:int,e:int,ok:boolean," + ",".join(f"{f}:int" for f in FEATURES) + ">"
@@ -170,11 +225,11 @@ class Split:
     high: Leaf | Split
 
 
-def _grow(rows: list[tuple[tuple[int, ...], float, float]], depth: int, ridge: float = 1.0) -> Leaf | Split:
-    """rows: features, gradient, curvature (already weighted)."""
+def _grow(rows: list[tuple[tuple[int, ...], float, float]], depth: int, features: list[int], ridge: float = 1.0) -> Leaf | Split:
+    """rows: features, gradient, curvature (already weighted); features: those to split by."""
     g, h = sum(r[1] for r in rows), sum(r[2] for r in rows)
     best, found = 1e-6, None
-    for f in range(len(FEATURES)) if depth else ():
+    for f in features if depth else ():
         by: dict[int, list[float]] = {}
         for x, a, b in rows:
             held = by.setdefault(x[f], [0.0, 0.0])
@@ -189,7 +244,7 @@ def _grow(rows: list[tuple[tuple[int, ...], float, float]], depth: int, ridge: f
     if found is None:
         return Leaf(-RATE * g / (h + ridge))
     f, v = found
-    return Split(f, v, *(_grow([r for r in rows if (r[0][f] <= v) == low], depth - 1, ridge) for low in (True, False)))
+    return Split(f, v, *(_grow([r for r in rows if (r[0][f] <= v) == low], depth - 1, features, ridge) for low in (True, False)))
 
 
 def _value(tree: Leaf | Split, x: tuple[int, ...]) -> float:
@@ -222,12 +277,12 @@ def fit(counts: list[tuple[tuple[int, ...], int, int, bool]], rounds: int = ROUN
     rows = [(x, n, p) for x, n, p, held in counts if not held]
     total = [0.0] * len(rows)
     trees = []
-    for _ in range(rounds if rows else 0):
-        made = []
+    for at in range(rounds if rows else 0):
+        made, used = [], [f for f, name in enumerate(FEATURES) if at % 4 or name not in CHECKED]
         for (x, n, p), z in zip(rows, total, strict=True):
             q = 1 / (1 + math.exp(-z))
             made.append((x, (n + p) * q - p, (n + p) * q * (1 - q)))
-        trees.append(_grow(made, depth))
+        trees.append(_grow(made, depth, used))
         total = [z + _value(trees[-1], x) for (x, _, _), z in zip(rows, total, strict=True)]
     model = Boosted(tuple(trees), (2.0,) * len(KINDS))
     limits = []
@@ -242,13 +297,43 @@ def fit(counts: list[tuple[tuple[int, ...], int, int, bool]], rounds: int = ROUN
     return Boosted(model.trees, tuple(limits))
 
 
+def written(docs: DataFrame, around: int = 40) -> DataFrame:
+    """Rewritten spans and look-alikes of docs (doc_id, text) in their contexts: doc_id, text, kind,
+    real, lo, hi (where the written span lies)."""
+    good = F.filter("base", lambda b: b.ok)
+    spans = proposals(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))).select("doc_id", "text", F.explode(good).alias("b"))
+    cut = spans.selectExpr(
+        "doc_id",
+        "b.kind kind",
+        f"substring(text, greatest(b.s - {around - 1}, 1), least(b.s, {around})) left",
+        "substring(text, b.s + 1, b.e - b.s) span",
+        f"substring(text, b.e + 1, {around}) right",
+        "regexp_replace(substring(text, b.s + 1, b.e - b.s), '[^0-9]', '') d",
+    )
+    user, host = "substring_index(span, '@', 1)", "substring_index(span, '@', -1)"
+    a, b, c = "right(left(d, length(d) - 7), 3)", "right(left(d, length(d) - 4), 3)", "right(d, 4)"
+    fours = lambda sign: f"regexp_replace(d, '([0-9]{{4}})(?=[0-9])', '$1{sign}')"
+    wrong = "concat(left(d, length(d) - 1), (int(right(d, 1)) + 1) % 10)"
+    #: Forms by kind, real ones and look-alikes.
+    forms = {
+        0: ([f"concat({user}, ' [at] ', {host})", f"concat({user}, '(at)', {host})", f"concat({user}, ' (at) ', replace({host}, '.', ' (dot) '))", f"concat({user}, '[AT]', replace({host}, '.', '[DOT]'))"], ["'offer (at) 12.50'", "'sold [at] 3.99'", "'line (at)44.17'"]),
+        2: ([f"concat('+1 (605) 555-9305 ', {fours(' ')})", f"concat('10.20.30.40 ', {fours('-')})", "concat('+44 20 7946 0958 ', d)"], [wrong, wrong.replace("+ 1)", "+ 3)"), wrong.replace("+ 1)", "+ 7)")]),
+        3: ([f"concat('(', {a}, ') ', {b}, '-', {c})", f"concat({a}, '-', {b}, '-', {c})", f"concat({a}, '.', {b}, '.', {c})"], [f"concat('-', {a}, '-', {b}, '-', {c}, '-77')", f"concat('/', {a}, ' ', {b}, ' ', {c})", f"concat('#', {a}, '-', {b}, '-', {c}, '/2')"]),
+    }
+    array = lambda xs, real: ", ".join(f"named_struct('form', {x}, 'real', {real})" for x in xs)
+    by_kind = " ".join(f"WHEN kind = {k} AND ({k} <> 3 OR length(d) >= 10) THEN array({array(good, 'true')}, {array(bad, 'false')})" for k, (good, bad) in forms.items())
+    # once in its whole context and once without the words before it, which may hint at the kind
+    out = cut.selectExpr("doc_id", "kind", "explode(array(left, right(left, 1))) left", "right", "d", "span").selectExpr("doc_id", "kind", "left", "right", f"explode(CASE {by_kind} END) f")
+    return out.selectExpr("doc_id", "concat(left, f.form, right) text", "kind", "f.real real", "length(left) lo", "length(left) + length(f.form) hi")
+
+
 def train(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> Boosted:
     rank = F.xxhash64("doc_id")
     some = docs.where(F.col("doc_id").isNotNull())
     chosen = some.select(rank.alias("h")).orderBy("h").limit(train_docs).agg(F.max("h").alias("h")).first().h
     if chosen is None:
         return fit([])
-    made = proposals(some.where(rank <= chosen).select("doc_id", "text"))
+    sample = some.where(rank <= chosen).select("doc_id", "text")
     good = F.filter("base", lambda b: b.ok)
 
     def labelled(g):
@@ -257,7 +342,10 @@ def train(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> Boosted:
         other = F.transform("more", lambda c: F.struct(c.alias("c"), F.when(inside(c, True), True).when(inside(c, False) | ~c.ok, False).alias("y")))
         return F.concat(own, F.filter(other, lambda x: x.y.isNotNull()))
 
-    rows = made.select("doc_id", F.explode(_let(good, labelled)).alias("x"))
+    natural = proposals(sample).select("doc_id", F.explode(_let(good, labelled)).alias("x"))
+    forms = proposals(written(sample)).select("doc_id", "kind", "real", "lo", "hi", F.explode("more").alias("c"))
+    meant = forms.where("c.s < hi AND c.e > lo AND (c.kind = kind OR NOT real)").select("doc_id", F.struct("c", F.col("real").alias("y")).alias("x"))
+    rows = natural.unionByName(meant)
     held = F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(4)) == 2
     counts = (
         rows.groupBy(held.alias("held"), *(F.col(f"x.c.{f}").alias(f) for f in FEATURES))
@@ -276,19 +364,10 @@ def detect(docs: DataFrame, model: Boosted) -> DataFrame:
     made = proposals(docs).withColumn("base", F.filter("base", lambda b: b.ok))
     scored = made.withColumn("more", F.expr(f"transform(more, c -> named_struct('s', c.s, 'o', 1, 'kind', c.kind, 'e', c.e, 'p', {model.sql()}))"))
     scored = scored.withColumn("more", F.expr(f"filter(more, c -> c.p >= element_at({limits}, c.kind + 1))"))
-    sweep = """
-    aggregate(
-      sort_array(concat(transform(base, b -> named_struct('s', b.s, 'o', 0, 'kind', b.kind, 'e', b.e, 'p', 0D)), more)),
-      named_struct('end', 0, 'last', -1, 'p', 0D, 'out', cast(array() as array<struct<s:int,kind:int,e:int>>)),
-      (a, x) -> CASE
-        WHEN x.o = 0 AND a.last > x.s THEN named_struct('end', greatest(a.end, x.e), 'last', -1, 'p', 0D, 'out', slice(a.out, 1, size(a.out) - 1))
-        WHEN x.o = 0 THEN named_struct('end', greatest(a.end, x.e), 'last', a.last, 'p', a.p, 'out', a.out)
-        WHEN x.s < a.end OR (x.s < a.last AND x.p <= a.p) THEN a
-        WHEN x.s < a.last THEN named_struct('end', a.end, 'last', x.e, 'p', x.p, 'out', concat(slice(a.out, 1, size(a.out) - 1), array(named_struct('s', x.s, 'kind', x.kind, 'e', x.e))))
-        ELSE named_struct('end', a.end, 'last', x.e, 'p', x.p, 'out', concat(a.out, array(named_struct('s', x.s, 'kind', x.kind, 'e', x.e)))) END,
-      a -> a.out)"""
-    none = F.array().cast("array<struct<s:int,kind:int,e:int>>")
-    added = F.when(F.size("more") > 0, F.expr(sweep)).otherwise(none)
+    fixed = F.expr("transform(base, b -> named_struct('s', b.s, 'o', 0, 'kind', b.kind, 'e', b.e, 'p', 0D))")
+    clusters = _let(F.sort_array(F.concat(fixed, "more")), _clusters)
+    chosen = F.flatten(F.transform(F.filter(clusters, lambda c: F.exists(c, lambda x: x.o == 1)), _chosen))
+    added = F.when(F.size("more") > 0, chosen).otherwise(F.array().cast(f"array<{_SPAN}>"))
     base = F.sort_array(F.transform("base", lambda b: F.struct(b.s.alias("s"), b.kind.alias("kind"), b.e.alias("e"))))
     return scored.select(*docs.columns, base.alias("base"), added.alias("added"))
 
@@ -297,20 +376,18 @@ def redact(text: Column, spans: Column) -> Column:
     """Replace the spans (sorted by start; overlapping ones run together) by their kind's name."""
     names = F.array(*(F.lit(f"[{k.upper()}]") for k in KINDS))
 
-    def join(a, x):
-        last = F.get(a, F.size(a) - 1)
-        longer = F.struct(last.s.alias("s"), last.kind.alias("kind"), F.greatest(last.e, x.e).alias("e"))
-        return F.when(F.coalesce(last.e > x.s, F.lit(False)), F.concat(F.slice(a, F.lit(1), F.size(a) - 1), F.array(longer))).otherwise(F.concat(a, F.array(x)))
-
-    merged = F.aggregate(spans, F.array().cast("array<struct<s:int,kind:int,e:int>>"), join)
+    def pieces(xs, reach, blocks):
+        def cut(a, b):
+            first = F.floor(a / BLOCK).cast("int")
+            some = F.slice(blocks, first + 1, F.floor(F.greatest(b - 1, a) / BLOCK).cast("int") - first + 1)
+            return F.when(b > a, F.substring(F.array_join(some, ""), a % BLOCK + 1, b - a)).otherwise("")
 
-    def pieces(m):
-        cut = lambda a, b: F.substring(text, a + 1, b - a)
-        parts = F.transform(m, lambda x, i: F.concat(cut(F.when(i > 0, F.get(m, i - 1).e).otherwise(0), x.s), F.element_at(names, x.kind + 1)))
-        last = F.get(m, F.size(m) - 1).e
-        return F.concat(F.array_join(parts, ""), F.substring(text, last + 1, F.length(text) - last))
+        before = lambda i: F.coalesce(F.get(reach, i - 1), F.lit(0))
+        parts = F.transform(xs, lambda x, i: F.when((i > 0) & (x.s < before(i)), "").otherwise(F.concat(cut(before(i), x.s), F.element_at(names, x.kind + 1))))
+        return F.concat(F.array_join(parts, ""), cut(F.get(reach, F.size(reach) - 1), F.length(text)))
 
-    return F.when(F.size(spans) == 0, text).otherwise(_let(merged, pieces))
+    blocks = F.regexp_extract_all(text, F.lit(f"(?s).{{1,{BLOCK}}}"), F.lit(0))
+    return F.when(F.size(spans) == 0, text).otherwise(_let(spans, lambda xs: _reach(xs, lambda reach: _let(blocks, lambda bs: pieces(xs, reach, bs)))))
 
 
 def spans_text(spans: Column) -> Column:

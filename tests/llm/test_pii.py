@@ -1,11 +1,12 @@
 import hashlib
 import random
 import re
+import time
 
 import pytest
 from pyspark.sql import functions as F
 
-from prefsearch.llm.pii import KINDS, detect, fit, op6_pii, redact, train
+from prefsearch.llm.pii import BASE, KINDS, MORE, detect, fit, op6_pii, proposals, redact, train, written
 
 PATTERNS = {
     "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
@@ -77,10 +78,59 @@ def test_added_spans_and_redaction(spark):
     assert even.clean == "Call [PHONE] or 4111111111111112 or [IP] thanks"
 
 
+def test_written_forms_on_held_out_rows(spark):
+    """Recall of added spans on forms that the base patterns miss, and look-alikes left alone."""
+    docs = spark.read.parquet("/root/testdata/check_s/documents.parquet").where("doc_id % 3 = 0").select("doc_id", "text")
+    held = "pmod(crc32(cast(doc_id as string)), 4) = 2"
+    found = detect(written(docs.where(held)), train(docs))
+    hit = found.select("kind", "real", F.exists("added", lambda x: (x.s < F.col("hi")) & (x.e > F.col("lo")) & (x.kind == F.col("kind"))).alias("hit"))
+    rate = {(r.kind, r.real): (r.n, r.share) for r in hit.groupBy("kind", "real").agg(F.count("*").alias("n"), F.avg(F.col("hit").cast("int")).alias("share")).collect()}
+    assert set(rate) == {(k, real) for k in (0, 2, 3) for real in (True, False)} and all(n >= 200 for n, _ in rate.values())
+    assert all(share >= 0.95 if real else share <= 0.02 for (_, real), (_, share) in rate.items()), rate
+
+
+def test_many_hits_in_one_text(spark):
+    model = fit([])
+    for unit in ("10.1.2.3 ", "(654) 555-4136, ", "ab@cd.org "):
+        began = time.monotonic()
+        docs = spark.createDataFrame([(1, unit * 100_000)], "doc_id long, text string")
+        found = detect(docs, model)
+        n, left = found.select(F.size("base"), F.length(redact(F.col("text"), F.col("base")))).first()
+        assert n in (0, 100_000) and left < 100_000 * len(unit) + 1
+        assert time.monotonic() - began < 40  # linear; one that grows with the square takes minutes
+
+
+def test_long_repeats_of_each_pattern(spark):
+    bits = {"email": ("a@b" + ".bb" * 100_000, "x a(at)b" + ".bb" * 100_000), "ip": ("1." * 100_000 + "1", "1.2.3.4." * 100_000), "card": ("1 " * 100_000 + "1", "4111 " * 100_000), "phone": ("+1" + "(2) " * 100_000 + "3", "654 " * 100_000 + "555-4136")}
+    for kind in KINDS:
+        for pattern, text in zip((BASE[kind], MORE[kind]), bits[kind], strict=True):
+            began = time.monotonic()
+            spark.createDataFrame([(text,)], "t string").select(F.size(F.regexp_extract_all("t", F.lit(pattern), F.lit(0))), F.size(F.split("t", pattern, -1))).collect()
+            assert time.monotonic() - began < 5, kind
+    docs = spark.createDataFrame([(k, t) for k, t in enumerate(t for pair in bits.values() for t in pair)], "doc_id long, text string")
+    assert proposals(docs).count() == 8
+
+
+def test_overlaps_and_redaction_equal_a_sweep(spark):
+    rnd = random.Random(9)
+    rows = []
+    for k in range(200):
+        spans = sorted((s, rnd.randrange(4), s + rnd.randrange(1, 9)) for s in (rnd.randrange(60) for _ in range(rnd.randrange(7))))
+        rows.append((k, "".join(rnd.choices("abé\U0001f600 ", k=70)), spans))
+    df = spark.createDataFrame(rows, "doc_id long, text string, spans array<struct<s:int,kind:int,e:int>>")
+    for r in df.select("text", "spans", redact(F.col("text"), F.col("spans")).alias("clean")).collect():
+        out, end = "", 0
+        for x in r.spans:
+            if x.s >= end:
+                out += r.text[end : x.s] + f"[{KINDS[x.kind].upper()}]"
+            end = max(end, x.e)
+        assert r.clean == out + r.text[end:]
+
+
 def test_trees_learn_a_rule():
-    rows = [((0, d, l, 0, 0, 0, 0, 0, 0), 50 * (not (l and d > 12)) + 1, 50 * (l and d > 12), held) for d in range(20) for l in (0, 1) for held in (False, True)]
+    rows = [((0, d, l, 0, 0, 0, 0, 0, 0, 0), 50 * (not (l and d > 12)) + 1, 50 * (l and d > 12), held) for d in range(20) for l in (0, 1) for held in (False, True)]
     model = fit(rows)
-    assert model.score((0, 15, 1, 0, 0, 0, 0, 0, 0)) > 0.9 > 0.1 > model.score((0, 15, 0, 0, 0, 0, 0, 0, 0))
+    assert model.score((0, 15, 1, 0, 0, 0, 0, 0, 0, 0)) > 0.9 > 0.1 > model.score((0, 15, 0, 0, 0, 0, 0, 0, 0, 0))
     assert fit([]).thresholds == pytest.approx((2.0,) * 4)
 
 
