@@ -1,15 +1,15 @@
 """Quality by hierarchical empirical Bayes.
 
 A logistic model reads a document's form (shares of capitals, signs and repeats), a naive Bayes
-lexicon of letter groups reads it for toxicity. A document's site adds evidence: labelled outcomes are counted
-by path and by host, host rates are shrunk toward the global rate and path rates toward their host's,
-each with a Beta prior whose strength comes from the moments of all sites at that level. The site's
-log odds beyond the global ones are added to the document's.
+lexicon of letter groups reads it for toxicity. A document's site adds evidence to both: labelled
+outcomes (good, toxic) are counted by path and by host, host rates are shrunk toward the global rate
+and path rates toward their host's, each with a Beta prior whose strength comes from the moments of
+all sites at that level. The site's log odds beyond the global ones are added to the document's.
 
 The document models are fitted on a bounded sample, the TRAIN_LABELLED labelled ids of smallest hash
 (letter groups are proposed by about TRAIN_TOXIC toxic ones of them); site counts cover all labelled
-rows. In the given tables the host is `source` and the path
-`source/lang`.
+rows. The documents of the given tables have no URL: there the host is `source` and the path below
+it `lang`. with_site() takes host and path from the URLs of tables that have them.
 
 Cases: null text counts as empty; null host or language is an empty name; sites without labels have
 the rate above them; labels that are null, or of ids that no document has, are not used; of several
@@ -31,6 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from prefsearch.llm.common import materialize, release, releasing, schema_with, table
+from prefsearch.llm.warc import canonical_url
 
 TRAIN_LABELLED = 20000
 TRAIN_TOXIC = 1500
@@ -288,41 +289,60 @@ def _strength(rates: DataFrame, n: str, k: str, above: str) -> float:
     return float(min(1e6, max(1.0, row.v / row.n / extra - 1))) if extra > 0 else 1e6
 
 
-def site_rates(docs: DataFrame, labels: DataFrame, host: str = "source", path: str = "lang") -> tuple[DataFrame, float]:
-    """_host, _path, rate of all labelled sites (those of path null: the host's own), and the
-    global rate."""
-    name = lambda c: F.coalesce(F.col(c).cast("string"), F.lit(""))
-    sites = docs.select(F.col("doc_id").cast("long").alias("doc_id"), name(host).alias("_host"), name(path).alias("_path"))
-    known = usable_labels(labels).where("quality IS NOT NULL")
-    paths = materialize(sites.join(known, "doc_id").groupBy("_host", "_path").agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("quality") > 0).cast("long")).alias("k")), "paths")
-    hosts = paths.groupBy("_host").agg(F.sum("n").alias("hn"), F.sum("k").alias("hk"))
+def _posteriors(paths: DataFrame, n: str, k: str, rate: str) -> tuple[DataFrame, float]:
+    """_host, _path and the shrunk rate of sites with k of n outcomes, and the global rate."""
+    hosts = paths.where(F.col(n) > 0).groupBy("_host").agg(F.sum(n).alias("hn"), F.sum(k).alias("hk"))
     total = hosts.agg(F.sum("hn").alias("n"), F.sum("hk").alias("k")).first()
     overall = (total.k + 0.5) / (total.n + 1) if total.n else 0.5
     hosts = hosts.withColumn("above", F.lit(overall))
     s = _strength(hosts, "hn", "hk", "above")
     hosts = hosts.withColumn("host_rate", (F.col("hk") + s * F.col("above")) / (F.col("hn") + s)).select("_host", "host_rate")
-    both = paths.join(hosts, "_host")
-    t = _strength(both, "n", "k", "host_rate")
-    rates = both.select("_host", "_path", ((F.col("k") + t * F.col("host_rate")) / (F.col("n") + t)).alias("rate"))
-    return rates.unionByName(hosts.select("_host", F.lit(None).cast("string").alias("_path"), F.col("host_rate").alias("rate"))), overall
+    both = paths.where(F.col(n) > 0).join(hosts, "_host")
+    t = _strength(both, n, k, "host_rate")
+    rates = both.select("_host", "_path", ((F.col(k) + t * F.col("host_rate")) / (F.col(n) + t)).alias(rate))
+    return rates.unionByName(hosts.select("_host", F.lit(None).cast("string").alias("_path"), F.col("host_rate").alias(rate))), overall
+
+
+def with_site(rows: DataFrame, url: str = "url") -> DataFrame:
+    """rows with host and path (the first part of the path) of a canonical URL; empty if null."""
+    key = F.coalesce(canonical_url(F.col(url)), F.lit(""))
+    return rows.withColumn("host", F.regexp_extract(key, "^([^/?]*)", 1)).withColumn("path", F.regexp_extract(key, "^[^/?]*/([^/?]*)", 1))
+
+
+def site_rates(docs: DataFrame, labels: DataFrame, host: str = "source", path: str = "lang") -> tuple[DataFrame, float, float]:
+    """_host, _path, rate (good documents), toxic_rate of all labelled sites (those of path null: the
+    host's own), and both global rates."""
+    name = lambda c: F.coalesce(F.col(c).cast("string"), F.lit(""))
+    sites = docs.select(F.col("doc_id").cast("long").alias("doc_id"), name(host).alias("_host"), name(path).alias("_path"))
+    paths = sites.join(usable_labels(labels), "doc_id").groupBy("_host", "_path")
+    paths = materialize(paths.agg(F.count("quality").alias("n"), F.count_if(F.col("quality") > 0).alias("k"), F.count("toxic").alias("tn"), F.count_if(F.col("toxic") > 0).alias("tk")), "paths")
+    good, overall = _posteriors(paths, "n", "k", "rate")
+    bad, overall_bad = _posteriors(paths, "tn", "tk", "toxic_rate")
+    same = (F.col("g._host") == F.col("b._host")) & F.col("g._path").eqNullSafe(F.col("b._path"))
+    both = good.alias("g").join(bad.alias("b"), same, "full").select(F.coalesce("g._host", "b._host").alias("_host"), F.coalesce("g._path", "b._path").alias("_path"), "rate", "toxic_rate")
+    return both, overall, overall_bad
 
 
-def judge(docs: DataFrame, labels: DataFrame, model: Model, known: tuple[DataFrame, float], host: str = "source", path: str = "lang") -> DataFrame:
+def judge(docs: DataFrame, labels: DataFrame, model: Model, known: tuple[DataFrame, float, float], host: str = "source", path: str = "lang") -> DataFrame:
     """docs with quality_score, toxic_score (0 to 1) and keep."""
-    rates, overall = known
+    rates, overall, overall_bad = known
     rates = materialize(rates, "rates")
     few = rates.limit(BROADCAST_SITES + 1).count() <= BROADCAST_SITES
     side = F.broadcast if few else (lambda df: df)
     name = lambda c: F.coalesce(F.col(c).cast("string"), F.lit(""))
     scored = document_evidence(docs, model).withColumn("_host", name(host)).withColumn("_path", name(path))
-    paths = rates.where("_path IS NOT NULL").withColumnRenamed("rate", "_path_rate")
-    hosts = rates.where("_path IS NULL").select("_host", F.col("rate").alias("_host_rate"))
+    paths = rates.where("_path IS NOT NULL").select("_host", "_path", F.col("rate").alias("_path_rate"), F.col("toxic_rate").alias("_path_bad"))
+    hosts = rates.where("_path IS NULL").select("_host", F.col("rate").alias("_host_rate"), F.col("toxic_rate").alias("_host_bad"))
     joined = scored.join(side(paths), ["_host", "_path"], "left").join(side(hosts), "_host", "left")
-    rate = F.coalesce("_path_rate", "_host_rate", F.lit(overall))
     logit = lambda c: F.log(c / (1 - c))
-    good = F.col("_good") + logit(F.greatest(F.least(rate, F.lit(1 - 1e-6)), F.lit(1e-6))) - math.log(overall / (1 - overall))
+
+    def beyond(level: str, among_all: float):
+        rate = F.coalesce(f"_path_{level}", f"_host_{level}", F.lit(among_all))
+        return logit(F.greatest(F.least(rate, F.lit(1 - 1e-6)), F.lit(1e-6))) - math.log(among_all / (1 - among_all))
+
+    good, bad = F.col("_good") + beyond("rate", overall), F.col("_bad") + beyond("bad", overall_bad)
     p = lambda z: 1 / (1 + F.exp(-z))
-    return joined.select(*docs.columns, F.round(p(good), 9).alias("quality_score"), F.round(p(F.col("_bad")), 9).alias("toxic_score"), ((good >= 0) & (F.col("_bad") < 0)).alias("keep"))
+    return joined.select(*docs.columns, F.round(p(good), 9).alias("quality_score"), F.round(p(bad), 9).alias("toxic_score"), ((good >= 0) & (bad < 0)).alias("keep"))
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
