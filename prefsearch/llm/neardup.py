@@ -45,7 +45,7 @@ PERCENT = 75
 #: Most minima (compared by two bits each) in which linked sets differ: 24 expected, six sigma more.
 DIFFER = 52
 #: Growth of the size classes, and cells in which shingles of open buckets are counted.
-CLASS, CELLS = 1.02, 1 << 16
+CLASS, CELLS = 1.02, 1 << 20
 CACHE_WORDS = 200_000
 
 
@@ -143,21 +143,25 @@ def sketches(docs: DataFrame) -> DataFrame:
 
 
 def cell_counts(texts: DataFrame) -> np.ndarray:
-    """How many shingles of the texts (doc_id, text) fall into each of CELLS cells: a bounded table
-    that orders shingles, rare ones first. Any table gives the same links."""
+    """How many shingles of the texts (doc_id, text) fall into each of CELLS cells, as eighths of
+    powers of two (a byte each): a bounded table that orders shingles, rare ones first. Any table
+    gives the same links."""
 
     def work(batches):
         shingler, total = worker_state("shingler", Shingler), np.zeros(CELLS, np.int64)
         for batch in batches:
-            for a in range(0, batch.num_rows, 128):
-                for s in shingler.sets(batch.column(0).slice(a, 128).to_pylist()):
-                    total += np.bincount((s & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS)
+            for a in range(0, batch.num_rows, 512):
+                sets = shingler.sets(batch.column(0).slice(a, 512).to_pylist())
+                total += np.bincount((np.concatenate(sets) & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS)
         cells = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(cells.astype(np.int32)), pa.array(total[cells])], names=["cell", "n"])
-
-    counted = texts.select("text").mapInArrow(releasing(work), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toPandas()
-    out = np.zeros(CELLS, np.int64)
-    out[counted["cell"]] = counted["n"]
+        for a in range(0, len(cells), 1 << 16):
+            some = cells[a : a + (1 << 16)]
+            yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["cell", "n"])
+
+    counted = texts.select("text").mapInArrow(releasing(work), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
+    held = counted.select("cell", F.least(F.floor(8 * F.log2("n")), F.lit(255)).cast("short").alias("n")).toArrow()
+    out = np.zeros(CELLS, np.uint8)
+    out[held.column("cell").to_numpy()] = held.column("n").to_numpy()
     return out
 
 
@@ -171,20 +175,19 @@ def needed(n, m):
 
 
 def rare_keys(members: DataFrame, counts: np.ndarray) -> DataFrame:
-    """key, id, n, at, root, minor: for each class of partners of members (doc_id, text, root, minor,
-    own class, classes), the rare shingles of which a linked partner of that class must share one,
-    and their places in the common order."""
+    """key, id, n, at, root, minor, bits: for each class of partners of members (doc_id, text, root,
+    minor, own class, classes, bits), the rare shingles of which a linked partner of that class must
+    share one, and their places in the common order."""
 
     def work(batches):
         shingler = worker_state("shingler", Shingler)
-        cells = counts.astype(np.int32)
         for batch in batches:
             for a in range(0, batch.num_rows, 64):
                 some = batch.slice(a, 64)
                 keys, places, sizes, rows = [], [], [], []
                 for k, (s, own, classes) in enumerate(zip(shingler.sets(some.column(1).to_pylist()), some.column(4).to_pylist(), some.column(5).to_pylist(), strict=True)):
                     n = len(s)
-                    s = s[np.lexsort((s, cells[(s & np.uint64(CELLS - 1)).astype(np.int64)]))]
+                    s = s[np.lexsort((s, counts[(s & np.uint64(CELLS - 1)).astype(np.int64)]))]
                     for c in classes:
                         least = max(int(CLASS**c) - 1, -(-PERCENT * n // 100))  # under the class's bound by one, for rounding
                         first = s[: max(n - needed(n, least) + 1, 0)]
@@ -197,9 +200,9 @@ def rare_keys(members: DataFrame, counts: np.ndarray) -> DataFrame:
                 if keys:
                     at = pa.array(np.concatenate(rows))
                     columns = [np.concatenate(keys).view(np.int64), np.concatenate(sizes), np.concatenate(places)]
-                    yield pa.RecordBatch.from_arrays([pa.array(columns[0]), some.column(0).take(at), *map(pa.array, columns[1:]), some.column(2).take(at), some.column(3).take(at)], names=["key", "id", "n", "at", "root", "minor"])
+                    yield pa.RecordBatch.from_arrays([pa.array(columns[0]), some.column(0).take(at), *map(pa.array, columns[1:]), *(some.column(k).take(at) for k in (2, 3, 6))], names=["key", "id", "n", "at", "root", "minor", "bits"])
 
-    return members.select("doc_id", "text", "root", "minor", "own", "classes").mapInArrow(releasing(work), "key long, id long, n int, at int, root long, minor boolean")
+    return members.select("doc_id", "text", "root", "minor", "own", "classes", "bits").mapInArrow(releasing(work), "key long, id long, n int, at int, root long, minor boolean, bits array<long>")
 
 
 def possible(n: str, m: str, p: str, q: str) -> F.Column:
@@ -300,11 +303,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         near = F.expr(f"filter(if(minor, all, few), c -> c between {size_class(f'n * {PERCENT / 100}')} - 1 and {size_class(f'n * {100 / PERCENT}')} + 1)")
         members = rows.join(held, "key").select("id", "root", "own", "minor", near.alias("classes"))
         members = members.groupBy("id").agg(F.first("root").alias("root"), F.first("own").alias("own"), F.max("minor").alias("minor"), F.array_distinct(F.flatten(F.collect_set("classes"))).alias("classes"))
-        open_texts = materialize(texts.join(members.withColumnRenamed("id", "doc_id"), "doc_id"), "open_texts")
+        members = members.join(nodes.select("id", "bits"), "id").withColumnRenamed("id", "doc_id")
+        open_texts = materialize(texts.join(members, "doc_id"), "open_texts")
         keyed = rare_keys(open_texts, cell_counts(open_texts))
-        x, y = keyed.where("minor").toDF("key", "a", "n", "p", "r", "d"), keyed.toDF("key", "b", "m", "q", "s", "e")
-        fits = f"100 * least(n, m) >= {PERCENT} * greatest(n, m) AND {100 + PERCENT} * (1 + least(n - 1 - p, m - 1 - q)) >= {PERCENT} * (n + m)"
-        found = x.join(y, (x.key == y.key) & F.expr(f"r <> s AND (NOT e OR a < b) AND {fits}"))
+        x, y = keyed.where("minor").toDF("key", "a", "n", "p", "r", "d", "t"), keyed.toDF("key", "b", "m", "q", "s", "e", "u")
+        fits = f"{100 + PERCENT} * (1 + least(n - 1 - p, m - 1 - q)) >= {PERCENT} * (n + m)"
+        found = x.join(y, (x.key == y.key) & F.expr(f"r <> s AND (NOT e OR a < b) AND {fits}") & possible("n", "m", "t", "u"))
         return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
     tested = materialize(stars(classes.select(F.explode(F.slice("bands", 1, FIRST)).alias("key"), "id")), "stars")
@@ -322,7 +326,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     open_keys = parts.groupBy("key").agg(F.max(F.struct("c", "root")).alias("main"), F.count(F.lit(1)).alias("k")).where("k > 1").select("key", F.col("main.root").alias("main"))
     rest = materialize(rows.join(open_keys, "key").select("key", "id", "n", "root", (F.col("root") != F.col("main")).alias("minor")), "open")
     fetch(rest.select(F.col("id").alias("doc_id")).distinct())
-    pairs = materialize(sized(across(rest)).join(tested, ["a", "b"], "left_anti"), "across")
+    pairs = materialize(across(rest).join(tested, ["a", "b"], "left_anti"), "across")
     links = links.unionByName(materialize(confirm(pairs, texts), "links"))  # texts of open buckets are there
     roots = components(links)
     by_set = classes.select("set_a", "set_b", "id").join(roots.select(F.col("node").alias("id"), "root"), "id", "left").select("set_a", "set_b", F.coalesce("root", "id").alias("component_id"))

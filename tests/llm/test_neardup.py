@@ -117,7 +117,7 @@ def test_rare_keys_find_all_links(spark):
     sets = {i: shingles(t) for i, t in rows}
     classes = {i: int(math.log(len(s)) / math.log(neardup.CLASS)) for i, s in sets.items()}
     every = sorted(set(classes.values()))
-    members = spark.createDataFrame([(i, t, i, True, classes[i], every) for i, t in rows], "doc_id long, text string, root long, minor boolean, own int, classes array<int>")
+    members = spark.createDataFrame([(i, t, i, True, classes[i], every, [i]) for i, t in rows], "doc_id long, text string, root long, minor boolean, own int, classes array<int>, bits array<long>")
     by = {}
     for r in rare_keys(members, cell_counts(members)).collect():
         by.setdefault(r.key, []).append((r.id, r.n, r["at"]))
