@@ -14,7 +14,7 @@ from prefsearch import workloads
 from prefsearch.catalog import trade
 from prefsearch.operators import dominance, goodness, topk
 from prefsearch.operators.groups import Keywords, group_counts
-from prefsearch.operators.preferences import Profile
+from prefsearch.operators.preferences import Profile, levels
 from prefsearch.plans.networks import GrowthStats, grow, grow_independent, grow_inherited
 from prefsearch.plans.search import ALL, Personal, measures
 from prefsearch.sources.tables import materialize
@@ -40,27 +40,49 @@ def growth_run(rows: dict[str, int], x: float, size: int, n_query: int, n_choice
     return out
 
 
-def growth_table(spark: SparkSession, sf_dir: str, xs=(10, 8, 6), sizes=(3, 4, 5), n_query: int = 3, n_choices: int = 10, seeds: int = 3, mode: str = "paper") -> DataFrame:
-    """x, s, method, ms, joins, joins_raw: means over drawings."""
+def growth_table(spark: SparkSession, sf_dir: str, xs=(10, 8, 6), sizes=(3, 4, 5), n_query: int = 3, n_choices: int = 10, seeds: int = 20, mode: str = "paper") -> DataFrame:
+    """x, s, method, ms, joins, joins_raw: means over drawings; empty: share of drawings in which
+    nothing is joined."""
     rows = relation_sizes(spark, sf_dir)
     out = []
     for x, s in itertools.product(xs, sizes):
         runs = [growth_run(rows, x, s, n_query, n_choices, seed, mode) for seed in range(seeds)]
         for k, method in enumerate(("independent", "inherited")):
-            out.append((float(x), s, method, *(float(mean(r[k][j] for r in runs)) for j in (1, 2, 3))))
-    return spark.createDataFrame(out, "x double, s int, method string, ms double, joins double, joins_raw double")
+            out.append((float(x), s, method, *(float(mean(r[k][j] for r in runs)) for j in (1, 2, 3)), float(mean(r[k][3] == 0 for r in runs))))
+    return spark.createDataFrame(out, "x double, s int, method string, ms double, joins double, joins_raw double, empty double")
 
 
-def growth_sweep(spark: SparkSession, sf_dir: str, cells: list[tuple[int, int]], sizes=(3, 4, 5), x: float = 10, seeds: int = 3) -> DataFrame:
+def growth_sweep(spark: SparkSession, sf_dir: str, cells: list[tuple[int, int]], sizes=(3, 4, 5), x: float = 10, seeds: int = 20) -> DataFrame:
     """q, w, s, method, ms, joins, joins_raw: growth_table for pairs of numbers of query keywords and
     choices."""
     out = None
     for q, w in cells:
-        part = growth_table(spark, sf_dir, (x,), sizes, q, w, seeds).select(F.lit(q).alias("q"), F.lit(w).alias("w"), "s", "method", "ms", "joins", "joins_raw")
+        part = growth_table(spark, sf_dir, (x,), sizes, q, w, seeds).select(F.lit(q).alias("q"), F.lit(w).alias("w"), "s", "method", "ms", "joins", "joins_raw", "empty")
         out = part if out is None else out.unionByName(part)
     return out
 
 
+#: Picked keywords of the given tables: queries of few and of many answers, and their choices.
+PICKED = (
+    (("building",), ("nation_3", "nation_7", "asia", "high", "1996", "urgent")),
+    (("medium", "building"), ("nation_3", "asia", "urgent", "1996", "brand#4", "red")),
+    (("red", "asia", "urgent"), ("building", "nation_7", "1996", "promo", "high", "large")),
+)
+
+
+def growth_on_picked(spark: SparkSession, sf_dir: str, sizes=(3, 4, 5)) -> DataFrame:
+    """query, s, method, ms, joins, joins_raw: growth on the groups that picked keywords really have."""
+    out = []
+    for query, words in PICKED:
+        me = Personal(spark, sf_dir, trade(), frozenset(query), Profile.from_list([(query, w, words[-1]) for w in words[:-1]]), max(sizes))
+        for s, (method, growth) in itertools.product(sizes, (("independent", grow_independent), ("inherited", grow_inherited))):
+            stats = GrowthStats()
+            began = time.perf_counter()
+            growth(me.catalog.graph, me.search.groups, me.q, list(me.choices.values()), s, stats, "paper")
+            out.append((" ".join(query), s, method, 1000 * (time.perf_counter() - began), stats.joins, stats.joins_raw))
+    return spark.createDataFrame(out, "query string, s int, method string, ms double, joins long, joins_raw long")
+
+
 #: Pairs of m and k of the published table.
 TABLE2 = ((10, 4), (10, 8), (20, 4), (20, 8), (20, 12), (20, 16), (30, 4), (30, 8), (30, 12), (30, 16), (30, 20))
 
@@ -97,16 +119,16 @@ def spread_table(spark: SparkSession, sf_dir: str, size: int = 3, k: int = 10) -
     """L, dominance, relevance, coverage, diversity of the top k as quotas spread over more levels."""
     me = Personal(spark, sf_dir, trade(), frozenset(["building"]), workloads.profile("five_levels"), size)
     last = max(me.level.values())
-    pools = materialize(me.pools().withColumn("own", dominance.own_level("masks", me.choices, me.level)).drop("masks"), "pools")
+    pools = materialize(me.pools().withColumn("own", dominance.own_level("masks", me.choices, me.level)).withColumn("held", dominance.held_choices("masks", me.choices)).drop("masks"), "pools")
     trees = materialize(topk.trees_of(pools), "pool")
     chosen = {spread: topk.dispersal_by_rounds(trees, topk.quotas(k, spread, last)) for spread in range(1, last + 2)}
     picked = sorted({a for some in chosen.values() for a, _, _ in some})
-    own = {r.answer_id: r for r in pools.where(F.col("answer_id").isin(picked)).select("answer_id", "size", "tids", "own").dropDuplicates(["answer_id"]).collect()}  # at most k a spread
+    own = {r.answer_id: r for r in pools.where(F.col("answer_id").isin(picked)).select("answer_id", "size", "tids", "own", "held").dropDuplicates(["answer_id"]).collect()}  # at most k a spread
     pool = topk.Pool((1, None, a, r["size"], r.tids) for a, r in own.items())
     out = []
     for spread, some in chosen.items():
         ids = [a for a, _, _ in some]
-        words = {w for _, _, w in some if w}
+        words = {w for a in ids for w in own[a].held}  # choices contained in the set, whatever a pick was charged to
         out.append((spread, mean((last + 1 - (own[a].own or last + 1)) / last for a in ids), mean((size + 1 - pool.size[a]) / size for a in ids), len(words) / len(me.choices), topk.mean_distance(pool, ids)))
     return spark.createDataFrame(out, "spread int, dominance double, relevance double, coverage double, diversity double")
 
@@ -120,7 +142,7 @@ def coverage_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, pairs in (("similar", similar), ("skewed", skewed)):
         me = Personal(spark, sf_dir, trade(), frozenset(["building"]), Profile.from_list(pairs), 3)
         for heuristic in (True, False):
-            criteria = ALL if heuristic else ALL - {"coverage", "diversity"}
+            criteria = ALL if heuristic else ALL - {"coverage"}
             row = measures(me, me.show(me.top_k(10, 5, criteria))).select(F.lit(name).alias("profile"), F.lit(heuristic).alias("heuristic"), "coverage", "diversity", "dominance", "relevance")
             out = row if out is None else out.unionByName(row)
     return out
@@ -172,36 +194,66 @@ def pruning_table(spark: SparkSession, sf_dir: str, sizes=(2, 3, 4), widths=(3,
     return spark.createDataFrame(out, "profile string, w int, s int, selectivity double, plain long, explained long, pruned double, overhead double")
 
 
+#: Chance that a simulated judge likes an answer whose best choice has this place in their order;
+#: the last for answers with none of their choices.
+LIKES = (0.97, 0.95, 0.85, 0.6, 0.35, 0.2, 0.05)
+SETTINGS = ("none", "context_free", "relaxed", "contextual_two", "contextual_all")
+
+
 def judges_table(spark: SparkSession, sf_dir: str, users: int = 10, k: int = 10, seed: int = 5) -> DataFrame:
-    """Simulated users in place of a study. Each has a hidden order of choices in a context, and a
-    context-free part; an answer is right if the hidden order reaches it at level 1 or 2. The system
-    knows nothing, the context-free part, the order for a smaller context, or all of it."""
-    words = ["nation_3", "nation_7", "1996", "1997", "urgent", "high", "asia", "europe"]
+    """Simulated users in place of a study. Each has an order of six choices for the context building
+    and urgent, an own stored profile, and likes an answer with a chance that falls with the place of
+    its best choice. The five settings choose by the system's own top k: no preferences; a part of
+    the order without any context; the order's first four stored for a smaller context and found by
+    relaxing the query's; the whole order by dominance and relevance; and by all four criteria."""
+    words = ["nation_3", "nation_7", "1996", "1997", "red", "high", "asia", "europe"]
+    query = ("building", "urgent")
     rnd = random.Random(seed)
-    base = Personal(spark, sf_dir, trade(), frozenset(["building"]), workloads.profile("five_levels"), 3)
-    from pyspark import StorageLevel
-
-    # one evaluation for all users: every choice's trees, with what they shrink to
-    every = {w: base.q | base.keywords.mask([w]) for w in words}
-    trees = base.search.fused(every, 3, project=base.q).select("keyword", "size", "tids", "shrunken").persist(StorageLevel.MEMORY_AND_DISK)
-    reach = trees.select("keyword", F.explode("shrunken").alias("answer_id")).distinct().groupBy("keyword").agg(F.slice(F.array_sort(F.collect_set("answer_id")), 1, 5000).alias("ids")).collect()
-    plain = [r.answer_id for r in base.answers().orderBy("size", "answer_id").limit(5000).collect()]
-    trees.unpersist()
-    held = {r.keyword: set(r.ids) for r in reach}
-    out = []
+    chains = lambda context, order: [(context, a, b) for a, b in itertools.pairwise(order)]
+    orders, places = {}, []
     for user in range(users):
         order = rnd.sample(words, 6)
-        hidden = {w: n + 1 for n, w in enumerate(order)}
-        free = {w: n + 1 for n, w in enumerate(rnd.sample(order, 3))}
-        near = dict(hidden)
-        a, b = rnd.sample(order[:4], 2)
-        near[a], near[b] = hidden[b], hidden[a]
-        level_of = lambda answer, levels: min((n for w, n in levels.items() if answer in held.get(w, ())), default=99)
-        for setting, known in (("none", {}), ("context_free", free), ("relaxed", near), ("contextual", hidden)):
-            ranked = sorted(plain, key=lambda x: (level_of(x, known), x))[:k]  # noqa: B023
-            right = [level_of(x, hidden) <= 2 for x in ranked]  # noqa: B023
-            covered = {w for w in hidden for x in ranked if x in held.get(w, ())}
-            precision = float(mean(right)) if right else 0.0
-            out.append((user, setting, precision, goodness.satisfaction(precision, len(covered) / len(hidden), 1.0)))
+        orders[user] = order
+        known = {
+            "context_free": chains((), rnd.sample(order, 3)),
+            "relaxed": chains(("building",), order[:4]),
+            "contextual_two": chains(query, order),
+            "contextual_all": chains(query, order),
+        }
+        for setting, rows in known.items():
+            pairs = Profile.from_list(rows).resolve(frozenset(query), setting in ("relaxed", "context_free"))
+            places += [(f"{user}:{setting}", next(iter(c)), n) for c, n in levels(pairs).items()]
+    # one evaluation for all users: every choice's trees, and the query's own answers
+    base = Personal(spark, sf_dir, trade(), frozenset(query), Profile.from_list(chains(query, words)), 4)
+    trees = materialize(base.explained().withColumn("held", dominance.held_choices("masks", base.choices)).select("keyword", "size", "answer_id", "tids", "held"), "judged")
+    plain = materialize(base.answers().withColumn("held", dominance.held_choices("masks", base.choices)).select("size", "answer_id", "tids", "held"), "plain")
+    placed = spark.createDataFrame(places, "query_id string, keyword string, level int")
+    columns = ["query_id", "level", "keyword", "answer_id", "size", "tids"]
+    pools = materialize(trees.join(F.broadcast(placed), "keyword").select(columns), "pools")  # at most users * settings * words rows
+    none = plain.select(F.lit("all:none").alias("query_id"), F.lit(1).alias("level"), F.lit(None).cast("string").alias("keyword"), "answer_id", "size", "tids")
+    shares = topk.quotas(k, 4, len(words))
+    of = lambda *names: pools.where(F.substring_index("query_id", ":", -1).isin(*names))
+    picks = [
+        topk.top_k(none, [k], diversity=False, coverage=False),
+        topk.top_k(of("context_free", "relaxed", "contextual_two"), shares, diversity=False, coverage=False),
+        topk.top_k(of("contextual_all"), shares),
+    ]
+    known = trees.select("answer_id", "size", "tids", "held").unionByName(plain).dropDuplicates(["answer_id"])
+    shown: dict[str, list] = {}
+    for part in picks:  # k rows a user and setting
+        for r in part.select("query_id", "answer_id").join(known, "answer_id").collect():
+            shown.setdefault(r.query_id, []).append(r)
+    out = []
+    for user, order in orders.items():
+        for setting in SETTINGS:
+            rows = shown.get("all:none" if setting == "none" else f"{user}:{setting}", [])
+            liked = []
+            for r in rows:
+                best = min((order.index(w) for w in r.held if w in order), default=len(LIKES) - 1)
+                liked.append(random.Random(f"{user}:{r.answer_id}").random() < LIKES[best])
+            pool = topk.Pool((1, None, r.answer_id, r["size"], r.tids) for r in rows)
+            covered = {w for r in rows for w in r.held if w in order}
+            precision = sum(liked) / k
+            out.append((user, setting, precision, goodness.satisfaction(precision, len(covered) / len(order), topk.mean_distance(pool, [r.answer_id for r in rows]) if len(rows) > 1 else 0.0)))
     df = spark.createDataFrame(out, "user int, setting string, precision double, satisfaction double")
     return df.groupBy("setting").agg(F.round(F.avg("precision"), 6).alias("precision"), F.round(F.avg("satisfaction"), 6).alias("satisfaction"))

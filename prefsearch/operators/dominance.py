@@ -7,7 +7,7 @@ pairs are formed); ranking whole results uses levels instead, one aggregation.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -34,40 +34,51 @@ def _beats(closed: list[tuple[str, str]]):
     return F.create_map(*entries) if entries else F.create_map().cast("map<string,array<string>>")
 
 
-def _dominates(mine: str, other: str, above):
+def _dominates(mine: Column, other: Column, above) -> Column:
     """Some own choice is beaten by none of the other's."""
     none = F.array().cast("array<string>")
-    return F.exists(mine, lambda w: ~F.arrays_overlap(F.coalesce(F.try_element_at(above, w), none), F.col(other)))
+    return F.exists(mine, lambda w: ~F.arrays_overlap(F.coalesce(F.try_element_at(above, w), none), other))
+
+
+def _set_pairs(trees: DataFrame) -> DataFrame:
+    """x, y: pairs of the distinct sets of choices that trees hold. There are at most as many sets as
+    a profile has combinations of choices, however many trees."""
+    sets = trees.select(F.array_sort("choices").alias("x")).distinct()
+    return sets.join(sets.withColumnRenamed("x", "y"), F.lit(True))
 
 
 def directly_dominates(trees: DataFrame, closed: list[tuple[str, str]]) -> DataFrame:
-    """winner, loser of all pairs of distinct trees. trees: answer_id, choices (array of names)."""
+    """winner, loser of all pairs of distinct trees. trees: answer_id, choices (array of names). The
+    test is made on sets of choices; trees come in by equal sets."""
     above = _beats(closed)
-    a, b = trees.select(F.col("answer_id").alias("winner"), F.col("choices").alias("x")), trees.select(F.col("answer_id").alias("loser"), F.col("choices").alias("y"))
-    pairs = a.where(F.size("x") > 0).join(b, F.col("winner") != F.col("loser"))
-    return pairs.where(_dominates("x", "y", above)).select("winner", "loser")
+    won = _set_pairs(trees).where((F.size("x") > 0) & _dominates(F.col("x"), F.col("y"), above))
+    a, b = trees.select(F.col("answer_id").alias("winner"), F.array_sort("choices").alias("x")), trees.select(F.col("answer_id").alias("loser"), F.array_sort("choices").alias("y"))
+    return won.join(a, "x").join(b, "y").where("winner <> loser").select("winner", "loser")
 
 
 def compare(trees: DataFrame, closed: list[tuple[str, str]]) -> DataFrame:
     """first, second (first < second), relation: first, second, equal or incomparable."""
     above = _beats(closed)
-    a, b = trees.select(F.col("answer_id").alias("first"), F.col("choices").alias("x")), trees.select(F.col("answer_id").alias("second"), F.col("choices").alias("y"))
-    x, y = _dominates("x", "y", above), _dominates("y", "x", above)
+    x, y = _dominates(F.col("x"), F.col("y"), above), _dominates(F.col("y"), F.col("x"), above)
     relation = F.when(x & y, "equal").when(x, "first").when(y, "second").otherwise("incomparable")
-    return a.join(b, F.col("first") < F.col("second")).select("first", "second", relation.alias("relation"))
+    judged = _set_pairs(trees).withColumn("relation", relation)
+    a, b = trees.select(F.col("answer_id").alias("first"), F.array_sort("choices").alias("x")), trees.select(F.col("answer_id").alias("second"), F.array_sort("choices").alias("y"))
+    return judged.join(a, "x").join(b, "y").where("first < second").select("first", "second", "relation")
 
 
 def indirectly_dominates(explained: DataFrame, answers: DataFrame, closed: list[tuple[str, str]]) -> DataFrame:
-    """winner, loser among plain answers. explained: answer_id, choices, shrunken (array)."""
+    """winner, loser among plain answers. explained: answer_id, choices, shrunken (array). Answers
+    that are reached with the same sets of choices are one class; classes are compared."""
     above = _beats(closed)
-    trees = explained.select("answer_id", "choices", "shrunken").dropDuplicates(["answer_id"])
-    reach = trees.select(F.col("answer_id").alias("tree"), "choices", F.explode("shrunken").alias("answer"))
-    own = reach.select(F.col("answer").alias("winner"), F.col("tree").alias("by"), F.col("choices").alias("x"))
-    all_ = answers.select(F.col("answer_id").alias("loser")).distinct()
-    claims = own.join(all_, F.col("winner") != F.col("loser"))
-    theirs = reach.select(F.col("answer").alias("o"), F.col("choices").alias("y"))
-    kept = claims.join(theirs, (F.col("loser") == F.col("o")) & _dominates("y", "x", above), "left_anti")
-    return kept.select("winner", "loser").distinct()
+    trees = explained.select("answer_id", F.array_sort("choices").alias("choices"), "shrunken").dropDuplicates(["answer_id"])
+    reach = trees.select("choices", F.explode("shrunken").alias("answer_id")).groupBy("answer_id").agg(F.array_sort(F.collect_set("choices")).alias("sets"))
+    none = F.array().cast("array<array<string>>")
+    all_ = answers.select("answer_id").distinct().join(reach, "answer_id", "left").select("answer_id", F.coalesce("sets", none).alias("sets"))
+    reached = reach.select("sets").distinct()
+    classes = reached.withColumnRenamed("sets", "a").join(all_.select(F.col("sets").alias("b")).distinct(), F.lit(True))
+    won = classes.where(F.exists("a", lambda x: ~F.exists("b", lambda y: _dominates(y, x, above))))
+    winners, losers = reach.select(F.col("answer_id").alias("winner"), F.col("sets").alias("a")), all_.select(F.col("answer_id").alias("loser"), F.col("sets").alias("b"))
+    return won.join(winners, "a").join(losers, "b").where("winner <> loser").select("winner", "loser")
 
 
 def projected_level(explained: DataFrame, answers: DataFrame) -> DataFrame:

@@ -155,12 +155,28 @@ def composite_answers(spark, sf_dir):
     return shown(personal(spark, sf_dir, ["promo"], "composite", 4).explained())
 
 
-@query("SELECT CAST(0 AS BIGINT) AS differences")
+@query(f"{_RUN} SELECT count(*) AS fused, count(*) AS inherited, count(*) AS independent, count(*) - (SELECT count(*) FROM (SELECT DISTINCT keyword, answer_id FROM t)) AS differences FROM t")
 def strategies_agree(spark, sf_dir):
-    """Rows that one strategy gives and another does not, counted with multiplicity."""
+    """Rows of each strategy, and those that one gives and another does not, with multiplicity."""
     a, b, c = (shown(personal(spark, sf_dir, ["building"], "running", 3, s).explained()) for s in ("fused", "inherited", "independent"))
     parts = a.exceptAll(b).unionByName(b.exceptAll(a)).unionByName(a.exceptAll(c)).unionByName(c.exceptAll(a))
-    return parts.agg(F.count(F.lit(1)).alias("differences"))
+    rows = parts.select(F.lit("differences").alias("what"))
+    for name, df in (("fused", a), ("inherited", b), ("independent", c)):
+        rows = rows.unionByName(df.select(F.lit(name).alias("what")))
+    return rows.agg(*(F.count_if(F.col("what") == n).alias(n) for n in ("fused", "inherited", "independent", "differences")))
+
+
+@query(oracles.workload(["building", "high", "nation_3", "asia"], ["building", "high"], [["nation_3"], ["asia"]], ["ocn"]) + " SELECT keyword, size, answer_id FROM t")
+def search_relaxed(spark, sf_dir):
+    """No preference has just this context: those of the largest context inside it apply."""
+    return shown(Personal(spark, sf_dir, trade(), frozenset({"building", "high"}), workloads.profile("contexts"), 3, relax=True).explained())
+
+
+@query(f"{oracles.workload(RUN_WORDS, ['building'], [[w] for w in sorted(RUN_LEVELS)], RUN_TREES, project=True)} SELECT own AS shown, count(DISTINCT answer_id) AS trees, min({oracles.level_case(RUN_WORDS, RUN_LEVELS)}) AS level FROM t GROUP BY own")
+def search_shrunken(spark, sf_dir):
+    """Explained trees presented as the query's own answers inside them."""
+    rows = personal(spark, sf_dir, ["building"], "running", 3).explained()
+    return rows.select(F.explode("shrunken").alias("shown"), "answer_id", "own_level").groupBy("shown").agg(F.count_distinct("answer_id").alias("trees"), F.min("own_level").alias("level"))
 
 
 # -- preferences ---------------------------------------------------------------------------------
@@ -206,9 +222,13 @@ def winnow_level2(spark, sf_dir):
     return spark.createDataFrame([("+".join(sorted(c)),) for c in found], "keyword string")
 
 
-@query("SELECT * FROM (VALUES ('w17a', '1996+building'), ('w17a', '1996+asia'), ('w17b', '')) AS r(query_id, context)")
+_ASKED = [("w17a", ["building", "1996", "asia"]), ("w17b", ["furniture"]), ("w17c", ["building"])]
+_CONTEXTS = ", ".join(f"({sorted(c)}{'' if c else '::VARCHAR[]'})" for c in sorted({tuple(sorted(p.context)) for p in workloads.profile("contexts").preferences}))
+
+
+@query(f"WITH c(context) AS (VALUES {_CONTEXTS}), q(query_id, words) AS (VALUES {', '.join(f'({i!r}, {w})' for i, w in _ASKED)}), i AS (SELECT query_id, context FROM q, c WHERE list_has_all(words, context) AND NOT EXISTS (SELECT 1 FROM c e WHERE list_has_all(words, e.context) AND len(e.context) = len(words))) SELECT query_id, array_to_string(context, '+') AS context FROM i x WHERE NOT EXISTS (SELECT 1 FROM i y WHERE y.query_id = x.query_id AND len(y.context) > len(x.context) AND list_has_all(y.context, x.context))")
 def relaxed_contexts(spark, sf_dir):
-    asked = spark.createDataFrame([("w17a", ["building", "1996", "asia"]), ("w17b", ["furniture"]), ("w17c", ["building"])], "query_id string, keywords array<string>")
+    asked = spark.createDataFrame(_ASKED, "query_id string, keywords array<string>")
     return preferences.relaxed_contexts(workloads.profile("contexts").to_df(spark), asked)
 
 
@@ -452,7 +472,10 @@ def context_free_profile(spark, sf_dir):
     return _shown_profile(profilegen.context_free_profile(profilegen.order_log(spark, sf_dir), 0.02))
 
 
-@query("SELECT * FROM (VALUES ('d', 'b', 'c'), ('d', 'b', 'y')) AS r(context, better, worse)")
+_SMALL_LOG = "h(qid, kw) AS (VALUES " + ", ".join(f"('{i}', {w})" for i, w in workloads.SMALL_LOG) + ")"
+
+
+@query(f"SELECT context, better, worse FROM ({_generated(_SMALL_LOG, 0.3, 'd')})")
 def profile_small_log(spark, sf_dir):
     log = spark.createDataFrame(workloads.SMALL_LOG, "qid string, keywords array<string>")
     made = _shown_profile(profilegen.generate_profile(log, 0.3, 1, min_context=1))
@@ -568,6 +591,77 @@ def sliding_popularity(spark, sf_dir):
     return rows.select("event_type", F.date_format("start", "yyyy-MM-dd").alias("start"), "n")
 
 
+@query(f"{_RUN}, x AS (SELECT {_EMIT} AS level, keyword FROM t) SELECT coalesce(level, -1) AS level, coalesce(keyword, '*') AS keyword, count(*) AS n FROM x GROUP BY ROLLUP (level, keyword)")
+def rollup_answers(spark, sf_dir):
+    rows = personal(spark, sf_dir, ["building"], "running", 3).explained().select(F.col("emit_level").alias("level"), "keyword")
+    made = rows.rollup("level", "keyword").agg(F.count(F.lit(1)).alias("n"))
+    return made.select(F.coalesce("level", F.lit(-1)).alias("level"), F.coalesce("keyword", F.lit("*")).alias("keyword"), "n")
+
+
+@query(f"{_RUN} SELECT size, keyword, count(*) AS n FROM t GROUP BY size, keyword")
+def unpivot_keywords(spark, sf_dir):
+    """The pivoted counts as rows again."""
+    wide = pivot_keywords(spark, sf_dir)
+    return wide.unpivot("size", [F.col(f"`{w}`") for w in sorted(RUN_LEVELS)], "keyword", "n").where("n > 0")
+
+
+@query(f"{_RUN} SELECT keyword, answer_id, rank() OVER w AS place, dense_rank() OVER w AS step, round(percent_rank() OVER w, 6) AS share, CAST(ntile(4) OVER (PARTITION BY keyword ORDER BY size, answer_id) AS BIGINT) AS quarter FROM t WINDOW w AS (PARTITION BY keyword ORDER BY size)")
+def ranked_windows(spark, sf_dir):
+    from pyspark.sql import Window
+
+    rows = shown(personal(spark, sf_dir, ["building"], "running", 3).explained())
+    by_size = Window.partitionBy("keyword").orderBy("size")
+    quarter = F.ntile(4).over(Window.partitionBy("keyword").orderBy("size", "answer_id"))
+    return rows.select("keyword", "answer_id", F.rank().over(by_size).alias("place"), F.dense_rank().over(by_size).alias("step"), F.round(F.percent_rank().over(by_size), 6).alias("share"), quarter.cast("long").alias("quarter"))
+
+
+@query(f"{_RUN} SELECT DISTINCT answer_id, size FROM t ORDER BY size, answer_id LIMIT 10 OFFSET 10")
+def second_page(spark, sf_dir):
+    """The second ten of the answers."""
+    rows = shown(personal(spark, sf_dir, ["building"], "running", 3).explained())
+    return rows.select("answer_id", "size").distinct().orderBy("size", "answer_id").offset(10).limit(10)
+
+
+@query(f"{_RUN} SELECT size FROM t WHERE keyword = 'high' INTERSECT ALL SELECT size FROM t WHERE keyword = 'urgent' EXCEPT ALL SELECT size FROM t WHERE keyword = 'asia'")
+def multiset_operations(spark, sf_dir):
+    rows = shown(personal(spark, sf_dir, ["building"], "running", 3).explained())
+    of = lambda k: rows.where(F.col("keyword") == k).select("size")
+    return of("high").intersectAll(of("urgent")).exceptAll(of("asia"))
+
+
+@query("SELECT c_custkey FROM customer WHERE lower(c_mktsegment) = 'building' AND EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderpriority LIKE '1-%') AND EXISTS (SELECT 1 FROM nation WHERE n_nationkey = c_nationkey AND lower(n_name) = 'nation_3')")
+def reduced_connectors(spark, sf_dir):
+    """Connecting tuples that can be part of an answer: semi joins with what is to be reached."""
+    asked = table(spark, sf_dir, "orders").where("o_orderpriority LIKE '1-%'").select(F.col("o_custkey").alias("c_custkey"))
+    places = table(spark, sf_dir, "nation").where("lower(n_name) = 'nation_3'").select(F.col("n_nationkey").alias("c_nationkey"))
+    return table(spark, sf_dir, "customer").where("lower(c_mktsegment) = 'building'").join(asked, "c_custkey", "left_semi").join(places, "c_nationkey", "left_semi").select("c_custkey")
+
+
+_ABOVE = "SELECT o_orderpriority, count(*) AS n FROM {} o WHERE o_totalprice > (SELECT avg(o_totalprice) FROM {}) AND o_custkey IN (SELECT c_custkey FROM {} WHERE c_mktsegment = 'BUILDING') GROUP BY o_orderpriority"
+
+
+@query(_ABOVE.format("orders", "orders", "customer"))
+def subquery_filters(spark, sf_dir):
+    """A scalar subquery and a membership one."""
+    return spark.sql(_ABOVE.format("{o}", "{o}", "{c}"), o=table(spark, sf_dir, "orders"), c=table(spark, sf_dir, "customer"))
+
+
+_STEPS = f"WITH RECURSIVE {_edge_values('five_levels')}, {_LONGEST.replace('UNION', 'UNION ALL')} SELECT context, keyword, max(level) AS level FROM p GROUP BY context, keyword"
+
+
+@query(_STEPS)
+def levels_recursive(spark, sf_dir):
+    """Levels by one recursive statement: the longest chain of preferences above each choice."""
+    return spark.sql(_STEPS)
+
+
+@query("SELECT o_orderpriority, quantile_disc(o_totalprice, 0.5) AS median, quantile_disc(o_totalprice, 0.9) AS high FROM orders GROUP BY o_orderpriority")
+def approximate_quantiles(spark, sf_dir):
+    """Quantiles by a mergeable sketch; exact up to its accuracy's reciprocal in rows."""
+    q = F.percentile_approx("o_totalprice", [0.5, 0.9], 1_000_000)
+    return table(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(q.alias("q")).select("o_orderpriority", F.col("q")[0].alias("median"), F.col("q")[1].alias("high"))
+
+
 # -- experiments ---------------------------------------------------------------------------------
 @query()
 def growth_joins(spark, sf_dir):
@@ -575,6 +669,12 @@ def growth_joins(spark, sf_dir):
     return experiments.growth_table(spark, sf_dir)
 
 
+@query()
+def growth_on_picked(spark, sf_dir):
+    """Growth on picked keywords of the tables."""
+    return experiments.growth_on_picked(spark, sf_dir)
+
+
 @query()
 def growth_by_query(spark, sf_dir):
     """Growth for one to five query keywords and ten choices."""

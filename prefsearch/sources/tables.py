@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -13,9 +14,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir; a local folder only where the session names none."""
+    """spark.checkpoint.dir; where the session names none, a local folder if all runs in one process."""
     where = spark.conf.get("spark.checkpoint.dir", None)
-    return where.rstrip("/") if where else f"{tempfile.gettempdir()}/checkpoints/prefsearch"
+    if where:
+        return where.rstrip("/")
+    if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return f"{tempfile.gettempdir()}/checkpoints/prefsearch"
 
 
 def materialize(df: DataFrame, label: str) -> DataFrame:

@@ -37,17 +37,13 @@ def profile(name: str) -> Profile:
 
 def planted_groups(catalog: Catalog, rows: dict[str, int], words: int, x: float, seed: int) -> dict[str, frozenset[int]]:
     """Groups of planted keywords, drawn per relation: relation R holds a word with probability
-    log|R| / (x log y), y the size of the largest relation. Free groups always exist; a word that
-    no relation drew is given to the largest."""
+    log|R| / (x log y), y the size of the largest relation. Free groups always exist; a word that no
+    relation drew is held by none, and what needs it has no networks."""
     import math
 
     rnd = random.Random(seed)
     most = max(rows.values())
     held = {r: [w for w in range(words) if rnd.random() < math.log(max(n, 2)) / (x * math.log(most))] for r, n in rows.items()}
-    big = max(rows, key=lambda r: (rows[r], r))
-    for w in range(words):
-        if not any(w in h for h in held.values()):
-            held[big].append(w)
     # tuples of a relation hold one planted word each
     return {r: frozenset([0, *(1 << w for w in h)]) for r, h in held.items() if r in catalog.relations}
 

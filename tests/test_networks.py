@@ -4,6 +4,7 @@ from collections import Counter
 
 import pytest
 
+from prefsearch.experiments import growth_run
 from prefsearch.catalog import trade
 from prefsearch.plans.networks import GrowthStats, Network, grow, grow_independent, grow_inherited, schema_trees
 
@@ -73,3 +74,13 @@ def test_leaf_with_repeated_keyword_is_droppable():
     assert not Network((("customer", 1), ("nation", 0)), ((0, 1, fk),)).minimal(1)
     assert Network((("customer", 1), ("nation", 2)), ((0, 1, fk),)).minimal(3)
     assert Network((("customer", 1 | 8), ("nation", 2 | 4)), ((0, 1, fk),)).minimal(3)  # other bits do not matter
+
+
+def test_growth_on_planted_keywords_follows_the_published_trends():
+    rows = {"region": 5, "nation": 25, "supplier": 1000, "customer": 15000, "part": 20000, "orders": 150000, "lineitem": 600000}
+    joins = {}
+    for x in (10, 6):
+        runs = [growth_run(rows, x, 3, 3, 10, seed, "paper") for seed in range(20)]
+        joins[x] = [sum(r[k][3] for r in runs) for k in (0, 1)]
+    assert joins[6][0] > 1.4 * joins[10][0] and joins[6][1] > 1.4 * joins[10][1]
+    assert all(0.15 < shared / alone < 0.25 for alone, shared in joins.values())
