@@ -64,7 +64,7 @@ def _let(value: Column, body) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def _running(steps: Column, add=lambda a, x: a + x, levels: int = 3, block: int = 64) -> Column:
+def _running(steps: Column, add=lambda a, x: a + x, levels: int = 2, block: int = 64) -> Column:
     """Running sums (or greatest values) of a column or lambda variable, by way of those of blocks."""
     total = lambda xs: F.aggregate(xs, F.lit(0), add)
     if not levels:
