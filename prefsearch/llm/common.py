@@ -6,24 +6,15 @@ import contextlib
 import ctypes
 import gc
 import sys
-import tempfile
 import uuid
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql.types import StructField, StructType, _parse_datatype_string
 
+from prefsearch.sources.tables import shared_dir, table
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
-    if where:
-        return where.rstrip("/")
-    return f"{tempfile.gettempdir()}/checkpoints/prefsearch"
+__all__ = ["discard", "materialize", "release", "releasing", "schema_with", "shared_dir", "table", "worker_state"]
 
 
 def materialize(df: DataFrame, label: str) -> DataFrame:
