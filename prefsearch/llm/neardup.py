@@ -31,7 +31,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from prefsearch.llm.common import discard, materialize, releasing, table, worker_state
@@ -237,22 +237,27 @@ def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
 def components(edges: DataFrame, label: str = "components") -> DataFrame:
     """node, root (the smallest node reachable) of all nodes of edges (a, b), by alternating
-    large-star and small-star steps until nothing changes. Each step is written to shared storage."""
-    now = materialize(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), label)
-
-    def state(df):
-        return tuple(df.agg(F.count(F.lit(1)), F.coalesce(F.bit_xor(F.xxhash64("u", "v")), F.lit(0)), F.coalesce(F.sum(F.hash("v", "u").cast("long")), F.lit(0))).first())
-
-    was, n = None, state(now)
+    large-star and small-star steps until nothing changes. Each step is written to shared storage;
+    whether it changed anything is observed as it is written."""
+
+    def step(df):
+        """df (u, v; u > v), written, and a digest of its rows."""
+        seen = Observation()
+        digest = F.count(F.lit(1)), F.coalesce(F.bit_xor(F.xxhash64("u", "v")), F.lit(0)), F.coalesce(F.sum(F.hash("v", "u").cast("long")), F.lit(0))
+        held = materialize(df.observe(seen, *(x.alias(f"d{k}") for k, x in enumerate(digest))), label)
+        return held, seen.get
+
+    now, n = step(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+    was = None
     while was != n:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        least = both.groupBy(F.col("u").alias("at")).agg(F.least(F.min("v"), F.col("at")).alias("m"))
+        large = now.withColumnRenamed("v", "at").join(least, "at").select("u", F.col("m").alias("v"))
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u")
         star = small.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        after = materialize(star, label)
-        was, n = n, state(after)
+        was = n
+        after, n = step(star)
         discard(now)
         now = after
     roots = now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()
@@ -311,15 +316,17 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         found = x.join(y, (x.key == y.key) & F.expr(f"r <> s AND (NOT e OR a < b) AND {fits}") & possible("n", "m", "t", "u"))
         return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
+    def joined(roots: DataFrame, links: DataFrame) -> DataFrame:
+        """Components of earlier ones (node, root) and further links (a, b)."""
+        return components(roots.toDF("a", "b").unionByName(links))
+
     tested = materialize(stars(classes.select(F.explode(F.slice("bands", 1, FIRST)).alias("key"), "id")), "stars")
-    links = confirmed(tested)
-    roots = components(links)
+    roots = components(confirmed(tested))
 
     one_each = in_buckets(roots).groupBy("key", "root").agg(F.min("id").alias("id")).select("key", "id")
     more = materialize(stars(one_each).join(tested, ["a", "b"], "left_anti"), "stars")
-    links = links.unionByName(confirmed(more))
     tested = tested.unionByName(more)
-    roots = components(links)
+    roots = joined(roots, confirmed(more))
 
     rows = in_buckets(roots)
     parts = rows.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c"))
@@ -327,8 +334,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     rest = materialize(rows.join(open_keys, "key").select("key", "id", "n", "root", (F.col("root") != F.col("main")).alias("minor")), "open")
     fetch(rest.select(F.col("id").alias("doc_id")).distinct())
     pairs = materialize(across(rest).join(tested, ["a", "b"], "left_anti"), "across")
-    links = links.unionByName(materialize(confirm(pairs, texts), "links"))  # texts of open buckets are there
-    roots = components(links)
+    roots = joined(roots, materialize(confirm(pairs, texts), "links"))  # texts of open buckets are there
     by_set = classes.select("set_a", "set_b", "id").join(roots.select(F.col("node").alias("id"), "root"), "id", "left").select("set_a", "set_b", F.coalesce("root", "id").alias("component_id"))
     grouped = linkable.select("doc_id", "n_shingles", "set_a", "set_b").join(by_set, ["set_a", "set_b"]).select("doc_id", "n_shingles", "component_id")
     alone = held.where("n_shingles = 0 OR doc_id IS NULL").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
