@@ -59,41 +59,38 @@ class WordIds:
         merge = tokenizer.model.tokenize
         visible = {b: c for b, c in enumerate(byte_letters())}
 
-        class Base(dict):
-            """Lower-case Latin words: their bytes go to the merging model as they are."""
-
-            def __missing__(self, word):
-                text = word if word.isascii() else word.encode().decode("latin-1").translate(visible)
-                out = self[word] = array("I", [t.id for t in merge(text)]).tobytes()
-                return out
-
         class Other(dict):
-            """All else takes the tokenizer's whole way."""
+            """What is no Latin word with marks takes the tokenizer's whole way."""
 
             def __missing__(self, word):
                 ids = tokenizer.encode(word, add_special_tokens=False).ids if word else ()
                 out = self[word] = array("I", ids).tobytes()
                 return out
 
-        base, other = Base(), Other()
+        other = Other()
 
         class Held(dict):
+            """Latin words by their lower-case form, whose bytes go to the merging model as they are."""
+
             def __missing__(self, word):
                 whole = LATIN.fullmatch(word)
                 if whole is None:
                     out = other[word]
                 else:
                     letters, marks = whole.groups()
-                    out = base[letters.lower()] + other[marks] if marks else base[letters.lower()]
+                    lower = letters.lower()
+                    if lower != word:
+                        out = self[lower] + other[marks] if marks else self[lower]
+                    else:
+                        text = word if word.isascii() else word.encode().decode("latin-1").translate(visible)
+                        out = array("I", [t.id for t in merge(text)]).tobytes()
                 self[word] = out
                 return out
 
-        self.held, self.base, self.other = Held(), base, other
+        self.held, self.other = Held(), other
 
     def __call__(self, text: str | None) -> bytes:
-        if len(self.held) > CACHE_WORDS:
-            self.held.clear()
-        for held in (self.base, self.other):
+        for held in (self.held, self.other):
             if len(held) > CACHE_WORDS:
                 held.clear()
         return b"".join(map(self.held.__getitem__, (text or "").replace("\n", " ").split(" ")))
