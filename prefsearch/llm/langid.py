@@ -36,7 +36,7 @@ WINDOW, MARGIN = 256, 16
 #: Lengths of windows at a text's end are rounded up to this, so that windows of one length are read together.
 ROUND = 32
 #: Windows read at once.
-ROWS = 1024
+ROWS = 256
 HIDDEN = 16
 #: Share of right labels that may score under twice least_certain().
 WRONGLY_GO = 0.0005
