@@ -30,8 +30,8 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = langid.train(docs)
     if model is None:  # nothing to learn from
         return docs.where(F.coalesce("text", F.lit("")).rlike(r"\p{L}"))
-    found = langid.label(docs, model)
-    kept = found.where((F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= langid.least_certain(docs, model)))
+    found = materialize(langid.label(docs, model), "labelled")  # read for the limit and for the rows
+    kept = found.where((F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= langid.least_certain(docs, model, labelled=found)))
     return kept.withColumn("lang", F.coalesce("lang", "lang_pred")).select(docs.columns)
 
 

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import release, releasing, schema_with, table, worker_state
+from prefsearch.llm.common import materialize, release, releasing, schema_with, table, worker_state
 
 TRAIN_WINDOWS, LEARN, NOISE = 6000, 64, 1500
 WINDOW, MARGIN = 256, 16
@@ -294,13 +294,16 @@ def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
     return docs.mapInArrow(releasing(work), schema)
 
 
-def least_certain(docs: DataFrame, model: ByteTagger, share: float = WRONGLY_GO, rows: int = TRAIN_WINDOWS) -> float:
-    """Half of the score that all but a share of rightly labelled held-out rows reach, from about so
-    many rows of smallest hash; at least a fifth above an even mix of the labels."""
-    known = docs.where(held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.xxhash64("doc_id").alias("h"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
-    tried = label(known.where(F.col("h") <= hash_limit(rows / max(known.count(), 1))), model)
-    found = tried.where("lang = lang_pred").agg(F.percentile("score", F.lit(share))).first()[0]
-    return max((found or 0.0) / 2, 1.2 / len(model.labels))
+def least_certain(docs: DataFrame, model: ByteTagger, share: float = WRONGLY_GO, labelled: DataFrame | None = None) -> float:
+    """Half of the score that all but a share of the rightly labelled held-out rows reach; at least a
+    fifth above an even mix of the labels. labelled: docs as label() gives them, if they are stored."""
+    if labelled is None:
+        labelled = materialize(label(docs.where(held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()), model).select("doc_id", "lang", "lang_pred", "score"), "labelled")
+    right = labelled.where(held_out() & (F.col("lang").cast("string") == F.col("lang_pred"))).select("score")
+    place = share * max(right.count() - 1, 0)  # by the order of scores, maybe between two rows
+    lowest = [r.score for r in right.orderBy("score").limit(int(place) + 2).collect()][int(place) :]
+    found = lowest[0] + (lowest[-1] - lowest[0]) * (place - int(place)) if lowest else 0.0
+    return max(found / 2, 1.2 / len(model.labels))
 
 
 def predict(docs: DataFrame, model: ByteTagger | None) -> DataFrame:

@@ -92,3 +92,11 @@ def test_nulls_and_nothing_to_learn(spark):
     assert (1, "und") in got and (2, "und") in got and (3, "und") in got and (3, "de") in got
     assert train(docs.limit(0)) is None
     assert {r.lang_pred for r in predict(docs, None).collect()} == {"und"}
+
+
+def test_limit_is_that_of_all_held_out_rows(spark):
+    """More held-out rows than were once sampled; the limit is exact."""
+    rows = spark.range(40_000).select(F.col("id").alias("doc_id"), F.lit("a").alias("lang"), F.lit("a").alias("lang_pred"), (0.9 + F.pmod(F.xxhash64("id"), F.lit(10_000)) / 100_000).alias("score"))
+    scores = [r.score for r in rows.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 == 2]
+    model = ByteTagger(["a", "b", "c", "d", ""])
+    assert abs(least_certain(rows, model, 0.003, labelled=rows) - np.percentile(scores, 0.3) / 2) < 1e-12
