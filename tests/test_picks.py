@@ -57,3 +57,12 @@ def test_heads_tell_or_leave_it(spark, one_nation, monkeypatch):
         for spread in (1, 4):
             shares = topk.quotas(6, spread, max(me.level.values()))
             assert topk.dispersal_by_rounds(trees, shares, heads=heads) == topk.greedy_dispersal(pool, shares)
+
+
+def test_words_that_a_shape_does_not_ask_for(spark, one_nation):
+    """Urgent orders of 1996 also stand for urgent ones where the other choice is a nation."""
+    pairs = [(("building", "urgent"), "nation_3", "1996")]
+    me = Personal(spark, one_nation, trade(), frozenset(["building", "urgent"]), Profile.from_list(pairs), 4)
+    picks = [[tuple(r) for r in topk.top_k(df, [8, 0], coverage=False, diversity=False).orderBy("rank").collect()] for df in (me.pools(), me.pools(picks=8))]
+    assert len(picks[0]) == 8
+    assert picks[0] == picks[1]
