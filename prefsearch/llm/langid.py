@@ -26,6 +26,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -36,7 +37,9 @@ WINDOW, MARGIN = 256, 16
 #: Lengths of windows at a text's end are rounded up to this, so that windows of one length are read together.
 ROUND = 32
 #: Windows read at once.
-ROWS = 256
+ROWS = 1024
+#: Most texts, and bytes of texts, that are taken from a batch of rows at once.
+TEXTS, BYTES = 1024, 1 << 22
 HIDDEN = 16
 #: Share of right labels that may score under twice least_certain().
 WRONGLY_GO = 0.0005
@@ -93,12 +96,14 @@ class Gru:
             d_h = d_h * z + d_s @ self.p["u"].T
         return g
 
-    def run(self, x: np.ndarray) -> np.ndarray:
-        """The same as forward, without a tape: x is (steps, rows), the result (steps, hidden, rows)."""
+    def run(self, x: np.ndarray, v: np.ndarray, into: np.ndarray) -> None:
+        """The same as forward, without a tape: x is (steps, rows), and every step's output times v
+        is added to that step of `into` (steps, labels, rows). The outputs themselves, which take
+        several times as much memory, are not kept."""
         k, (steps, n) = self.h, x.shape
         half = np.concatenate([np.full(2 * k, 0.5, np.float32), np.ones(k, np.float32)])  # sigmoid by tanh
         table, u = np.ascontiguousarray(((self.p["x"] + self.p["b"]) * half).T), np.ascontiguousarray((self.p["u"] * half).T)
-        h, out = np.zeros((k, n), np.float32), np.empty((steps, k, n), np.float32)
+        h, v = np.zeros((k, n), np.float32), np.ascontiguousarray(v.T)
         a, s = np.empty((3 * k, n), np.float32), np.empty((3 * k, n), np.float32)
         gates, c = a[: 2 * k], a[2 * k :]
         for t in range(steps):
@@ -111,11 +116,10 @@ class Gru:
             s[2 * k :] *= gates[k:]
             c += s[2 * k :]
             np.tanh(c, out=c)
-            h = h - c
+            h -= c
             h *= gates[:k]
             h += c
-            out[t] = h
-        return out
+            into[t] += v @ h
 
 
 class ByteTagger:
@@ -177,9 +181,10 @@ class ByteTagger:
         """(steps, labels, rows) of x (rows, steps), by the quick way."""
         x = np.ascontiguousarray(x.T)
         at = x.astype(np.intp)
-        a = np.matmul(np.ascontiguousarray(self.o["v"][: self.f.h].T), self.f.run(at))
-        a += np.matmul(np.ascontiguousarray(self.o["v"][self.f.h :].T), self.b.run(at[::-1])[::-1])
-        a += self.o["c"][None, :, None]
+        a = np.empty((len(x), len(self.labels), x.shape[1]), np.float32)
+        a[:] = self.o["c"][None, :, None]
+        self.f.run(at, self.o["v"][: self.f.h], a)
+        self.b.run(at[::-1], self.o["v"][self.f.h :], a[::-1])
         a -= a.max(axis=1, keepdims=True)
         np.exp(a, out=a)
         a /= a.sum(axis=1, keepdims=True)
@@ -268,6 +273,17 @@ def train(docs: DataFrame, train_windows: int = TRAIN_WINDOWS) -> ByteTagger | N
     return model
 
 
+def slices(column: pa.Array, rows: int = TEXTS, size: int = BYTES) -> list[tuple[int, int]]:
+    """Begin and length of parts of a column of texts: so many rows and bytes at most, one row at least."""
+    out, begin, held = [], 0, 0
+    for k, n in enumerate(pc.fill_null(pc.binary_length(column), 0).to_pylist()):
+        if k > begin and (k - begin == rows or held + n > size):
+            out.append((begin, k - begin))
+            begin, held = k, 0
+        held += n
+    return [*out, (begin, len(column) - begin)] if len(column) else out
+
+
 def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
     """docs with lang_pred and score: one narrow pass."""
     key, at = f"langid:{uuid.uuid4().hex}", docs.columns.index("text")
@@ -277,8 +293,8 @@ def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
         tagger = model and worker_state(key, lambda: model)
         for batch in batches:
             labels, scores = [], []
-            for a in range(0, batch.num_rows, 256):
-                some = batch.column(at).slice(a, 256).to_pylist()
+            for a, n in slices(batch.column(at)):
+                some = batch.column(at).slice(a, n).to_pylist()
                 lettered = [t is not None and ANY_LETTER.search(t) is not None for t in some]
                 sums = tagger.pooled([t if y else None for t, y in zip(some, lettered, strict=True)]) if tagger else [None] * len(some)
                 for s, y in zip(sums, lettered, strict=True):
