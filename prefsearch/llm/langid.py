@@ -30,7 +30,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import materialize, release, releasing, schema_with, table, worker_state
+from prefsearch.llm.common import in_batches, materialize, release, schema_with, table, worker_state
 
 TRAIN_WINDOWS, LEARN, NOISE = 6000, 64, 1500
 WINDOW, MARGIN = 256, 16
@@ -307,7 +307,7 @@ def label(docs: DataFrame, model: ByteTagger | None) -> DataFrame:
                     scores.append(float(min(p.max(), 1.0)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(labels, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, "lang_pred", "score"])
 
-    return docs.mapInArrow(releasing(work), schema)
+    return in_batches(docs, work, schema)
 
 
 def least_certain(docs: DataFrame, model: ByteTagger, share: float = WRONGLY_GO, labelled: DataFrame | None = None) -> float:

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import discard, materialize, releasing, table, worker_state
+from prefsearch.llm.common import discard, in_batches, materialize, table, worker_state
 
 WORDS, HASHES, ROWS = 5, 128, 4
 BANDS = HASHES // ROWS
@@ -139,7 +139,7 @@ def sketches(docs: DataFrame) -> DataFrame:
                 )
 
     schema = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>, bits array<long>"
-    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(releasing(work), schema)
+    return in_batches(docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text"), work, schema)
 
 
 def cell_counts(texts: DataFrame) -> np.ndarray:
@@ -158,7 +158,7 @@ def cell_counts(texts: DataFrame) -> np.ndarray:
             some = cells[a : a + (1 << 16)]
             yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["cell", "n"])
 
-    counted = texts.select("text").mapInArrow(releasing(work), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
+    counted = in_batches(texts.select("text"), work, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
     held = counted.select("cell", F.least(F.floor(8 * F.log2("n")), F.lit(255)).cast("short").alias("n")).toArrow()
     out = np.zeros(CELLS, np.uint8)
     out[held.column("cell").to_numpy()] = held.column("n").to_numpy()
@@ -202,7 +202,7 @@ def rare_keys(members: DataFrame, counts: np.ndarray) -> DataFrame:
                     columns = [np.concatenate(keys).view(np.int64), np.concatenate(sizes), np.concatenate(places)]
                     yield pa.RecordBatch.from_arrays([pa.array(columns[0]), some.column(0).take(at), *map(pa.array, columns[1:]), *(some.column(k).take(at) for k in (2, 3, 6))], names=["key", "id", "n", "at", "root", "minor", "bits"])
 
-    return members.select("doc_id", "text", "root", "minor", "own", "classes", "bits").mapInArrow(releasing(work), "key long, id long, n int, at int, root long, minor boolean, bits array<long>")
+    return in_batches(members.select("doc_id", "text", "root", "minor", "own", "classes", "bits"), work, "key long, id long, n int, at int, root long, minor boolean, bits array<long>")
 
 
 def possible(n: str, m: str, p: str, q: str) -> F.Column:
@@ -232,7 +232,7 @@ def confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
             mask = pa.array(good, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
 
-    return rows.select("a", "b", "x", "y").mapInArrow(releasing(work), "a long, b long")
+    return in_batches(rows.select("a", "b", "x", "y"), work, "a long, b long")
 
 
 def components(edges: DataFrame, label: str = "components") -> DataFrame:

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from prefsearch.llm.common import materialize, releasing, table, worker_state
+from prefsearch.llm.common import in_batches, materialize, table, worker_state
 
 CAPACITY = 2048
 END_ID = 1
@@ -116,7 +116,7 @@ def document_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACI
             yield pa.RecordBatch.from_arrays(columns, names=list(out)[: 5 + with_ids])
 
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids
-    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(releasing(work), schema)
+    return in_batches(docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text"), work, schema)
 
 
 def closest_fill(counts: dict[int, int], target: int) -> dict[int, int]:
