@@ -1,3 +1,4 @@
+import resource
 import types
 
 import pyarrow as pa
@@ -49,3 +50,40 @@ def test_executors_are_eased_in_a_cluster_only(monkeypatch):
     for master in ("local[8]", "local-cluster[3,2,3000]", "spark://one:7077"):
         common.ease(types.SimpleNamespace(sparkContext=types.SimpleNamespace(master=master)))
     assert done == ["local-cluster[3,2,3000]"]  # the next comes too soon
+
+
+def test_driver_gives_native_memory_back(spark):
+    jvm = spark._jvm
+    pid = jvm.java.lang.ProcessHandle.current().pid()
+
+    def resident() -> float:
+        with open(f"/proc/{pid}/statm") as f:
+            return int(f.read().split()[1]) * resource.getpagesize() / 2**20
+
+    common.ease_driver(spark, every=0)  # what earlier work left, and the heap's own part
+    held = [jvm.java.util.zip.Deflater() for _ in range(800)]  # each has its buffers from the C library
+    for x in held[:-1]:
+        x.end()  # they go back to it, below those of the last one
+    taken = resident()
+    common.ease_driver(spark, every=0)
+    assert taken - resident() > 60
+    held[-1].end()
+
+
+def test_driver_keeps_a_small_heap_and_its_options(spark):
+    jvm, java = spark._jvm, spark._jvm.java.lang
+    options = java.management.ManagementFactory.getPlatformMXBean(java.Class.forName("com.sun.management.HotSpotDiagnosticMXBean"))
+    was = options.getVMOption("MaxHeapFreeRatio").getValue()
+    common.ease_driver(spark, every=0)
+    runtime = jvm.java.lang.Runtime.getRuntime()
+    free, total = runtime.freeMemory(), runtime.totalMemory()
+    assert free < 0.5 * total + (16 << 20)  # 70 percent before
+    assert options.getVMOption("MaxHeapFreeRatio").getValue() == was
+
+
+def test_a_jvm_that_cannot_is_left_alone(spark, monkeypatch):
+    assert common.trim_native(spark)
+    monkeypatch.setattr(common, "FREE_OPTION", "NoSuchOption")
+    monkeypatch.setattr(common, "TRIM", "noSuchCommand")
+    common.ease_driver(spark, every=0)
+    assert not common.trim_native(spark)
